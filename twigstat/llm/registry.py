@@ -2,10 +2,17 @@
 
 from __future__ import annotations
 
-from twigstat.llm import near_duplicates
+from twigstat.llm import chat, decontamination, language, near_duplicates, secrets, sharding, tokens, urls
 
 _MODULES = {
+    "op1_hyperdimensional_language": language,
+    "op2_table_sharding": sharding,
+    "op3_spaced_seed_decontamination": decontamination,
     "op4_minhash_near_dedup": near_duplicates,
+    "op7_chat_format": chat,
+    "op8_bpe_round_trip": tokens,
+    "op9_url_filter": urls,
+    "op10_secret_scan": secrets,
 }
 
 
