@@ -29,16 +29,16 @@ _UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 
 def hashed_words(text: Column) -> Column:
-    """Hashes of the lower-cased words of a text (a null text has none)."""
-    words = F.filter(F.split(F.translate(F.coalesce(text, F.lit("")), _UPPER, _LOWER), r"[\x20\x09-\x0D]+"), lambda w: w != "")
-    return F.transform(words, lambda w: F.xxhash64(w))
+    """Hashes of the lower-cased words of a text; one without words has a single hash, of nothing."""
+    plain = F.btrim(F.translate(F.coalesce(text, F.lit("")), _UPPER, _LOWER), F.lit(" \t\n\x0b\x0c\r"))
+    return F.transform(F.split(plain, r"[\x20\x09-\x0D]+"), lambda w: F.xxhash64(w))
 
 
 def seeds(frame: DataFrame, words: str, place: str) -> DataFrame:
     """One row for each mask and window of ``words``: the columns of ``frame``, the window's first word and the seed."""
-    windows = frame.where(F.size(words) >= SPAN).select("*", F.explode(F.sequence(F.lit(0), F.size(words) - SPAN)).alias(place))
+    starts = F.when(F.size(words) >= SPAN, F.sequence(F.lit(0), F.size(words) - SPAN)).otherwise(F.array().cast("array<int>"))
     keys = [F.xxhash64(F.lit(m), *(F.get(words, F.col(place) + i) for i, kept in enumerate(mask) if kept == "1")) for m, mask in enumerate(MASKS)]
-    return windows.select("*", F.explode(F.array(*keys)).alias("seed"))
+    return frame.select("*", F.explode(starts).alias(place)).select("*", F.explode(F.array(*keys)).alias("seed"))
 
 
 def hits(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
@@ -63,8 +63,11 @@ def judge(docs: DataFrame, benchmark: DataFrame, percent: int = AGREEING) -> Dat
     texts have no words; items without an item_id don't count. Rows that repeat a doc_id, or
     that have none, share their verdict. Extra columns are ignored.
     """
-    found = hits(docs, benchmark).select("doc_id", "item_id", F.floor(100 * F.col("agreeing") / F.col("compared")).alias("share")).where(F.col("share") >= percent)
-    by_doc = found.groupBy(F.col("doc_id").alias("found_id")).agg(F.array_sort(F.collect_set("item_id")).alias("items"), F.max("share").alias("share"))
+    share = F.floor(100 * F.col("agreeing") / F.col("compared"))
+    # the shares are compared after their aggregation: a condition on them would move into the
+    # join and take it out of generated code
+    by_item = hits(docs, benchmark).groupBy("doc_id", "item_id").agg(F.max(share).alias("share")).where(F.col("share") >= percent)
+    by_doc = by_item.groupBy(F.col("doc_id").alias("found_id")).agg(F.array_sort(F.collect_set("item_id")).alias("items"), F.max("share").alias("share"))
     return docs.select("doc_id").join(by_doc, F.col("doc_id").eqNullSafe(F.col("found_id")), "left").select(
         "doc_id",
         F.col("items").isNotNull().alias("contaminated"),
