@@ -155,6 +155,23 @@ def predict(docs: DataFrame, profiles: Profiles) -> DataFrame:
     return docs.select("doc_id", common.text_or_empty().alias("text")).mapInArrow(run, "doc_id long, lang_pred string, score double")
 
 
+def accepted(docs: DataFrame, profiles: Profiles, below: float = REJECT_BELOW) -> DataFrame:
+    """The rows in a learned language: neither ``und`` nor with a cosine under ``below``. All columns stay."""
+    place = docs.columns.index("text")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for lo in range(0, batch.num_rows, 512):
+                rows = batch.slice(lo, 512)
+                keep = []
+                for part in _chunks([t or "" for t in rows.column(place).to_pylist()]):
+                    langs, scores = profiles.predict(part)
+                    keep += [lang != UNDETERMINED and score >= below for lang, score in zip(langs, scores, strict=True)]
+                yield rows.filter(pa.array(keep, pa.bool_()))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def held_out(column: str = "doc_id") -> F.Column:
     """A quarter of the documents, by a checksum of their id; false where it is null."""
     return F.coalesce(F.crc32(F.col(column).cast("string").cast("binary")) % 4 == 2, F.lit(False))

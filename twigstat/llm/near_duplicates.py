@@ -33,8 +33,6 @@ WORDS, BANDS, ROWS, BITS = 5, 32, 4, 2
 ESTIMATE_FLOOR = 0.5
 #: Nodes of one block of a cluster, on average.
 BLOCK = 256
-#: Ids that may be broadcast to find the texts of candidates; beyond it the join shuffles.
-BROADCAST_IDS = 1_000_000
 
 _rng = np.random.Generator(np.random.PCG64(20240501))
 _MULTIPLIER = _rng.integers(1, 1 << 63, BANDS * ROWS, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
@@ -158,7 +156,7 @@ def _texts_of(docs: DataFrame, nodes: DataFrame, k: int) -> DataFrame:
             )
 
     wanted = nodes.select("node", "fp", F.col("first_id").alias("doc_id"))
-    if nodes.count() <= BROADCAST_IDS:
+    if nodes.count() <= common.BROADCAST_IDS:
         wanted = F.broadcast(wanted)
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(wanted, "doc_id").select("node", "fp", common.text_or_empty().alias("text"))
     return texts.mapInArrow(run, "node long, n long, hashes array<long>")

@@ -20,6 +20,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from twigstat.llm import common
 
@@ -156,6 +157,28 @@ def decode(encoded: DataFrame, path: str | None = None) -> DataFrame:
     return encoded.select("doc_id", "ids").mapInArrow(run, "doc_id long, ids array<int>, text string")
 
 
+def tokenized(docs: DataFrame, path: str | None = None) -> DataFrame:
+    """The rows with ``ids``, ``n_tokens`` and ``round_trip`` (the ids decode to the text) instead of their text."""
+    path = path or default_path()
+    kept = [f for f in docs.schema.fields if f.name not in ("text", "ids", "n_tokens", "round_trip")]
+    names = [f.name for f in kept]
+    schema = T.StructType([*kept, T.StructField("ids", T.ArrayType(T.IntegerType())), T.StructField("n_tokens", T.LongType()), T.StructField("round_trip", T.BooleanType())])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own = codec(path)
+        for batch in batches:
+            for lo in range(0, batch.num_rows, _ROWS):
+                part = batch.slice(lo, _ROWS)
+                texts = [t or "" for t in part.column(len(names)).to_pylist()]
+                lists = [own.encode(t) for t in texts]
+                same = [own.decode(ids) == t for ids, t in zip(lists, texts, strict=True)]
+                yield pa.RecordBatch.from_arrays(
+                    [*(part.column(i) for i in range(len(names))), pa.array(lists, pa.list_(pa.int32())), pa.array([*map(len, lists)], pa.int64()), pa.array(same, pa.bool_())], names=[*names, "ids", "n_tokens", "round_trip"]
+                )
+
+    return docs.select(*names, "text").mapInArrow(run, schema)
+
+
 def round_trip(docs: DataFrame, path: str | None = None) -> DataFrame:
     """doc_id, n_tokens and digests of the ids and of the text decoded from them."""
     both = decode(encode(docs, path), path)
