@@ -145,7 +145,7 @@ def digests(spans: DataFrame) -> DataFrame:
     """Counts by kind, a digest of the fixed patterns' spans, and all spans as text."""
     named = F.arrays_zip("kinds", "starts", "ends")
     shown = lambda part: F.array_join(F.transform(part, lambda x: F.concat_ws(":", x["kinds"], x["starts"].cast("string"), x["ends"].cast("string"))), ",")
-    counted = [F.size(F.filter("kinds", lambda k, name=name: k == name)).cast("long").alias(f"n_{name}") for name in KINDS]
+    counted = [F.size(F.array_remove(F.transform("kinds", lambda k: k == name), False)).cast("long").alias(f"n_{name}") for name in KINDS]  # noqa: B023
     return spans.select("doc_id", *counted[:3], F.sha2(shown(F.filter(named, lambda x: x["kinds"] != KINDS[3])), 256).alias("base_sha256"), shown(named).alias("spans"), counted[3])
 
 
