@@ -2,5 +2,7 @@
 
 from __future__ import annotations
 
-QUERIES: dict = {}
-ORACLES: dict[str, str] = {}
+from twigstat.plans import experiments, oracles
+
+QUERIES: dict = experiments.registered()
+ORACLES: dict[str, str] = {name: sql for name, sql in oracles.registered().items() if name in QUERIES}
