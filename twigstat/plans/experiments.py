@@ -25,11 +25,21 @@ def forest(spark: SparkSession, sf_dir: str, carrier: str) -> DataFrame:
     return trees.CARRIERS[carrier](spark, sf_dir)
 
 
+#: Summaries that this Spark application has mined: (application, folder, carrier) -> (m, rows).
+_MINED: dict[tuple[str, str, str], tuple[int, list[tuple[str, int, int]]]] = {}
+
+
 def mined(spark: SparkSession, sf_dir: str, carrier: str, m: int) -> DataFrame:
-    """The summary as a local table (its size is checked), so that later steps don't mine again."""
-    found = mine.build_summary(forest(spark, sf_dir, carrier), m, "relational" if carrier == "commerce" else "per_document")
-    rows = found.collect() if m <= 4 or store.fits(found) else []
-    return spark.createDataFrame(sorted((r.code, r["size"], r.sigma) for r in rows), mine.SUMMARY)
+    """The summary as a local table. Its size is checked, and it is mined once in an application:
+    the experiments ask for the same levels again and again."""
+    key = (spark.sparkContext.applicationId, sf_dir, carrier)
+    if key not in _MINED or _MINED[key][0] < m:
+        found = mine.build_summary(forest(spark, sf_dir, carrier), m, "relational" if carrier == "commerce" else "per_document").persist()
+        if not store.fits(found):
+            raise ValueError("the summary is too large for the driver")
+        _MINED[key] = (m, sorted((r.code, r["size"], r.sigma) for r in found.collect()))
+        found.unpersist()
+    return spark.createDataFrame([r for r in _MINED[key][1] if r[1] <= m], mine.SUMMARY)
 
 
 def positives(summary: DataFrame, carrier: str, lo: int, hi: int) -> DataFrame:

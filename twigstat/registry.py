@@ -2,7 +2,8 @@
 
 from __future__ import annotations
 
+from twigstat.operators import relational
 from twigstat.plans import experiments, oracles
 
-QUERIES: dict = experiments.registered()
-ORACLES: dict[str, str] = {name: sql for name, sql in oracles.registered().items() if name in QUERIES}
+QUERIES: dict = experiments.registered() | relational.queries()
+ORACLES: dict[str, str] = {name: sql for name, sql in (oracles.registered() | relational.oracles()).items() if name in QUERIES}
