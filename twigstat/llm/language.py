@@ -31,7 +31,7 @@ PER_LANGUAGE = 500
 #: A cosine below this is no language that was learned.
 REJECT_BELOW = 0.1
 UNDETERMINED = "und"
-_CHUNK_CHARS = 400_000
+_CHUNK_CHARS = 250_000
 
 _letters = (np.random.Generator(np.random.PCG64(7)).integers(0, 2, (SYMBOLS, DIMENSIONS), dtype=np.int8) * 2 - 1).astype(np.int8)
 _first, _second = np.roll(_letters, 2, axis=1), np.roll(_letters, 1, axis=1)
@@ -80,10 +80,10 @@ def bundles(texts: list[str]) -> np.ndarray:
     cells = np.repeat(np.arange(len(texts)) * len(kinds), np.diff(begin)) + column[codes]
     counts = np.bincount(cells, minlength=len(texts) * len(kinds)).reshape(len(texts), len(kinds)).astype(np.float32)
     out = np.zeros((len(texts), DIMENSIONS), np.float32)
-    for lo in range(0, len(kinds), 8192):
-        k = kinds[lo : lo + 8192]
+    for lo in range(0, len(kinds), 2048):
+        k = kinds[lo : lo + 2048]
         bound = _first[k // SYMBOLS**2] * _second[k // SYMBOLS % SYMBOLS] * _letters[k % SYMBOLS]
-        out += counts[:, lo : lo + 8192] @ bound.astype(np.float32)
+        out += counts[:, lo : lo + 2048] @ bound.astype(np.float32)
     return out
 
 
@@ -152,7 +152,7 @@ def predict(docs: DataFrame, profiles: Profiles) -> DataFrame:
                     scores.append(score)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(langs, pa.string()), pa.array(np.concatenate([np.zeros(0), *scores]))], names=["doc_id", "lang_pred", "score"])
 
-    return docs.select("doc_id", common.text_or_empty().alias("text")).mapInArrow(run, "doc_id long, lang_pred string, score double")
+    return docs.select("doc_id", common.text_or_empty().alias("text")).mapInArrow(common.tidy(run), "doc_id long, lang_pred string, score double")
 
 
 def accepted(docs: DataFrame, profiles: Profiles, below: float = REJECT_BELOW) -> DataFrame:
@@ -169,7 +169,7 @@ def accepted(docs: DataFrame, profiles: Profiles, below: float = REJECT_BELOW) -
                     keep += [lang != UNDETERMINED and score >= below for lang, score in zip(langs, scores, strict=True)]
                 yield rows.filter(pa.array(keep, pa.bool_()))
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(common.tidy(run), docs.schema)
 
 
 def held_out(column: str = "doc_id") -> F.Column:

@@ -106,7 +106,7 @@ def signatures(docs: DataFrame, k: int = WORDS) -> DataFrame:
                 names=["doc_id", "n_shingles", "fp", "s0", "s1", "s2", "s3", "bands"],
             )
 
-    return docs.select(F.col("doc_id").cast("long"), common.text_or_empty().alias("text")).mapInArrow(run, SIGNATURE_SCHEMA)
+    return docs.select(F.col("doc_id").cast("long"), common.text_or_empty().alias("text")).mapInArrow(common.tidy(run), SIGNATURE_SCHEMA)
 
 
 def estimate(left: list[F.Column], right: list[F.Column]) -> F.Column:
@@ -159,7 +159,7 @@ def _texts_of(docs: DataFrame, nodes: DataFrame, k: int) -> DataFrame:
     if nodes.count() <= common.BROADCAST_IDS:
         wanted = F.broadcast(wanted)
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(wanted, "doc_id").select("node", "fp", common.text_or_empty().alias("text"))
-    return texts.mapInArrow(run, "node long, n long, hashes array<long>")
+    return texts.mapInArrow(common.tidy(run), "node long, n long, hashes array<long>")
 
 
 def _compare_block(table: pa.Table, percent: int) -> pa.Table:

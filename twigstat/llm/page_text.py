@@ -408,7 +408,7 @@ def extract(pages: DataFrame, boosted: Boosted | None = None) -> DataFrame:
                 texts = main_texts(part.column(2).to_pylist(), boosted)
                 yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array(texts, pa.string()), pa.array([*map(len, texts)], pa.int64())], names=["page_id", "url", "text", "n_chars"])
 
-    return pages.select("page_id", "url", common.text_or_empty("html").alias("html")).mapInArrow(run, "page_id long, url string, text string, n_chars long")
+    return pages.select("page_id", "url", common.text_or_empty("html").alias("html")).mapInArrow(common.tidy(run), "page_id long, url string, text string, n_chars long")
 
 
 def query(spark, sf_dir: str) -> DataFrame:

@@ -176,7 +176,7 @@ def fit(docs: DataFrame, labels: DataFrame, per_language: int = PER_LANGUAGE) ->
                 classes, words = divergence(raw, bounds, refs)
                 yield pa.RecordBatch.from_arrays([pa.array(classes[long]), pa.array(words[long])], names=["c", "w"])
 
-    limits = chosen.select("text").mapInArrow(distances, "c double, w double").agg(*(F.percentile(x, QUANTILE) for x in "cw")).first()
+    limits = chosen.select("text").mapInArrow(common.tidy(distances), "c double, w double").agg(*(F.percentile(x, QUANTILE) for x in "cw")).first()
     limits = [1.0 if x is None else min(1.0, SLACK * x) for x in limits]
     return References(refs.classes, refs.word_hashes, refs.word_shares, *limits)
 
@@ -205,7 +205,7 @@ def judge(docs: DataFrame, refs: References) -> DataFrame:
                 at += n
 
     counts = "n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long"
-    return docs.select("doc_id", common.text_or_empty().alias("text")).mapInArrow(run, f"doc_id long, {counts}, base_failed boolean, kept boolean, class_distance double, word_distance double")
+    return docs.select("doc_id", common.text_or_empty().alias("text")).mapInArrow(common.tidy(run), f"doc_id long, {counts}, base_failed boolean, kept boolean, class_distance double, word_distance double")
 
 
 def query(spark, sf_dir: str) -> DataFrame:

@@ -107,7 +107,7 @@ def scan(docs: DataFrame, path: str | None = None) -> DataFrame:
                     names=["doc_id", "kinds", "starts", "ends"],
                 )
 
-    return docs.select("doc_id", common.text_or_empty().alias("text")).mapInArrow(run, SCHEMA)
+    return docs.select("doc_id", common.text_or_empty().alias("text")).mapInArrow(common.tidy(run), SCHEMA)
 
 
 def redact(docs: DataFrame, path: str | None = None, mark: str = "[secret]") -> DataFrame:
@@ -137,7 +137,7 @@ def redact(docs: DataFrame, path: str | None = None, mark: str = "[secret]") ->
                 texts = pa.array([hidden(t, own) for t in part.column(place).to_pylist()], pa.string())
                 yield pa.RecordBatch.from_arrays([texts if i == place else part.column(i) for i in range(len(columns))], names=columns)
 
-    out = docs.mapInArrow(run, docs.schema)
+    out = docs.mapInArrow(common.tidy(run), docs.schema)
     return out.withColumn("n_chars", F.when(F.col("text").isNotNull(), F.char_length("text").cast("long")).otherwise(F.col("n_chars"))) if "n_chars" in columns else out
 
 

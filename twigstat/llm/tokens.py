@@ -25,8 +25,8 @@ from pyspark.sql import types as T
 from twigstat.llm import common
 
 #: Words in a task's table before it starts anew.
-TABLE_WORDS = 300_000
-_ROWS = 256
+TABLE_WORDS = 80_000
+_ROWS = 128
 #: Above this code point two Unicode versions may class a character differently: the tokenizer itself cuts such texts.
 _SETTLED = 0x24F
 
@@ -74,7 +74,7 @@ class Codec:
         for piece, i in self._tokenizer.get_vocab(with_added_tokens=True).items():
             self._pieces[i] = piece.encode() if piece in self._special else bytes(byte_of[c] for c in piece)
         self._merge = self._merger()
-        self._table: dict[str, list[int]] = {}
+        self._table: dict[str, tuple[int, ...]] = {}
 
     def _split(self, text: str) -> list[str]:
         if not _UNSETTLED.search(text):
@@ -108,7 +108,7 @@ class Codec:
                 if len(self._table) + len(new) > TABLE_WORDS:
                     self._table.clear()
                     new = [*{*words}]
-                self._table.update((w, self._merge(w)) for w in new)
+                self._table.update((w, tuple(self._merge(w))) for w in new)
             ids += chain.from_iterable(map(self._table.__getitem__, words))
         return ids
 
@@ -139,7 +139,7 @@ def encode(docs: DataFrame, path: str | None = None) -> DataFrame:
                 ends = np.cumsum([0, *map(len, lists)]).astype(np.int32)
                 yield pa.RecordBatch.from_arrays([part.column(0), pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate([np.zeros(0, np.int32), *lists])))], names=["doc_id", "ids"])
 
-    return docs.select("doc_id", common.text_or_empty().alias("text")).mapInArrow(run, "doc_id long, ids array<int>")
+    return docs.select("doc_id", common.text_or_empty().alias("text")).mapInArrow(common.tidy(run), "doc_id long, ids array<int>")
 
 
 def decode(encoded: DataFrame, path: str | None = None) -> DataFrame:
@@ -154,7 +154,7 @@ def decode(encoded: DataFrame, path: str | None = None) -> DataFrame:
                 texts = [own.decode(ids or ()) for ids in part.column(1).to_pylist()]
                 yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array(texts, pa.string())], names=["doc_id", "ids", "text"])
 
-    return encoded.select("doc_id", "ids").mapInArrow(run, "doc_id long, ids array<int>, text string")
+    return encoded.select("doc_id", "ids").mapInArrow(common.tidy(run), "doc_id long, ids array<int>, text string")
 
 
 def tokenized(docs: DataFrame, path: str | None = None) -> DataFrame:
@@ -169,14 +169,16 @@ def tokenized(docs: DataFrame, path: str | None = None) -> DataFrame:
         for batch in batches:
             for lo in range(0, batch.num_rows, _ROWS):
                 part = batch.slice(lo, _ROWS)
-                texts = [t or "" for t in part.column(len(names)).to_pylist()]
-                lists = [own.encode(t) for t in texts]
-                same = [own.decode(ids) == t for ids, t in zip(lists, texts, strict=True)]
-                yield pa.RecordBatch.from_arrays(
-                    [*(part.column(i) for i in range(len(names))), pa.array(lists, pa.list_(pa.int32())), pa.array([*map(len, lists)], pa.int64()), pa.array(same, pa.bool_())], names=[*names, "ids", "n_tokens", "round_trip"]
-                )
-
-    return docs.select(*names, "text").mapInArrow(run, schema)
+                lists, same = [], []
+                for text in part.column(len(names)).to_pylist():
+                    ids = own.encode(text or "")
+                    same.append(own.decode(ids) == (text or ""))
+                    lists.append(np.array(ids, np.int32))
+                sizes = [*map(len, lists)]
+                packed = pa.ListArray.from_arrays(pa.array(np.cumsum([0, *sizes]).astype(np.int32)), pa.array(np.concatenate([np.zeros(0, np.int32), *lists])))
+                yield pa.RecordBatch.from_arrays([*(part.column(i) for i in range(len(names))), packed, pa.array(sizes, pa.int64()), pa.array(same, pa.bool_())], names=[*names, "ids", "n_tokens", "round_trip"])
+
+    return docs.select(*names, "text").mapInArrow(common.tidy(run), schema)
 
 
 def round_trip(docs: DataFrame, path: str | None = None) -> DataFrame:
