@@ -72,20 +72,20 @@ _add("agg_two_phase", lambda t, s: t("lineitem").groupBy("l_suppkey").agg(F.coun
 _add("agg_having", lambda t, s: t("part").groupBy("p_brand").agg(F.count("*").alias("n")).where("n > 5"), "SELECT p_brand, count(*) AS n FROM part GROUP BY 1 HAVING count(*) > 5")
 
 # windows
-_price = Window.partitionBy("l_orderkey").orderBy(F.desc("l_extendedprice"), "l_linenumber", "l_partkey", "l_suppkey")
-_by_qty = Window.partitionBy("l_orderkey").orderBy("l_quantity")
+_price = lambda: Window.partitionBy("l_orderkey").orderBy(F.desc("l_extendedprice"), "l_linenumber", "l_partkey", "l_suppkey")
+_by_qty = lambda: Window.partitionBy("l_orderkey").orderBy("l_quantity")
 _LINE = "l_orderkey, l_partkey, l_quantity"
-_add("win_row_number", lambda t, s: t("lineitem").select("l_orderkey", "l_extendedprice", _long(F.row_number().over(_price)).alias("r")), "SELECT l_orderkey, l_extendedprice, row_number() OVER (PARTITION BY l_orderkey ORDER BY l_extendedprice DESC, l_linenumber, l_partkey, l_suppkey) AS r FROM lineitem")
-_add("win_rank", lambda t, s: t("lineitem").select("l_orderkey", "l_partkey", "l_quantity", _long(F.rank().over(_by_qty)).alias("r")), f"SELECT {_LINE}, rank() OVER (PARTITION BY l_orderkey ORDER BY l_quantity) AS r FROM lineitem")
-_add("win_dense_rank", lambda t, s: t("lineitem").select("l_orderkey", "l_partkey", "l_quantity", _long(F.dense_rank().over(_by_qty)).alias("r")), f"SELECT {_LINE}, dense_rank() OVER (PARTITION BY l_orderkey ORDER BY l_quantity) AS r FROM lineitem")
-_by_total = Window.partitionBy("o_orderstatus").orderBy("o_totalprice", "o_orderkey")
-_add("win_ntile", lambda t, s: t("orders").select("o_orderkey", _long(F.ntile(4).over(_by_total)).alias("q")), "SELECT o_orderkey, ntile(4) OVER (PARTITION BY o_orderstatus ORDER BY o_totalprice, o_orderkey) AS q FROM orders")
-_add("win_percent_rank", lambda t, s: t("orders").select("o_orderkey", F.round(F.percent_rank().over(_by_total), 6).alias("q")), "SELECT o_orderkey, round(percent_rank() OVER (PARTITION BY o_orderstatus ORDER BY o_totalprice, o_orderkey), 6) AS q FROM orders")
-_add("win_cume_dist", lambda t, s: t("orders").select("o_orderkey", F.round(F.cume_dist().over(_by_total), 6).alias("q")), "SELECT o_orderkey, round(cume_dist() OVER (PARTITION BY o_orderstatus ORDER BY o_totalprice, o_orderkey), 6) AS q FROM orders")
-_of_user = Window.partitionBy("user_id").orderBy("ts", "event_id")
+_add("win_row_number", lambda t, s: t("lineitem").select("l_orderkey", "l_extendedprice", _long(F.row_number().over(_price())).alias("r")), "SELECT l_orderkey, l_extendedprice, row_number() OVER (PARTITION BY l_orderkey ORDER BY l_extendedprice DESC, l_linenumber, l_partkey, l_suppkey) AS r FROM lineitem")
+_add("win_rank", lambda t, s: t("lineitem").select("l_orderkey", "l_partkey", "l_quantity", _long(F.rank().over(_by_qty())).alias("r")), f"SELECT {_LINE}, rank() OVER (PARTITION BY l_orderkey ORDER BY l_quantity) AS r FROM lineitem")
+_add("win_dense_rank", lambda t, s: t("lineitem").select("l_orderkey", "l_partkey", "l_quantity", _long(F.dense_rank().over(_by_qty())).alias("r")), f"SELECT {_LINE}, dense_rank() OVER (PARTITION BY l_orderkey ORDER BY l_quantity) AS r FROM lineitem")
+_by_total = lambda: Window.partitionBy("o_orderstatus").orderBy("o_totalprice", "o_orderkey")
+_add("win_ntile", lambda t, s: t("orders").select("o_orderkey", _long(F.ntile(4).over(_by_total())).alias("q")), "SELECT o_orderkey, ntile(4) OVER (PARTITION BY o_orderstatus ORDER BY o_totalprice, o_orderkey) AS q FROM orders")
+_add("win_percent_rank", lambda t, s: t("orders").select("o_orderkey", F.round(F.percent_rank().over(_by_total()), 6).alias("q")), "SELECT o_orderkey, round(percent_rank() OVER (PARTITION BY o_orderstatus ORDER BY o_totalprice, o_orderkey), 6) AS q FROM orders")
+_add("win_cume_dist", lambda t, s: t("orders").select("o_orderkey", F.round(F.cume_dist().over(_by_total()), 6).alias("q")), "SELECT o_orderkey, round(cume_dist() OVER (PARTITION BY o_orderstatus ORDER BY o_totalprice, o_orderkey), 6) AS q FROM orders")
+_of_user = lambda: Window.partitionBy("user_id").orderBy("ts", "event_id")
 _add("win_lag_lead", lambda t, s: t("conversations").select("conv_id", "turn", F.lag("role").over(Window.partitionBy("conv_id").orderBy("turn")).alias("before"), F.lead("role").over(Window.partitionBy("conv_id").orderBy("turn")).alias("after")), "SELECT conv_id, turn, lag(role) OVER w AS before, lead(role) OVER w AS after FROM conversations WINDOW w AS (PARTITION BY conv_id ORDER BY turn)")
-_add("win_first_last_ignore", lambda t, s: t("events").select("event_id", F.first(F.when(F.col("event_type") == "click", F.col("event_id")), True).over(_of_user.rowsBetween(Window.unboundedPreceding, 0)).alias("first_click"), F.last(F.when(F.col("event_type") == "click", F.col("event_id")), True).over(_of_user.rowsBetween(Window.unboundedPreceding, 0)).alias("last_click")), "SELECT event_id, first_value(CASE WHEN event_type = 'click' THEN event_id END IGNORE NULLS) OVER w AS first_click, last_value(CASE WHEN event_type = 'click' THEN event_id END IGNORE NULLS) OVER w AS last_click FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW)")
-_add("win_running_rows", lambda t, s: t("events").select("event_id", F.round(F.sum("value").over(_of_user.rowsBetween(Window.unboundedPreceding, 0)), 4).alias("total")), "SELECT event_id, round(sum(value) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING), 4) AS total FROM events")
+_add("win_first_last_ignore", lambda t, s: t("events").select("event_id", F.first(F.when(F.col("event_type") == "click", F.col("event_id")), True).over(_of_user().rowsBetween(Window.unboundedPreceding, 0)).alias("first_click"), F.last(F.when(F.col("event_type") == "click", F.col("event_id")), True).over(_of_user().rowsBetween(Window.unboundedPreceding, 0)).alias("last_click")), "SELECT event_id, first_value(CASE WHEN event_type = 'click' THEN event_id END IGNORE NULLS) OVER w AS first_click, last_value(CASE WHEN event_type = 'click' THEN event_id END IGNORE NULLS) OVER w AS last_click FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW)")
+_add("win_running_rows", lambda t, s: t("events").select("event_id", F.round(F.sum("value").over(_of_user().rowsBetween(Window.unboundedPreceding, 0)), 4).alias("total")), "SELECT event_id, round(sum(value) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING), 4) AS total FROM events")
 _add("win_range_time", lambda t, s: t("events").withColumn("second", F.unix_timestamp(F.col("ts").cast("timestamp"))).select("event_id", F.count("*").over(Window.partitionBy("user_id").orderBy("second").rangeBetween(-86400, 0)).alias("n")), "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY CAST(floor(epoch(ts)) AS BIGINT) RANGE BETWEEN 86400 PRECEDING AND CURRENT ROW) AS n FROM events")
 _add("win_ratio_to_total", lambda t, s: t("events").groupBy("event_type").agg(F.count("*").alias("n")).select("event_type", F.round(F.col("n") / F.sum("n").over(Window.partitionBy()), 6).alias("share")), "SELECT event_type, round(count(*) / sum(count(*)) OVER (), 6) AS share FROM events GROUP BY 1")
 

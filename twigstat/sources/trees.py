@@ -166,7 +166,12 @@ def dom_forest(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def literal_forest(spark: SparkSession, *trees: Twig) -> DataFrame:
     """A forest of given trees; they may have equal siblings."""
-    rows = [(t, 1000 * t + i, None if p < 0 else 1000 * t + p, tree.labels[i], 0, 1, 1) for t, tree in enumerate(trees) for i, p in enumerate(tree.parents)]
+    rows = []
+    for t, tree in enumerate(trees):
+        depths: list[int] = []
+        for i, p in enumerate(tree.parents):
+            depths.append(0 if p < 0 else depths[p] + 1)
+            rows.append((t, 1000 * t + i, None if p < 0 else 1000 * t + p, tree.labels[i], depths[i], 1, 1))
     return spark.createDataFrame(rows, NODE)
 
 
