@@ -59,9 +59,9 @@ def test_stream_of_closed_days_equals_the_batch(spark, small, tmp_path):
 
 
 def test_late_rows_and_repeats_are_dropped(spark, tmp_path):
-    for i, batch in enumerate(([(1, "2024-01-01 10:00:00"), (1, "2024-01-01 10:00:00")], [(2, "2024-01-02 12:00:00")], [(3, "2024-01-01 11:00:00")])):
+    for i, batch in enumerate(([(1, "2024-01-01 10:00:00"), (1, "2024-01-01 10:00:00")], [(2, "2024-01-02 12:00:00")], [(4, "2024-01-02 12:30:00")], [(3, "2024-01-01 11:00:00")])):
         df = spark.createDataFrame([(e, 7, "click", 1.0, "{}", t) for e, t in batch], "event_id long, user_id long, event_type string, value double, props string, t string")
         df.select("event_id", F.col("t").cast("timestamp_ntz").alias("ts"), "user_id", "event_type", "value", "props").coalesce(1).write.parquet(str(tmp_path / f"b{i}"))
         os.utime(next((tmp_path / f"b{i}").glob("*.parquet")), (1_700_000_000 + i, 1_700_000_000 + i))
     stream = upkeep.events_stream(spark, str(tmp_path / "b*"))
-    assert sorted(r.event_id for r in upkeep.batch_rows(upkeep.deduplicated(stream), "late").collect()) == [1, 2]
+    assert sorted(r.event_id for r in upkeep.batch_rows(upkeep.deduplicated(stream), "late").collect()) == [1, 2, 4]
