@@ -145,10 +145,11 @@ def fit(docs: DataFrame, labels: DataFrame, per_language: int = PER_LANGUAGE) ->
     """References and limits from texts rated good: rows of (doc_id, text, lang) that ``labels``
     (doc_id, quality) gives a 1. Without such rows there is no reference and nothing diverges."""
     good = labels.where("quality = 1").select("doc_id").distinct()
-    rows = docs.select("doc_id", "lang", "text").where("lang is not null and text is not null").join(good, "doc_id", "left_semi")
+    rows = docs.select("doc_id", "lang", "text").where("lang is not null and text is not null")
     order = Window.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id")
-    ids = rows.select("doc_id", "lang").distinct().withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= per_language).select("doc_id")
-    chosen = common.stored(rows.join(ids, "doc_id", "left_semi"), "rated")
+    rated = rows.select("doc_id", "lang").join(good, "doc_id", "left_semi").distinct()
+    ids = common.stored(rated.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= per_language).select("doc_id"), "rated-ids")
+    chosen = common.stored(rows.join(F.broadcast(ids) if ids.count() <= common.BROADCAST_IDS else ids, "doc_id", "left_semi"), "rated")
 
     def profile(t: pa.Table) -> pa.Table:
         classes, counts = np.zeros(CLASSES), {}
