@@ -124,7 +124,7 @@ def is_link(common_size, left_size, right_size, percent: int = 75):
 def components(links: DataFrame) -> DataFrame:
     """(node, comp) for the ends of ``links`` (a, b): the smallest node that is reachable.
 
-    Least label among neighbours, then the label's own label, until nothing changes.
+    Least label among neighbours, then the label's own label, twice, until nothing changes.
     """
     both = common.stored(links.select("a", "b").union(links.select("b", "a")).distinct(), "edges")
     labels = common.stored(both.groupBy(F.col("a").alias("node")).agg(F.least(F.col("a"), F.min("b")).alias("comp")), "labels")
@@ -132,7 +132,8 @@ def components(links: DataFrame) -> DataFrame:
         near = both.join(labels, both.b == labels.node).groupBy(F.col("a").alias("node")).agg(F.min("comp").alias("seen"))
         least = labels.join(near, "node", "left").select("node", F.col("comp").alias("was"), F.least("comp", "seen").alias("at"))
         above = labels.select(F.col("node").alias("at"), F.col("comp").alias("top"))
-        labels = common.stored(least.join(above, "at", "left").select("node", "was", F.least("at", "top").alias("comp")), "labels")
+        once = least.join(above, "at", "left").select("node", "was", F.least("at", "top").alias("at"))
+        labels = common.stored(once.join(above, "at", "left").select("node", "was", F.least("at", "top").alias("comp")), "labels")
         if labels.where("was <> comp").isEmpty():
             return labels.select("node", "comp")
         labels = labels.select("node", "comp")
