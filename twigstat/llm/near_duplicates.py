@@ -122,21 +122,31 @@ def is_link(common_size, left_size, right_size, percent: int = 75):
 
 
 def components(links: DataFrame) -> DataFrame:
-    """(node, comp) for the ends of ``links`` (a, b): the smallest node that is reachable.
+    """(node, comp) for the ends of ``links`` (a, b) between different nodes: comp is one node of
+    the component, the same for all of it.
 
-    Least label among neighbours, then the label's own label, twice, until nothing changes.
+    Every node points to itself or to the neighbour of the least hash, pointers are followed
+    twice more, and the ends of the links are replaced by what they reach. Loops and repeats go,
+    so every round has fewer nodes and links than the one before; hashes keep chains of pointers
+    short whatever the order of the nodes. In the end the rounds' maps are put together, last first.
     """
-    both = common.stored(links.select("a", "b").union(links.select("b", "a")).distinct(), "edges")
-    labels = common.stored(both.groupBy(F.col("a").alias("node")).agg(F.least(F.col("a"), F.min("b")).alias("comp")), "labels")
-    while True:
-        near = both.join(labels, both.b == labels.node).groupBy(F.col("a").alias("node")).agg(F.min("comp").alias("seen"))
-        least = labels.join(near, "node", "left").select("node", F.col("comp").alias("was"), F.least("comp", "seen").alias("at"))
-        above = labels.select(F.col("node").alias("at"), F.col("comp").alias("top"))
-        once = least.join(above, "at", "left").select("node", "was", F.least("at", "top").alias("at"))
-        labels = common.stored(once.join(above, "at", "left").select("node", "was", F.least("at", "top").alias("comp")), "labels")
-        if labels.where("was <> comp").isEmpty():
-            return labels.select("node", "comp")
-        labels = labels.select("node", "comp")
+    rank = lambda name: F.struct(F.xxhash64(name).alias("rank"), F.col(name).alias("to"))
+    ordered = lambda left, right: (F.least(left, right).alias("a"), F.greatest(left, right).alias("b"))
+    edges = common.stored(links.where("a <> b").select(*ordered("a", "b")).distinct(), "edges")
+    rounds = []
+    while not edges.isEmpty():
+        both = edges.union(edges.select("b", "a")).toDF("node", "near")
+        nearest = both.groupBy("node").agg(F.min(rank("near")).alias("near"))
+        pointers = common.stored(nearest.select("node", F.least(rank("node"), "near")["to"].alias("to")), "pointers")
+        above = pointers.toDF("to", "top")
+        once = pointers.join(above, "to").select("node", F.col("top").alias("to"))
+        rounds.append(common.stored(once.join(above, "to").select("node", F.col("top").alias("comp")), "maps"))
+        moved = edges.join(rounds[-1].toDF("a", "x"), "a").join(rounds[-1].toDF("b", "y"), "b").where("x <> y")
+        edges = common.stored(moved.select(*ordered("x", "y")).distinct(), "edges")
+    found = rounds.pop() if rounds else edges.toDF("node", "comp")
+    while rounds:
+        found = rounds.pop().join(found.toDF("comp", "root"), "comp", "left").select("node", F.coalesce("root", "comp").alias("comp"))
+    return common.stored(found, "labels")
 
 
 def _texts_of(docs: DataFrame, nodes: DataFrame, k: int) -> DataFrame:
