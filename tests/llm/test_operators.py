@@ -281,3 +281,17 @@ def test_the_pipeline_against_brute_force(spark, small, library):
         apart = "".join("\0" if j in covered else c for j, c in enumerate(t))
         want = re.sub("\0+", "[secret]", apart)
         assert got[i].ids == library.encode(want, add_special_tokens=False).ids
+
+
+def test_components_of_chains_stars_and_loops(spark):
+    chain = [(i, i + 1) for i in range(40)]
+    star = [(100, i) for i in range(101, 160)]
+    crossed = [(200, 203), (203, 201), (202, 203), (201, 200)]
+    links = spark.createDataFrame([*chain, *star, *crossed, (5, 4), (7, 7), (300, 300)], "a long, b long")
+    found = {r.node: r.comp for r in near_duplicates.components(links).collect()}
+    groups = {}
+    for node, comp in found.items():
+        groups.setdefault(comp, set()).add(node)
+    assert sorted(map(sorted, groups.values())) == [[*range(41)], [*range(100, 160)], [*range(200, 204)]]
+    assert all(comp in nodes for comp, nodes in groups.items())
+    assert near_duplicates.components(links.where("a = b")).count() == 0
