@@ -295,3 +295,14 @@ def test_components_of_chains_stars_and_loops(spark):
     assert sorted(map(sorted, groups.values())) == [[*range(41)], [*range(100, 160)], [*range(200, 204)]]
     assert all(comp in nodes for comp, nodes in groups.items())
     assert near_duplicates.components(links.where("a = b")).count() == 0
+
+
+def test_decontamination_of_quotes_from_long_items(spark):
+    item = WORDS[100:200]
+    noise = [f"n{i}" for i in range(40)]
+    quotes = {1: item[40:53], 2: item[40:65], 3: item[30:64], 4: item[:14], 5: item[-14:], 6: item[40:52], 7: item[40:60:2]}
+    quotes[8] = [*item[40:46], "other", *item[47:60]]
+    rows = [(i, " ".join([*noise, *q, *noise])) for i, q in quotes.items()]
+    got = {r.doc_id: r for r in decontamination.judge(docs(spark, rows), spark.createDataFrame([(1, " ".join(item))], "item_id long, text string")).collect()}
+    assert {i for i, r in got.items() if r.contaminated} == {1, 2, 3, 4, 5, 8}
+    assert got[1].best_percent == 100

@@ -3,7 +3,8 @@
 A seed looks at some of the words in a window and ignores the others, so a substituted word
 does not hide a passage from every seed. The hashed words that each mask keeps are joined
 between benchmark items and documents; around each hit the words on the same alignment are
-compared one by one, and a document is contaminated if enough of them agree.
+compared one by one, and a document is contaminated if enough of them agree, or enough of a
+stretch of ``QUOTE`` words or more within them: a quote from inside a longer item.
 
 Scale: one narrow pass makes the documents' seeds inside generated code and meets the
 benchmark's seeds by a broadcast join (their number is checked; beyond the bound both sides are
@@ -22,6 +23,8 @@ MASKS = ("11011010111", "11101100111", "10110111011")
 SPAN = len(MASKS[0])
 #: Words compared on either side of a hit, and the share of them that must agree, in percent.
 REACH, AGREEING = 16, 80
+#: Fewest words of a quote from inside an item; its first and last words agree.
+QUOTE = 13
 #: Seeds of the benchmark that may be broadcast (24 bytes each, and their items' words).
 BROADCAST_SEEDS = 1_000_000
 
@@ -41,8 +44,10 @@ def seeds(frame: DataFrame, words: str, place: str) -> DataFrame:
     return frame.select("*", F.explode(starts).alias(place)).select("*", F.explode(F.array(*keys)).alias("seed"))
 
 
-def hits(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
-    """(doc_id, item_id, agreeing, compared) around every seed that a document shares with an item."""
+def hits(docs: DataFrame, benchmark: DataFrame, percent: int = AGREEING) -> DataFrame:
+    """(doc_id, item_id, share, quoted) for every seed that a document shares with an item: percent
+    of the words around it that agree, and only if those are too few of the stretch of QUOTE words
+    or more that agrees most."""
     items = benchmark.select("item_id", hashed_words(F.col("text")).alias("item")).where("item_id is not null").distinct()
     known = seeds(items, "item", "item_at").distinct()
     if known.count() <= BROADCAST_SEEDS:
@@ -50,23 +55,43 @@ def hits(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     own = seeds(docs.select("doc_id", hashed_words(F.col("text")).alias("words")), "words", "at")
     shift = F.col("at") - F.col("item_at")
     first = F.greatest(F.lit(0), -shift, F.col("item_at") - REACH)
-    last = F.least(F.size("item"), F.size("words") - shift, F.col("item_at") + SPAN + REACH) - 1
-    same = F.filter(F.sequence(first, last), lambda i: F.get("words", i + shift) == F.get("item", i))
-    return own.join(known, "seed").select("doc_id", "item_id", F.size(same).alias("agreeing"), (last - first + 1).alias("compared"))
+    end = F.least(F.size("item"), F.size("words") - shift, F.col("item_at") + SPAN + REACH)
+    equal = F.transform(F.sequence(first, end - 1), lambda i: F.coalesce(F.get("words", i + shift) == F.get("item", i), F.lit(False)).cast("int"))
+    met = own.join(known, "seed").select("doc_id", "item_id", equal.alias("equal"))
+    agreeing = F.aggregate("equal", F.lit(0), lambda a, x: a + x)
+    share = F.floor(100 * agreeing / F.size("equal"))
+    quoted = F.when(F.col("share") < percent, best_stretch(F.col("equal")))
+    return met.select("doc_id", "item_id", "equal", share.alias("share")).select("doc_id", "item_id", "share", quoted.alias("quoted"))
+
+
+def best_stretch(equal: Column) -> Column:
+    """The largest percentage of ones in QUOTE or more consecutive values from a one to a one; null if there are none."""
+    sums = F.aggregate(equal, F.array(F.lit(0)), lambda a, x: F.concat(a, F.array(F.element_at(a, -1) + x)))
+
+    def best(a: Column) -> Column:
+        one = lambda i: F.get(a, i + 1) > F.get(a, i)
+        share = lambda i, k: F.when(one(i) & one(i + k - 1), F.floor(100 * (F.get(a, i + k) - F.get(a, i)) / k))
+        from_here = lambda i: F.array_max(F.transform(F.sequence(F.lit(QUOTE), F.size(a) - 1 - i), lambda k: share(i, k)))
+        return F.array_max(F.transform(F.sequence(F.lit(0), F.size(a) - 1 - QUOTE), from_here))
+
+    # an array of one, so that the sums are made once
+    return F.when(F.size(equal) >= QUOTE, F.get(F.transform(F.array(sums), best), F.lit(0)))
 
 
 def judge(docs: DataFrame, benchmark: DataFrame, percent: int = AGREEING) -> DataFrame:
     """doc_id, contaminated, n_items, item_ids (text, ascending) and best_percent of every row.
 
     A document is contaminated by an item if around some hit ``percent`` of the compared words
-    agree. Items and documents of fewer words than a seed's span have no seed and no hit; null
-    texts have no words; items without an item_id don't count. Rows that repeat a doc_id, or
-    that have none, share their verdict. Extra columns are ignored.
+    agree, or ``percent`` of QUOTE or more words in a row among them. Items and
+    documents of fewer words than a seed's span have no seed and no hit; null texts have no words;
+    items without an item_id don't count. Rows that repeat a doc_id, or that have none, share their
+    verdict. Extra columns are ignored.
+    best_percent is that of the words around a hit, and a quote's only where those are too few.
     """
-    share = F.floor(100 * F.col("agreeing") / F.col("compared"))
     # the shares are compared after their aggregation: a condition on them would move into the
     # join and take it out of generated code
-    by_item = hits(docs, benchmark).groupBy("doc_id", "item_id").agg(F.max(share).alias("share")).where(F.col("share") >= percent)
+    best = hits(docs, benchmark, percent).groupBy("doc_id", "item_id").agg(F.max("share").alias("around"), F.max("quoted").alias("quoted"))
+    by_item = best.select("doc_id", "item_id", F.when(F.col("around") >= percent, F.col("around")).otherwise(F.col("quoted")).alias("share")).where(F.col("share") >= percent)
     by_doc = by_item.groupBy(F.col("doc_id").alias("found_id")).agg(F.array_sort(F.collect_set("item_id")).alias("items"), F.max("share").alias("share"))
     return docs.select("doc_id").join(by_doc, F.col("doc_id").eqNullSafe(F.col("found_id")), "left").select(
         "doc_id",
