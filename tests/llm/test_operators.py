@@ -306,3 +306,20 @@ def test_decontamination_of_quotes_from_long_items(spark):
     got = {r.doc_id: r for r in decontamination.judge(docs(spark, rows), spark.createDataFrame([(1, " ".join(item))], "item_id long, text string")).collect()}
     assert {i for i, r in got.items() if r.contaminated} == {1, 2, 3, 4, 5, 8}
     assert got[1].best_percent == 100
+
+
+def test_decontamination_of_short_items(spark):
+    short = {i: WORDS[30 * i : 30 * i + n] for i, n in enumerate((11, 13, 15, 20, 24, 10, 5, 1))}
+    items = spark.createDataFrame([*((i, " ".join(w)) for i, w in short.items()), (99, ""), (98, None)], "item_id long, text string")
+    rows, expected = [], {}
+    for i, w in short.items():
+        lost = range(len(w) // 5 if len(w) >= 11 else 0)
+        choices = [*combinations(range(len(w)), len(lost))]
+        for c in choices[:: max(1, len(choices) // 60)]:
+            expected[len(rows)] = str(i)
+            rows.append((len(rows), " ".join(["a", *("other" if j in c else x for j, x in enumerate(w)), "b"])))
+    for w in (short[5][:-1], short[6][1:], short[5][::-1], ["w211", "210x"], []):
+        expected[len(rows)] = ""
+        rows.append((len(rows), " ".join(w)))
+    got = decontamination.judge(docs(spark, rows), items).collect()
+    assert {r.doc_id: r.item_ids for r in got} == expected

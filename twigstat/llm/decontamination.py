@@ -6,6 +6,10 @@ between benchmark items and documents; around each hit the words on the same ali
 compared one by one, and a document is contaminated if enough of them agree, or enough of a
 stretch of ``QUOTE`` words or more within them: a quote from inside a longer item.
 
+Items of under ``SHORT`` words are also met by runs of a few words, one of which any copy that
+still agrees enough must keep; the whole item is compared then. Items shorter than a spaced
+mask are found where all their words stand in a row.
+
 Scale: one narrow pass makes the documents' seeds inside generated code and meets the
 benchmark's seeds by a broadcast join (their number is checked; beyond the bound both sides are
 shuffled on the seed). Only hits leave that pass. All of it is DataFrame expressions.
@@ -21,6 +25,9 @@ from twigstat.llm import common
 #: Words that each seed keeps (1) or ignores (0); all masks have one span.
 MASKS = ("11011010111", "11101100111", "10110111011")
 SPAN = len(MASKS[0])
+#: Runs for items of under SHORT words; their numbers follow those of the masks.
+RUNS = ("1", "11", "111", "1111")
+SHORT = 25
 #: Words compared on either side of a hit, and the share of them that must agree, in percent.
 REACH, AGREEING = 16, 80
 #: Fewest words of a quote from inside an item; its first and last words agree.
@@ -37,31 +44,52 @@ def hashed_words(text: Column) -> Column:
     return F.transform(F.split(plain, r"[\x20\x09-\x0D]+"), lambda w: F.xxhash64(w))
 
 
-def seeds(frame: DataFrame, words: str, place: str) -> DataFrame:
-    """One row for each mask and window of ``words``: the columns of ``frame``, the window's first word and the seed."""
-    starts = F.when(F.size(words) >= SPAN, F.sequence(F.lit(0), F.size(words) - SPAN)).otherwise(F.array().cast("array<int>"))
-    keys = [F.xxhash64(F.lit(m), *(F.get(words, F.col(place) + i) for i, kept in enumerate(mask) if kept == "1")) for m, mask in enumerate(MASKS)]
-    return frame.select("*", F.explode(starts).alias(place)).select("*", F.explode(F.array(*keys)).alias("seed"))
+def seeds(frame: DataFrame, words: str, place: str, used: list[int]) -> DataFrame:
+    """One row for each mask of ``used`` and window of ``words``: the columns of ``frame``, the window's first word, the
+    mask's number and the seed (null where the window would pass the end)."""
+    starts = F.when(F.size(words) > 0, F.sequence(F.lit(0), F.size(words) - 1)).otherwise(F.array().cast("array<int>"))
+    keys = []
+    for m in used:
+        mask = (MASKS + RUNS)[m]
+        key = F.xxhash64(F.lit(m), *(F.get(words, F.col(place) + i) for i, kept in enumerate(mask) if kept == "1"))
+        keys.append(F.struct(F.lit(m).alias("mask"), F.when(F.col(place) + len(mask) <= F.size(words), key).alias("seed")))
+    return frame.select("*", F.explode(starts).alias(place)).select("*", F.inline(F.array(*keys)))
+
+
+def item_seeds(benchmark: DataFrame, percent: int) -> DataFrame:
+    """(item_id, item, item_at, mask, seed): spaced seeds, and the runs of the short items.
+
+    If ``agree`` of n words must agree, the n - agree others part them into n - agree + 1 runs at
+    most, so one run has the words computed here; an item under SPAN must agree whole.
+    """
+    item = F.filter(hashed_words(F.col("text")), lambda w: w != F.xxhash64(F.lit("")))
+    items = benchmark.select("item_id", item.alias("item")).where("item_id is not null").distinct()
+    n = F.size("item")
+    agree = F.ceil(n * percent / 100)
+    run = F.when(n < SPAN, n).otherwise(F.greatest(F.lit(1), F.ceil(agree / (n - agree + 1))))
+    short = (n < SHORT) & ((n >= SPAN) | (F.col("item_at") == 0)) & (F.col("mask") == len(MASKS) - 1 + F.least(run, F.lit(len(RUNS))))
+    known = seeds(items, "item", "item_at", [*range(len(MASKS + RUNS))])
+    return known.where(F.col("seed").isNotNull() & ((F.col("mask") < len(MASKS)) | short)).distinct()
 
 
 def hits(docs: DataFrame, benchmark: DataFrame, percent: int = AGREEING) -> DataFrame:
     """(doc_id, item_id, share, quoted) for every seed that a document shares with an item: percent
-    of the words around it that agree, and only if those are too few of the stretch of QUOTE words
-    or more that agrees most."""
-    items = benchmark.select("item_id", hashed_words(F.col("text")).alias("item")).where("item_id is not null").distinct()
-    known = seeds(items, "item", "item_at").distinct()
-    if known.count() <= BROADCAST_SEEDS:
+    of the words around it (or of a short item) that agree, and only if those are too few of the
+    stretch of QUOTE words or more that agrees most."""
+    known = item_seeds(benchmark, percent)
+    number, used = known.agg(F.count("*"), F.sort_array(F.collect_set("mask"))).first()
+    if number <= BROADCAST_SEEDS:
         known = F.broadcast(known)
-    own = seeds(docs.select("doc_id", hashed_words(F.col("text")).alias("words")), "words", "at")
-    shift = F.col("at") - F.col("item_at")
-    first = F.greatest(F.lit(0), -shift, F.col("item_at") - REACH)
-    end = F.least(F.size("item"), F.size("words") - shift, F.col("item_at") + SPAN + REACH)
+    own = seeds(docs.select("doc_id", hashed_words(F.col("text")).alias("words")), "words", "at", used or [0]).drop("mask")
+    n, shift, whole = F.size("item"), F.col("at") - F.col("item_at"), F.col("mask") >= len(MASKS)
+    first = F.when(whole, 0).otherwise(F.greatest(F.lit(0), -shift, F.col("item_at") - REACH))
+    end = F.when(whole, n).otherwise(F.least(n, F.size("words") - shift, F.col("item_at") + SPAN + REACH))
     equal = F.transform(F.sequence(first, end - 1), lambda i: F.coalesce(F.get("words", i + shift) == F.get("item", i), F.lit(False)).cast("int"))
-    met = own.join(known, "seed").select("doc_id", "item_id", equal.alias("equal"))
+    met = own.join(known, "seed").select("doc_id", "item_id", "mask", n.alias("n"), equal.alias("equal"))
     agreeing = F.aggregate("equal", F.lit(0), lambda a, x: a + x)
-    share = F.floor(100 * agreeing / F.size("equal"))
-    quoted = F.when(F.col("share") < percent, best_stretch(F.col("equal")))
-    return met.select("doc_id", "item_id", "equal", share.alias("share")).select("doc_id", "item_id", "share", quoted.alias("quoted"))
+    share = F.when((F.col("n") < SPAN) & F.array_contains("equal", 0), 0).otherwise(F.floor(100 * agreeing / F.size("equal")))
+    quoted = F.when((F.col("mask") < len(MASKS)) & (F.col("share") < percent), best_stretch(F.col("equal")))
+    return met.select("doc_id", "item_id", "mask", "equal", share.alias("share")).select("doc_id", "item_id", "share", quoted.alias("quoted"))
 
 
 def best_stretch(equal: Column) -> Column:
@@ -82,10 +110,10 @@ def judge(docs: DataFrame, benchmark: DataFrame, percent: int = AGREEING) -> Dat
     """doc_id, contaminated, n_items, item_ids (text, ascending) and best_percent of every row.
 
     A document is contaminated by an item if around some hit ``percent`` of the compared words
-    agree, or ``percent`` of QUOTE or more words in a row among them. Items and
-    documents of fewer words than a seed's span have no seed and no hit; null texts have no words;
-    items without an item_id don't count. Rows that repeat a doc_id, or that have none, share their
-    verdict. Extra columns are ignored.
+    agree, or ``percent`` of QUOTE or more words in a row among them. Of an item shorter than a
+    spaced seed all words must stand in the document in a row, be they only one. Texts without
+    words, null ones too, have no seed and no hit; items without an item_id don't count. Rows that
+    repeat a doc_id, or that have none, share their verdict. Extra columns are ignored.
     best_percent is that of the words around a hit, and a quote's only where those are too few.
     """
     # the shares are compared after their aggregation: a condition on them would move into the
