@@ -323,3 +323,11 @@ def test_decontamination_of_short_items(spark):
         rows.append((len(rows), " ".join(w)))
     got = decontamination.judge(docs(spark, rows), items).collect()
     assert {r.doc_id: r.item_ids for r in got} == expected
+
+
+def test_quality_of_texts_without_common_words(spark, small):
+    refs = quality.fit(common.table(spark, small, "documents"), common.table(spark, small, "labels"))
+    letters = [hashlib.sha256(b"%d" % i).hexdigest()[: 3 + i % 6].translate(str.maketrans("0123456789", "ghijklmnop")) for i in range(200)]
+    text = ". ".join(" ".join(letters[i : i + 10]).capitalize() for i in range(0, 200, 10)) + "."
+    got = quality.judge(docs(spark, [(1, text)]), refs).first()
+    assert not got.base_failed and got.class_distance <= refs.max_class and not got.kept

@@ -5,8 +5,9 @@ texts that people rated good. A document is compared with every reference by Jen
 distance (base 2, so 0 to 1) and keeps its best one. Texts too short for a histogram to mean
 anything are left to the base rules alone.
 
-The references are fitted on at most ``per_language`` rated texts of each language; everything
-else is one narrow pass over whole texts.
+The references are fitted on at most ``per_language`` rated texts of each language. The limits are
+taken from all rated texts, in a narrow pass that leaves a histogram of distances; everything else
+is one narrow pass over whole texts.
 """
 
 from __future__ import annotations
@@ -26,8 +27,10 @@ PER_LANGUAGE = 300
 COMMON_WORDS = 50
 #: Guards: fewer words than these make no word (or class) histogram.
 MIN_WORDS, MIN_CLASS_WORDS = 50, 10
-#: Limits are the largest distance of this share of the fitting sample, times the slack.
-QUANTILE, SLACK = 0.99, 1.4
+#: No limit is so low that fewer of the texts rated good are within it.
+QUANTILE = 0.99
+#: Distances are counted in so many steps from 0 to 1.
+STEPS = 1000
 
 # Character classes of ASCII bytes (2 and up); 0 is the inner bytes of longer characters, 1 their first bytes.
 _CLASS = np.full(256, 8, np.uint8)
@@ -169,17 +172,32 @@ def fit(docs: DataFrame, labels: DataFrame, per_language: int = PER_LANGUAGE) ->
     shares = np.array([r.shares for r in got])
     refs = References(_shares(np.array([r.classes for r in got])), np.array([r.words for r in got], np.int64).view(np.uint64), np.hstack([shares, 1 - shares.sum(axis=1, keepdims=True)]))
 
-    def distances(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for raw, bounds in _pieces(batch.column(0)):
-                _, _, _, first = common.hashed_words(raw, bounds, lower=False)
-                long = np.diff(first) >= MIN_WORDS
-                classes, words = divergence(raw, bounds, refs)
-                yield pa.RecordBatch.from_arrays([pa.array(classes[long]), pa.array(words[long])], names=["c", "w"])
-
-    limits = chosen.select("text").mapInArrow(common.tidy(distances), "c double, w double").agg(*(F.percentile(x, QUANTILE) for x in "cw")).first()
-    limits = [1.0 if x is None else min(1.0, SLACK * x) for x in limits]
-    return References(refs.classes, refs.word_hashes, refs.word_shares, *limits)
+    return References(refs.classes, refs.word_hashes, refs.word_shares, *limits(docs, labels, refs))
+
+
+def limits(docs: DataFrame, labels: DataFrame, refs: References) -> tuple[float, float]:
+    """Limits of the class and the word distance from all rated texts that pass the base rules: of
+    those that QUANTILE of the good ones keep, the one that parts good from bad best. A text
+    without any common word is always beyond the word limit."""
+    rated = labels.where("quality in (0, 1)").groupBy("doc_id").agg((F.max("quality") == 1).alias("good"))
+    found = judge(docs, refs).where("not base_failed")
+    step = lambda x: F.least(F.floor(F.col(x) * STEPS), F.lit(STEPS - 1))
+    kinds = F.array(F.struct(F.lit(0).alias("kind"), step("class_distance").alias("step")), F.struct(F.lit(1).alias("kind"), step("word_distance").alias("step")))
+    counted = found.select("doc_id", F.inline(kinds)).join(rated, "doc_id").groupBy("kind", "good", "step").count().collect()
+    counts = np.zeros((2, 2, STEPS))
+    for r in counted:
+        counts[r.kind, int(r.good), r.step] = r["count"]
+    chosen = []
+    for bad, good in counts:
+        if not good.sum():
+            chosen.append(1.0)
+            continue
+        kept = np.cumsum(good) / good.sum()
+        gain = np.where(kept >= QUANTILE, kept - np.cumsum(bad) / max(bad.sum(), 1), -2)
+        chosen.append(float((gain.argmax() if bad.sum() else (kept >= QUANTILE).argmax()) + 1) / STEPS)
+    none = np.zeros(refs.word_shares.shape[1])
+    none[-1] = 1
+    return chosen[0], min(chosen[1], float(distance(none[None], refs.word_shares).min()) * (1 - 1e-9))
 
 
 def judge(docs: DataFrame, refs: References) -> DataFrame:
