@@ -1,10 +1,11 @@
 """Secret scans: three fixed patterns, and strings that a tokenizer's vocabulary cannot compress.
 
 Ordinary words and identifiers take few tokens for their length; random strings take one token
-for every one or two characters. A candidate (a long run of key characters that mixes letters
-and digits, outside the fixed patterns' spans) is a secret if it has fewer than
-``MAX_CHARS_PER_TOKEN`` characters a token, unless it is a known digest (hexadecimal of a usual
-length), a UUID or an identifier made of words and short numbers.
+for every one or two characters. A candidate (a run of 16 or more key characters with letters among
+them) is a secret if it has fewer than ``MAX_CHARS_PER_TOKEN`` characters a token, unless it is a
+known digest (hexadecimal of a usual length), a UUID or an identifier made of short numbers and of
+words under 20 letters. Where fixed patterns cover a part of it, the rest decides and the whole is
+the secret.
 """
 
 from __future__ import annotations
@@ -21,7 +22,8 @@ from twigstat.llm import common
 
 KINDS = ("assign", "access", "hex", "random")
 MAX_CHARS_PER_TOKEN = 2.1
-MIN_CANDIDATE = 20
+#: Characters of a candidate, and letters in a row that no word of an identifier has.
+MIN_CANDIDATE, MIN_LETTERS = 16, 20
 _ROWS = 512
 
 # The patterns.
@@ -33,6 +35,7 @@ DIGEST = re.compile(r"(?:[0-9a-f]{32}|[0-9a-f]{40}|[0-9a-f]{56}|[0-9a-f]{64}|[0-
 UUID = re.compile(r"[0-9a-f]{8}-[0-9a-f]{4}-[0-9a-f]{4}-[0-9a-f]{4}-[0-9a-f]{12}\Z", re.IGNORECASE)
 #: Words of one case or capitalised, and numbers of up to eight digits, between _ - / or +.
 IDENTIFIER = re.compile(r"(?:[a-z]+|[A-Z]+|[A-Z][a-z]+|[0-9]{1,8}|(?:[a-z]+|[A-Z]+|[A-Z][a-z]+)[0-9]{1,4})(?:[_/+-]+(?:[a-z]+|[A-Z]+|[A-Z][a-z]+|[0-9]{1,8}|(?:[a-z]+|[A-Z]+|[A-Z][a-z]+)[0-9]{1,4}))*\Z")
+LETTERS = re.compile(r"[A-Za-z]{%d,}" % MIN_LETTERS)
 
 SCHEMA = "doc_id long, kinds array<string>, starts array<long>, ends array<long>"
 
@@ -66,20 +69,27 @@ def base_spans(text: str) -> list[tuple[int, int, int]]:
     return sorted(found)
 
 
-def is_random(word: str, own) -> bool:
-    digits = sum(c.isdigit() for c in word)
-    if not digits or not any(c.isalpha() for c in word) or DIGEST.match(word) or UUID.match(word) or IDENTIFIER.match(word):
+def is_random(word: str, own, rest: list[str] | None = None) -> bool:
+    """Whether a candidate is a random string; ``rest``: its parts outside the fixed patterns' spans, if these cover some."""
+    if not any(c.isalpha() for c in word) or DIGEST.match(word) or UUID.match(word) or IDENTIFIER.match(word) and not LETTERS.search(word):
         return False
-    return len(word) < MAX_CHARS_PER_TOKEN * len(own.encode_ordinary(word))
+    parts = rest or [word]
+    return sum(map(len, parts)) < MAX_CHARS_PER_TOKEN * sum(len(own.encode_ordinary(x)) for x in parts)
 
 
 def all_spans(text: str, own) -> list[tuple[int, int, int]]:
-    """The fixed patterns' spans and the random strings that touch none of them."""
+    """The fixed patterns' spans and the random strings that these don't cover whole."""
     base = base_spans(text)
     more = []
     for m in CANDIDATE.finditer(text):
-        lo, hi = m.span()
-        if not any(a < hi and lo < b for a, _, b in base) and is_random(m[0], own):
+        (lo, hi), rest = m.span(), []
+        at = lo
+        for a, _, b in base:
+            if a < hi and at < b:
+                rest += [text[at:a]] if at < a else []
+                at = min(b, hi)
+        rest += [text[at:hi]] if at < hi else []
+        if rest and is_random(m[0], own, rest):
             more.append((lo, 3, hi))
     return sorted(base + more)
 
