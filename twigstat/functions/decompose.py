@@ -10,7 +10,7 @@ from __future__ import annotations
 import math
 import statistics
 from collections.abc import Callable, Mapping
-from itertools import combinations, islice, product
+from itertools import combinations, product
 
 from twigstat.functions.twig import Twig, parse
 
@@ -137,13 +137,26 @@ class Estimator:
         if not vote:
             return self._product(twig, cover_pieces(twig, self.k, self.fill))
         options = [[s for s in combinations(range(v), self.k - 1) if twig.is_connected((*s, v))] for v in range(self.k, len(twig))]
+        number = math.prod(map(len, options))
+        if number > self.max_covers:
+            self.votes += number
+            return self._folded(twig, options, vote)
         values = []
-        for overlaps in islice(product(*options), self.max_covers):
+        for overlaps in product(*options):
             pieces = [(tuple(range(self.k)), ()), *((tuple(sorted((*o, v))), o) for v, o in enumerate(overlaps, self.k))]
             values.append(self._product(twig, pieces))
         self.votes += len(values)
         return VOTES[vote](values)
 
+    def _folded(self, twig: Twig, options: list[list[tuple[int, ...]]], vote: str) -> float:
+        """The vote of all covers, node by node: the mean of the products is the product of the means."""
+        if vote not in ("mean", "geomean"):
+            raise ValueError(f"over {self.max_covers} covers: a {vote} vote needs each of them")
+        value = self._piece(twig, tuple(range(self.k)))
+        for v, overlaps in enumerate(options, self.k):
+            value *= VOTES[vote]([ratio([self._piece(twig, tuple(sorted((*o, v))))], [self._piece(twig, o)]) for o in overlaps])
+        return value
+
     def path(self, twig: Twig) -> float:
         """The order-k path formula; ``twig`` must be a path."""
         if not twig.is_path:
