@@ -201,19 +201,54 @@ def library():
     return Tokenizer.from_file(tokens.default_path())
 
 
-@given(st.text(max_size=60) | st.text(alphabet="ab 'stdreLL\n\t\x1c\x85 é <|endoftext|>9½ǅ", max_size=60))
-@settings(max_examples=400, deadline=None)
+@given(st.text(max_size=60) | st.text(alphabet="ab 'stdreLL\n\t\x1c\x85\xa0 é\u0240 <|endoftext|>9½ǅ", max_size=60))
+@settings(max_examples=600, deadline=None)
 def test_tokens_are_the_librarys(codec, library, text):
     want = library.encode(text, add_special_tokens=False).ids
-    assert codec.encode(text) == want and codec.decode(want) == library.decode(want, skip_special_tokens=False)
+    assert [i for w in codec.split(text) for i in codec.merge(w)] == want
+    words, counts = tokens_of(codec, [text, "x", text])
+    assert words[: counts[0]] == codec.split(text) == words[-counts[0] or len(words) :] and "".join(words) == text + "x" + text
 
 
-def test_token_digests(spark, library):
-    rows = [*ODD, (7, "a<|endoftext|>b  c"), (8, "word " * 30_000)]
+def tokens_of(codec, texts):
+    import numpy as np
+
+    parts = [t.encode("utf-8", "surrogatepass") for t in texts]
+    words, counts = codec.words(np.frombuffer(b"".join(parts), np.uint8), np.cumsum([0, *map(len, parts)]))
+    return words.to_pylist(), counts.tolist()
+
+
+@given(st.lists(st.integers(0, 1 << 25), max_size=50))
+def test_places_are_unpacked(numbers):
+    import numpy as np
+
+    assert tokens.unpacked(tokens.packed(np.array(numbers, np.uint32)), len(numbers)).tolist() == numbers
+
+
+def test_token_digests(spark, library, monkeypatch):
+    rows = [*ODD, (7, "a<|endoftext|>b  c"), (8, "word " * 30_000), (9, "\u4e16\u754c don't 'sup'"), (10, "one"), (-1, "x")]
+    monkeypatch.setattr(tokens, "RUN_IDS", 7)
     for r in tokens.round_trip(docs(spark, rows)).collect():
         text = dict(rows)[r.doc_id] or ""
         ids = library.encode(text, add_special_tokens=False).ids
         assert r.n_tokens == len(ids) and r.ids_sha256 == hashlib.sha256(",".join(map(str, ids)).encode()).hexdigest() and r.decoded_sha256 == hashlib.sha256(text.encode()).hexdigest()
+    assert tokens.round_trip(docs(spark, [])).count() == 0 == tokens.round_trip(docs(spark, ODD[:0])).count()
+    assert tokens.round_trip(docs(spark, [(1, None), (2, "")])).agg(F.sum("n_tokens"), F.count("*")).first()[:] == (0, 2)
+
+
+def test_tokenized_replaces_its_columns(spark, library):
+    table = docs(spark, ODD).withColumn("ids", F.lit("old")).withColumn("n_tokens", F.lit("old")).withColumn("round_trip", F.lit(0))
+    got = tokens.tokenized(table)
+    assert got.columns == ["doc_id", "lang", "source", "n_chars", "fp", "words", "hashes", "ids", "n_tokens", "round_trip"] and tokens.tokenized(table.limit(0)).count() == 0
+    rows = got.collect()
+    assert sorted((str(r.doc_id), r.ids, r.n_chars) for r in rows) == sorted((str(i), library.encode(t or "", add_special_tokens=False).ids, None if t is None else len(t)) for i, t in ODD)
+    assert all(r.round_trip and r.n_tokens == len(r.ids) and r.fp == "z" for r in rows)
+
+
+def test_decoding_of_any_ids(spark, library):
+    lists = [(1, [0, 1, 2]), (2, None), (3, []), (4, [50256, 10**6, 220]), (5, library.encode("\u4e16", add_special_tokens=False).ids[:1]), (6, [220] * 5000)]
+    got = {r.doc_id: r.text for r in tokens.decode(spark.createDataFrame([(*x, "old") for x in lists], "doc_id long, ids array<int>, text string")).collect()}
+    assert got == {i: library.decode(x or [], skip_special_tokens=False) for i, x in lists}
 
 
 def test_chat(spark):

@@ -1,45 +1,48 @@
-"""Byte-level BPE encoding and decoding through tables of distinct words and of pieces.
-
-Text is cut at the vocabulary's special strings and by its word pattern. A task keeps a table
-of the distinct words it has met with their ids: each enters the tokenizer's merge step once,
-and the ids come back by looking the words up in their order. A corpus-wide word table would
-have to send every word position through a shuffle (several times the input) to come back to
-its place; a table for each task moves nothing, needs bounded memory and recovers with the task.
-Decoding looks ids up in the table of pieces, whose size is the vocabulary's.
+"""Byte-level BPE encoding and decoding through a table of distinct words and a table of pieces.
+
+Text is cut at the vocabulary's special strings and by its word pattern. Each block of texts
+(``BLOCK_BYTES`` or one longer text) becomes a list of its distinct words and, for every word of its
+texts, that word's place in the list. The lists of all blocks make the table of distinct words:
+each is encoded once, and the ids go back to the blocks by a join on the word. There the places
+become ids. Decoding joins the distinct ids of a run of rows with the table of pieces, whose size
+is the vocabulary's, and puts the pieces in the order of the ids.
+
+Scale: what is shuffled is a block's list (some 5 to 15 % of its words), the ids on their way back
+and the packed places, under one and a half times the Parquet input; no text is. The most frequent
+word has one row a block. Blocks are made in two branches of the plan, so the rows must come in the
+same order when they are read again, as those of a table do; a block that doesn't find all its
+words raises an error. Special strings never mix with ordinary words: the pattern cuts them.
 """
 
 from __future__ import annotations
 
+import hashlib
 import json
 import re
 import unicodedata
 from collections.abc import Iterator
-from itertools import chain
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from twigstat.llm import common
 
-#: Words in a task's table before it starts anew.
-TABLE_WORDS = 80_000
-_ROWS = 128
-#: Above this code point two Unicode versions may class a character differently: the tokenizer itself cuts such texts.
-_SETTLED = 0x24F
+#: Bytes of text in a block, and ids that are decoded at a time.
+BLOCK_BYTES, RUN_IDS = 32 << 20, 1 << 20
+#: From this code point on two Unicode versions may class a character differently: the tokenizer itself cuts such texts.
+_SETTLED = 0x240
+_LETTER, _NUMBER, _SPACE, _OTHER = range(4)
 
+# The classes of the vocabulary's word pattern and its contractions.
+_BLANKS = "\t\n\x0b\x0c\r \x85\xa0"
+_SHORT, _LONG = ("s", "t", "m", "d"), ("re", "ve", "ll")
 
-def _ranges(kind: str) -> str:
-    """The letters (L) or numbers (N) up to the settled code point, for a character class."""
-    return "".join(re.escape(c) for c in map(chr, range(_SETTLED + 1)) if unicodedata.category(c)[0] == kind)
-
-
-# The word pattern of the vocabulary's ByteLevel step, with its classes spelled out.
-_L, _N, _S = _ranges("L"), _ranges("N"), r"\t-\r \x85\xa0"
-WORD_PATTERN = rf"'s|'t|'re|'ve|'m|'ll|'d| ?[{_L}]+| ?[{_N}]+| ?[^{_S}{_L}{_N}]+|[{_S}]+(?![^{_S}])|[{_S}]+"
-_UNSETTLED = re.compile(f"[^\\x00-{chr(_SETTLED)}]")
+_KIND = np.array([_SPACE if chr(i) in _BLANKS else {"L": _LETTER, "N": _NUMBER}.get(unicodedata.category(chr(i))[0], _OTHER) for i in range(_SETTLED)], np.uint8)
+_FIRST_UNSETTLED = chr(_SETTLED).encode()[0]
+_UNSETTLED = re.compile(f"[{chr(_SETTLED)}-\U0010ffff]")
 
 
 def default_path() -> str:
@@ -55,31 +58,76 @@ def byte_letters() -> list[str]:
     return [chr(b) if b in printable else chr(next(spare)) for b in range(256)]
 
 
+def word_starts(raw: np.ndarray, bounds: np.ndarray) -> np.ndarray:
+    """Where words start in texts that lie end to end in ``raw``; every byte belongs to a word.
+
+    A word is a run of letters, of numbers or of other characters, with the one blank before it; a
+    contraction; or white space but for the last character before a word. Code points are settled.
+    """
+    at = np.flatnonzero((raw & 0xC0) != 0x80)
+    char = raw[at].astype(np.uint16)
+    wide = np.flatnonzero(char >= 0x80)
+    char[wide] = (char[wide] & 0x1F) << 6 | raw[at[wide] + 1] & 0x3F
+    kind = _KIND[char]
+    opens = np.zeros(len(at) + 1, bool)
+    opens[np.searchsorted(at, bounds)] = True
+    start = opens.copy()
+    start[1:-1] |= kind[1:] != kind[:-1]
+    after = np.flatnonzero(start[1:-1] & ~opens[1:-1] & (kind[:-1] == _SPACE)) + 1
+    start[after - 1] = True
+    start[after[char[after - 1] == 0x20]] = False
+    mark = np.flatnonzero((char[:-1] == ord("'")) & start[:-2] & ~opens[1:-1])
+    short = mark[np.isin(char[mark + 1], [*map(ord, _SHORT)])]
+    start[short + 1], start[short + 2] = False, True
+    mark = mark[mark + 2 < len(at)]
+    mark = mark[~opens[mark + 2]]
+    pair = char[mark + 1].astype(np.int64) << 16 | char[mark + 2]
+    long = mark[np.isin(pair, [ord(a) << 16 | ord(b) for a, b in _LONG])]
+    start[long + 1], start[long + 3] = False, True
+    return at[start[:-1]]
+
+
 class Codec:
-    """One vocabulary, its word table and its piece table."""
+    """One vocabulary: cuts text into words, merges words, and has the pieces of ids."""
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
         self._tokenizer = Tokenizer.from_file(path)
         self._letters = byte_letters()
-        added = self._tokenizer.get_added_tokens_decoder()
-        self._special = {t.content: i for i, t in added.items()}
-        found = "|".join(re.escape(s) for s in sorted(self._special, key=len, reverse=True))
+        self.special = {t.content: i for i, t in self._tokenizer.get_added_tokens_decoder().items()}
+        found = "|".join(re.escape(s) for s in sorted(self.special, key=len, reverse=True))
         self._cut = re.compile(f"({found})") if found else None
-        self._words = re.compile(WORD_PATTERN)
         byte_of = {c: b for b, c in enumerate(self._letters)}
-        size = max(self._tokenizer.get_vocab(with_added_tokens=True).values()) + 1
-        self._pieces = [b""] * size
-        for piece, i in self._tokenizer.get_vocab(with_added_tokens=True).items():
-            self._pieces[i] = piece.encode() if piece in self._special else bytes(byte_of[c] for c in piece)
+        self.pieces = {i: piece.encode() if piece in self.special else bytes(byte_of[c] for c in piece) for piece, i in self._tokenizer.get_vocab(with_added_tokens=True).items()}
         self._merge = self._merger()
-        self._table: dict[str, tuple[int, ...]] = {}
 
-    def _split(self, text: str) -> list[str]:
-        if not _UNSETTLED.search(text):
-            return self._words.findall(text)
-        return [text[a:b] for _, (a, b) in self._tokenizer.pre_tokenizer.pre_tokenize_str(text)]
+    def split(self, text: str) -> list[str]:
+        """The words and special strings of a text, in order."""
+        words: list[str] = []
+        for part in self._cut.split(text) if self._cut else [text]:
+            if part in self.special:
+                words.append(part)
+            elif _UNSETTLED.search(part):
+                words += [part[a:b] for _, (a, b) in self._tokenizer.pre_tokenizer.pre_tokenize_str(part)]
+            elif part:
+                raw = part.encode()
+                starts = word_starts(np.frombuffer(raw, np.uint8), np.array([0, len(raw)]))
+                words += [raw[a:b].decode() for a, b in zip(starts, [*starts[1:], len(raw)], strict=True)]
+        return words
+
+    def words(self, raw: np.ndarray, bounds: np.ndarray) -> tuple[pa.Array, np.ndarray]:
+        """The words of the texts that lie end to end in ``raw``, and how many each text has."""
+        data = raw.tobytes()
+        if not len(raw) or raw.max() < _FIRST_UNSETTLED and not (self._cut and self._cut.search(data.decode())):
+            starts = word_starts(raw, bounds) if len(raw) else np.zeros(0, np.int64)
+            ends = np.append(starts, len(raw)).astype(np.int64)
+            return pa.LargeStringArray.from_buffers(len(starts), pa.py_buffer(ends), pa.py_buffer(data)), np.diff(np.searchsorted(starts, bounds))
+        if len(bounds) == 2:
+            found = self.split(data.decode())
+            return pa.array(found, pa.large_string()), np.array([len(found)])
+        each = [self.words(raw[a:b], np.array([0, b - a])) for a, b in zip(bounds, bounds[1:], strict=False)]
+        return pa.concat_arrays([w for w, _ in each]), np.concatenate([n for _, n in each])
 
     def _merger(self):
         """A function from a word to its ids.
@@ -92,28 +140,13 @@ class Codec:
         if made == sorted({*made}) and not model.get("ignore_merges"):
             import tiktoken
 
-            ranks = {self._pieces[i]: i for i in model["vocab"].values() if i not in self._special.values()}
+            ranks = {self.pieces[i]: i for i in model["vocab"].values() if i not in self.special.values()}
             return tiktoken.Encoding("words", pat_str=r"(?s).+", mergeable_ranks=ranks, special_tokens={}).encode_ordinary
         own, letters = self._tokenizer.model, self._letters
         return lambda word: [t.id for t in own.tokenize("".join([letters[b] for b in word.encode()]))]
 
-    def encode(self, text: str) -> list[int]:
-        ids: list[int] = []
-        for part in self._cut.split(text) if self._cut else [text]:
-            if part in self._special:
-                ids.append(self._special[part])
-                continue
-            words = self._split(part)
-            if new := [w for w in {*words} if w not in self._table]:
-                if len(self._table) + len(new) > TABLE_WORDS:
-                    self._table.clear()
-                    new = [*{*words}]
-                self._table.update((w, tuple(self._merge(w))) for w in new)
-            ids += chain.from_iterable(map(self._table.__getitem__, words))
-        return ids
-
-    def decode(self, ids) -> str:
-        return b"".join(map(self._pieces.__getitem__, ids)).decode("utf-8", "replace")
+    def merge(self, word: str) -> list[int]:
+        return [self.special[word]] if word in self.special else self._merge(word)
 
 
 _codecs: dict[str, Codec] = {}
@@ -125,60 +158,237 @@ def codec(path: str) -> Codec:
     return _codecs[path]
 
 
-def encode(docs: DataFrame, path: str | None = None) -> DataFrame:
-    """doc_id and ids of every row, as the tokenizer encodes the whole text without adding
-    special tokens; a null text is empty and has no ids. Rows that repeat are each encoded."""
-    path = path or default_path()
+def packed(places: np.ndarray) -> bytes:
+    """Numbers as byte planes, compressed: how many bytes each has, then all lowest bytes and so on."""
+    width = max(1, (int(places.max(initial=0)).bit_length() + 7) // 8)
+    planes = places.astype("<u4").view(np.uint8).reshape(-1, 4)[:, :width].T
+    return bytes([width]) + pa.compress(planes.tobytes(), codec="zstd", asbytes=True)
+
+
+def unpacked(blob: bytes, n: int) -> np.ndarray:
+    planes = np.zeros((n, 4), np.uint8)
+    planes[:, : blob[0]] = np.frombuffer(pa.decompress(blob[1:], n * blob[0], codec="zstd", asbytes=True), np.uint8).reshape(blob[0], n).T
+    return planes.reshape(-1).view("<u4").astype(np.int64)
+
+
+class _Block:
+    """Texts on their way into a block: the distinct words so far, and each part's places."""
+
+    def __init__(self):
+        self.table: dict[str, int] = {}
+        self.parts: list[tuple[np.ndarray, np.ndarray, pa.RecordBatch]] = []
+        self.size = 0
+
+    def add(self, words: pa.Array, counts: np.ndarray, rows: pa.RecordBatch, size: int) -> None:
+        coded = words.dictionary_encode()
+        table = self.table
+        own = np.array([table.setdefault(w, len(table)) for w in coded.dictionary.to_pylist()], np.int64)
+        self.parts.append((own[coded.indices.to_numpy()].astype(np.uint32), counts, rows))
+        self.size += size
+
+    def close(self) -> tuple[int, int, pa.Array]:
+        """The block's key and its words, the frequent ones first; the places follow that order."""
+        many = np.zeros(len(self.table), np.int64)
+        for places, _, _ in self.parts:
+            many += np.bincount(places, minlength=len(many))
+        order = np.argsort(-many, kind="stable")
+        rank = np.empty(len(many), np.uint32)
+        rank[order] = np.arange(len(many), dtype=np.uint32)
+        self.parts = [(rank[places], counts, rows) for places, counts, rows in self.parts]
+        words = pa.array(self.table, pa.string()).take(pa.array(order))
+        digest = hashlib.blake2b(digest_size=16)
+        for buffer in words.buffers()[1:]:
+            digest.update(buffer or b"")
+        key = np.frombuffer(digest.digest(), np.int64)
+        return int(key[0]), int(key[1]), words
+
+
+def _blocks(batches: Iterator[pa.RecordBatch], own: Codec) -> Iterator[_Block]:
+    """Blocks of rows whose last column is the text."""
+    block = _Block()
+    for batch in batches:
+        offsets, raw = common.string_buffers(batch.column(batch.num_columns - 1))
+        for lo, hi in common.steps(offsets):
+            words, counts = own.words(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo])
+            block.add(words, counts, batch.slice(lo, hi - lo), int(offsets[hi] - offsets[lo]))
+            if block.size >= BLOCK_BYTES:
+                yield block
+                block = _Block()
+    if block.parts:
+        yield block
+
+
+_KEY = "k1 long, k2 long"
+#: Words that are sent on at a time.
+_SENT = 20_000
+
+
+def _block_words(docs: DataFrame, path: str) -> DataFrame:
+    """(k1, k2, place, word): the distinct words of every block."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own = codec(path)
-        for batch in batches:
-            for lo in range(0, batch.num_rows, _ROWS):
-                part = batch.slice(lo, _ROWS)
-                lists = [np.array(own.encode(t), np.int32) for t in part.column(1).to_pylist()]
-                ends = np.cumsum([0, *map(len, lists)]).astype(np.int32)
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate([np.zeros(0, np.int32), *lists])))], names=["doc_id", "ids"])
+        for block in _blocks(batches, codec(path)):
+            a, b, words = block.close()
+            for lo in range(0, len(words), _SENT):
+                part = words.slice(lo, _SENT)
+                n = len(part)
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(n, a)), pa.array(np.full(n, b)), pa.array(np.arange(lo, lo + n, dtype=np.int32)), part], names=["k1", "k2", "place", "word"])
 
-    return docs.select("doc_id", common.text_or_empty().alias("text")).mapInArrow(common.tidy(run), "doc_id long, ids array<int>")
+    return docs.mapInArrow(common.tidy(run), f"{_KEY}, place int, word string")
 
 
-def decode(encoded: DataFrame, path: str | None = None) -> DataFrame:
-    """Adds ``text`` to rows of (doc_id, ids): the pieces of the ids, special ones included. Null ids are none."""
-    path = path or default_path()
+def _block_places(docs: DataFrame, path: str, schema: T.StructType) -> DataFrame:
+    """(k1, k2, n, places, counts, rows): parts of blocks; n is the number of the block's words."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for block in _blocks(batches, codec(path)):
+            a, b, words = block.close()
+            for places, counts, rows in block.parts:
+                kept = pa.StructArray.from_arrays([rows.column(i) for i in range(rows.num_columns - 1)], names=rows.schema.names[:-1])
+                one = lambda values: pa.ListArray.from_arrays(pa.array([0, len(values)], pa.int32()), values)
+                yield pa.RecordBatch.from_arrays(
+                    [pa.array([a]), pa.array([b]), pa.array([len(words)], pa.int32()), pa.array([packed(places)], pa.binary()), one(pa.array(counts, pa.int32())), one(kept)],
+                    names=["k1", "k2", "n", "places", "counts", "rows"],
+                )
+
+    key = T.StructType.fromDDL(f"{_KEY}, n int, places binary, counts array<int>")
+    return docs.mapInArrow(common.tidy(run), T.StructType([*key, T.StructField("rows", T.ArrayType(schema))]))
+
+
+def encode_words(words: DataFrame, path: str) -> DataFrame:
+    """(word, ids) of every distinct word."""
+
+    @F.arrow_udf("array<int>")
+    def merged(column: pa.Array) -> pa.Array:
         own = codec(path)
-        for batch in batches:
-            for lo in range(0, batch.num_rows, _ROWS):
-                part = batch.slice(lo, _ROWS)
-                texts = [own.decode(ids or ()) for ids in part.column(1).to_pylist()]
-                yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array(texts, pa.string())], names=["doc_id", "ids", "text"])
+        return pa.array([own.merge(w) for w in column.to_pylist()], pa.list_(pa.int32()))
+
+    # every column is used, so that this and the join that takes the ids back read one shuffle
+    distinct = words.groupBy("word").agg(*(F.count(c).alias(c) for c in words.columns if c != "word"))
+    return distinct.where(" + ".join(c for c in words.columns if c != "word") + " > 0").select("word", merged("word").alias("ids"))
+
+
+def _with_ids(left: pa.Table, right: pa.Table, names: list[str]) -> pa.Table:
+    """The rows of a block with their ids; ``left``: its parts, ``right``: ids by place."""
+    n = left.column("n")[0].as_py() if len(left) else 0
+    place, first = np.unique(right.column("place").to_numpy(), return_index=True)
+    if len(place) != n:
+        raise ValueError("a block was cut otherwise when its rows were read again; write them to a table first")
+    lists = right.column("ids").combine_chunks().take(pa.array(first))
+    flat, ends = lists.flatten().to_numpy(), lists.offsets.to_numpy().astype(np.int64)
+    begin, many = ends[:-1] - ends[0], np.diff(ends)
+    out = []
+    for blob, counts, rows in zip(left.column("places"), left.column("counts"), left.column("rows"), strict=True):
+        counts = counts.values.to_numpy()
+        places = unpacked(blob.as_py(), int(counts.sum()))
+        sizes = many[places]
+        before = np.concatenate([[0], np.cumsum(sizes)])
+        ids = flat[np.repeat(begin[places] - before[:-1], sizes) + np.arange(before[-1])]
+        to = before[np.concatenate([[0], np.cumsum(counts)])].astype(np.int32)
+        out.append(pa.Table.from_arrays([*rows.values.flatten(), pa.ListArray.from_arrays(pa.array(to), pa.array(ids.astype(np.int32)))], names=[*names, "ids"]))
+    return pa.concat_tables(out)
+
+
+def encode(docs: DataFrame, path: str | None = None, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
+    """The columns ``keep`` and ``ids`` of every row, as the tokenizer encodes the whole text without
+    adding special tokens.
+
+    A null text is empty and has no ids; rows that repeat are each encoded; an empty table gives
+    none. Other columns are ignored, one named ``ids`` too.
+    """
+    path = path or default_path()
+    rows = docs.select(*keep, common.text_or_empty().alias("text"))
+    schema = T.StructType(rows.schema.fields[:-1])
+    named = _block_words(rows, path).repartition("word")
+    back = named.join(encode_words(named, path), "word").select("k1", "k2", "place", "ids")
+    parts = _block_places(rows, path, schema)
+    names = [*keep]
+    to_ids = lambda left, right: _with_ids(left, right, names)
+    return parts.groupBy("k1", "k2").cogroup(back.groupBy("k1", "k2")).applyInArrow(to_ids, T.StructType([*schema.fields, T.StructField("ids", T.ArrayType(T.IntegerType()))]))
+
+
+def piece_table(spark: SparkSession, path: str) -> DataFrame:
+    """(id, piece) of the vocabulary; its size bounds the table."""
+    pieces = codec(path).pieces
+    return spark.createDataFrame(pa.table({"id": pa.array(pieces, pa.int32()), "piece": pa.array(pieces.values(), pa.binary())}))
+
+
+def _spread(batch: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
+    """Runs of rows: first the rows, then one row for each of their distinct ids (column ``id``)."""
+    lists = batch.column("ids").fill_null([])
+    ends = lists.offsets.to_numpy().astype(np.int64)
+    for lo, hi in common.steps(ends, RUN_IDS):
+        part = batch.slice(lo, hi - lo)
+        ids = np.unique(lists.slice(lo, hi - lo).flatten().to_numpy())
+        n, m = hi - lo, len(ids)
+        columns = [pa.concat_arrays([c, pa.nulls(m, c.type)]) for c in part.columns]
+        counted = [pa.array(np.full(n + m, x, np.int32)) for x in (n, m)]
+        yield pa.RecordBatch.from_arrays([*columns, *counted, pa.concat_arrays([pa.nulls(n, pa.int32()), pa.array(ids, pa.int32())])], names=[*batch.schema.names, "_rows", "_ids", "_id"])
+
+
+def _sewn(run: pa.Table, n: int, names: list[str]) -> pa.RecordBatch:
+    """The rows of a run with the text that the pieces of their ids make; unknown ids have no piece."""
+    rows, pieces = run.slice(0, n), run.slice(n)
+    lists = rows.column("ids").combine_chunks().fill_null([])
+    ids, ends = lists.flatten().to_numpy(), lists.offsets.to_numpy().astype(np.int64)
+    known = pieces.column("_id").to_numpy()
+    found = pieces.column("piece").combine_chunks().fill_null(b"").cast(pa.large_binary())
+    all_pieces = found.take(pa.array(np.searchsorted(known, ids)))
+    data = all_pieces.buffers()[2] or pa.py_buffer(b"")
+    at = np.frombuffer(all_pieces.buffers()[1], np.int64)[: len(ids) + 1] if len(ids) else np.zeros(1, np.int64)
+    cuts = at[ends - ends[0]].astype(np.int64)
+    texts = pa.LargeBinaryArray.from_buffers(pa.large_binary(), n, [None, pa.py_buffer(cuts), data])
+    try:
+        texts = texts.cast(pa.string())
+    except pa.ArrowInvalid:  # ids that end within a character
+        texts = pa.array([t.decode("utf-8", "replace") for t in texts.to_pylist()], pa.string())
+    return pa.RecordBatch.from_arrays([*(rows.column(c).combine_chunks() for c in names), texts], names=[*names, "text"])
 
-    return encoded.select("doc_id", "ids").mapInArrow(common.tidy(run), "doc_id long, ids array<int>, text string")
 
+def decode(encoded: DataFrame, path: str | None = None) -> DataFrame:
+    """The rows with ``text``: the pieces of their ids, special ones included. Null ids are none; a
+    column ``text`` is replaced, all others stay.
 
-def tokenized(docs: DataFrame, path: str | None = None) -> DataFrame:
-    """The rows with ``ids``, ``n_tokens`` and ``round_trip`` (the ids decode to the text) instead of their text."""
+    The join with the pieces keeps the order of the rows, which is checked as they are put together.
+    """
     path = path or default_path()
-    kept = [f for f in docs.schema.fields if f.name not in ("text", "ids", "n_tokens", "round_trip")]
-    names = [f.name for f in kept]
-    schema = T.StructType([*kept, T.StructField("ids", T.ArrayType(T.IntegerType())), T.StructField("n_tokens", T.LongType()), T.StructField("round_trip", T.BooleanType())])
+    encoded = encoded.drop("text")
+    names = encoded.columns
+    extra = T.StructType.fromDDL("_rows int, _ids int, _id int")
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own = codec(path)
+    def spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for lo in range(0, batch.num_rows, _ROWS):
-                part = batch.slice(lo, _ROWS)
-                lists, same = [], []
-                for text in part.column(len(names)).to_pylist():
-                    ids = own.encode(text or "")
-                    same.append(own.decode(ids) == (text or ""))
-                    lists.append(np.array(ids, np.int32))
-                sizes = [*map(len, lists)]
-                packed = pa.ListArray.from_arrays(pa.array(np.cumsum([0, *sizes]).astype(np.int32)), pa.array(np.concatenate([np.zeros(0, np.int32), *lists])))
-                yield pa.RecordBatch.from_arrays([*(part.column(i) for i in range(len(names))), packed, pa.array(sizes, pa.int64()), pa.array(same, pa.bool_())], names=[*names, "ids", "n_tokens", "round_trip"])
-
-    return docs.select(*names, "text").mapInArrow(common.tidy(run), schema)
+            yield from _spread(batch)
+
+    def sew(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: pa.Table | None = None
+        for batch in batches:
+            held = pa.Table.from_batches([batch]) if held is None else pa.concat_tables([held, pa.Table.from_batches([batch])])
+            while held.num_rows and held.num_rows >= (size := held.column("_rows")[0].as_py() + held.column("_ids")[0].as_py()):
+                run, held = held.slice(0, size), held.slice(size)
+                n = run.column("_rows")[0].as_py()
+                if run.column("_id").null_count != n or len(pa.compute.unique(run.column("_ids"))) != 1:
+                    raise ValueError("the rows of a run came in another order")
+                yield _sewn(run, n, names)
+        if held is not None and held.num_rows:
+            raise ValueError("a run is not whole")
+
+    runs = encoded.mapInArrow(common.tidy(spread), T.StructType([*encoded.schema.fields, *extra]))
+    met = runs.join(F.broadcast(piece_table(encoded.sparkSession, path).withColumnRenamed("id", "_id")), "_id", "left").select(*runs.columns, "piece")
+    return met.mapInArrow(common.tidy(sew), T.StructType([*encoded.schema.fields, T.StructField("text", T.StringType())]))
+
+
+def tokenized(docs: DataFrame, path: str | None = None) -> DataFrame:
+    """The rows with ``ids``, ``n_tokens`` and ``round_trip`` (the ids decode to the text) instead of
+    their text; earlier columns of these names are replaced.
+
+    A null text is empty: it has no ids, and its round trip is right. Rows that repeat stay; an
+    empty table stays empty.
+    """
+    kept = [c for c in docs.columns if c not in ("text", "ids", "n_tokens", "round_trip")]
+    digest = F.sha2(common.text_or_empty(), 256)
+    both = decode(encode(docs.select(*kept, "text", digest.alias("_sha256")), path, (*kept, "_sha256")), path)
+    return both.select(*kept, "ids", F.size("ids").cast("long").alias("n_tokens"), (F.sha2("text", 256) == F.col("_sha256")).alias("round_trip"))
 
 
 def round_trip(docs: DataFrame, path: str | None = None) -> DataFrame:
