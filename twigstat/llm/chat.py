@@ -1,7 +1,7 @@
 """Chat formatting with Spark expressions only.
 
-The turns of a conversation are collected as structs, sorted, and written one after the other;
-neighbours of one role share a block:
+The turns of a conversation are collected as structs and sorted; the array is cut where the role
+changes, and each stretch of one role is merged into a block:
 
     <|role|>\\ntext<|+|>text<|end|>\\n
 
@@ -35,17 +35,22 @@ def format_turns(turns: DataFrame) -> DataFrame:
 
     Turns are ordered by turn, then role and text where it ties; null roles and texts are empty;
     rows that repeat are turns of their own; rows with a null conv_id are one conversation.
-    Extra columns are ignored. One conversation is one output row, so it must fit in a row.
+    Extra columns are ignored; an empty table gives no rows. One conversation is one output row, so
+    it must fit in a row (2 GB), as the array of its turns must.
     """
     one = F.struct("turn", F.coalesce("role", F.lit("")).alias("role"), F.coalesce("text", F.lit("")).alias("text"))
     sorted_turns = turns.select("conv_id", one.alias("one")).groupBy("conv_id").agg(F.array_sort(F.collect_list("one")).alias("turns"))
 
-    def written(x: Column, i: Column) -> Column:
-        same = (i > 0) & (F.get("turns", i - 1)["role"] == x["role"])
-        head = F.concat(F.when(i > 0, END).otherwise(""), F.lit(OPEN), escaped(x["role"]), F.lit(CLOSE))
-        return F.concat(F.when(same, NEXT).otherwise(head), escaped(x["text"]))
+    turns_, at = F.col("turns"), F.col("starts")
+    opens = lambda i: (i == 0) | (F.get(turns_, i - 1)["role"] != F.get(turns_, i)["role"])
+    placed = sorted_turns.withColumn("starts", F.filter(F.sequence(F.lit(0), F.size("turns") - 1), opens))
 
-    return sorted_turns.select("conv_id", F.concat(F.array_join(F.transform("turns", written), ""), F.lit(END)).alias("formatted"))
+    def block(start: Column, i: Column) -> Column:
+        own = F.slice(turns_, start + 1, F.coalesce(F.get(at, i + 1), F.size(turns_)) - start)
+        texts = F.array_join(F.transform(own, lambda t: escaped(t["text"])), NEXT)
+        return F.concat(F.lit(OPEN), escaped(F.get(turns_, start)["role"]), F.lit(CLOSE), texts, F.lit(END))
+
+    return placed.select("conv_id", F.array_join(F.transform(at, block), "").alias("formatted"))
 
 
 def read_turns(formatted: DataFrame) -> DataFrame:

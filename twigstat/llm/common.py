@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import contextlib
 import ctypes
 import tempfile
 import uuid
@@ -9,7 +10,8 @@ from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.errors import AnalysisException
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 #: Bytes of text that one vectorised step handles; a longer document is a step of its own.
@@ -33,33 +35,109 @@ def text_or_empty(column: str = "text") -> F.Column:
 def shared_dir(spark: SparkSession) -> str:
     """The folder that driver and executors share: ``spark.checkpoint.dir``.
 
-    Only where the session names none (tests, one machine) a temporary folder is used.
+    Only a local session that names none (tests, one machine) gets a temporary folder.
     """
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not found:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
         found = tempfile.mkdtemp(prefix="twigstat-")
         spark.sparkContext.setCheckpointDir(found)
     return found.rstrip("/")
 
 
-def stored(df: DataFrame, label: str) -> DataFrame:
+#: What ``stored`` wrote in the scratch blocks that are open, innermost last.
+_scratch: list[list[str]] = []
+
+
+def stored(df: DataFrame, label: str, keep: bool = False) -> DataFrame:
     """Write ``df`` as Parquet to the shared folder and read it back: the lineage ends
-    there, and a lost executor takes nothing with it."""
+    there, and a lost executor takes nothing with it.
+
+    The innermost ``scratch`` block deletes it when it ends; with ``keep``, for what the caller still
+    reads, the one around it does.
+    """
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
     schema = df.schema
     df.write.parquet(path)
+    if len(_scratch) > keep:
+        _scratch[-1 - keep].append(path)
     return spark.read.schema(schema).parquet(path)
 
 
-#: Ids that may be broadcast to take rows out; beyond it the join shuffles.
-BROADCAST_IDS = 1_000_000
+@contextlib.contextmanager
+def scratch(spark: SparkSession) -> Iterator[list[str]]:
+    """Deletes at its end what ``stored`` wrote within it and did not keep; yields the paths so far."""
+    _scratch.append([])
+    try:
+        yield _scratch[-1]
+    finally:
+        for path in _scratch.pop():
+            remove(spark, path)
+
+
+def remove(spark: SparkSession, path: str) -> None:
+    """Delete a folder, on whatever file system it lies."""
+    folder = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    folder.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(folder, True)
+
+
+#: Bytes that may be broadcast; beyond them a join shuffles.
+BROADCAST_BYTES = 32 << 20
+
+
+def small(df: DataFrame, row_bytes: int) -> DataFrame:
+    """``df``, to be broadcast if its rows of at most ``row_bytes`` each are few enough; it is counted, so it should be stored."""
+    return F.broadcast(df) if df.count() * row_bytes <= BROADCAST_BYTES else df
+
 
+#: Column that tells the rows of a table apart, whatever they hold.
+ROW = "_row_key"
 
-def without(docs: DataFrame, ids: DataFrame) -> DataFrame:
-    """The rows whose doc_id is not among ``ids`` (doc_id); rows without one stay."""
-    gone = stored(ids.where("doc_id is not null").distinct(), "gone")
-    return docs.join(F.broadcast(gone) if gone.count() <= BROADCAST_IDS else gone, "doc_id", "left_anti").select(docs.columns)
+
+def keyed(docs: DataFrame) -> DataFrame:
+    """``docs`` with the column ROW, the place of each row: the same whenever the rows are read again.
+
+    Rows of files are named by file and place; others are written to the shared folder with a number.
+    """
+    if ROW in docs.columns:
+        return docs
+    try:
+        return docs.select("*", F.struct(F.xxhash64("_metadata.file_path").alias("file"), F.col("_metadata.row_index").alias("place")).alias(ROW))
+    except AnalysisException:
+        number = F.struct(F.lit(0).cast("long").alias("file"), F.monotonically_increasing_id().alias("place"))
+        return stored(docs.withColumn(ROW, number), "keyed")
+
+
+def without(docs: DataFrame, gone: DataFrame) -> DataFrame:
+    """The rows of ``docs`` (with ROW) whose key is not in ``gone`` (ROW), without that column."""
+    gone = stored(gone.select(ROW).distinct(), "gone")
+    return docs.join(small(gone, 64), ROW, "left_anti").select([c for c in docs.columns if c != ROW])
+
+
+#: Values of a grouping column (languages) that a model may have.
+MAX_GROUPS = 10_000
+
+
+def thinned(rows: DataFrame, group: str, key: list[str], most: int) -> DataFrame:
+    """``rows`` with the hash of ``key`` as ``_hash``, less those whose hash is too high to be among the
+    ``most`` lowest of their group: some ``4 * most`` distinct keys of each group are left, of however many.
+    """
+    counts = rows.groupBy(group).count().limit(MAX_GROUPS + 1).collect()
+    if len(counts) > MAX_GROUPS:
+        raise ValueError(f"over {MAX_GROUPS} values of {group}")
+    top = (1 << 63) - 1
+    limits = [(r[0], top if r[1] <= 4 * most + 100 else int((4 * most + 100) / r[1] * (1 << 64)) - (1 << 63)) for r in counts]
+    cut = rows.sparkSession.createDataFrame(limits, f"{group} {dict(rows.dtypes)[group]}, _limit long")
+    return rows.withColumn("_hash", F.xxhash64(*key)).join(F.broadcast(cut), group).where("_hash <= _limit").drop("_limit")
+
+
+def lowest(rows: DataFrame, group: str, most: int) -> DataFrame:
+    """The ``most`` rows of each group with the lowest ``_hash``, without it; rows of one hash are one row."""
+    order = Window.partitionBy(group).orderBy("_hash")
+    once = rows.dropDuplicates([group, "_hash"])
+    return once.withColumn("_rank", F.row_number().over(order)).where(F.col("_rank") <= most).drop("_rank", "_hash")
 
 
 def tidy(run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:

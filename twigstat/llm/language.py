@@ -5,8 +5,8 @@ letters' vectors, each rotated by its place, and a text is the sum (bundle) of i
 language prototype bundles the unit-length bundles of its training texts; a text takes the
 language whose prototype has the largest cosine with it.
 
-Training reads at most ``per_language`` texts of each language (those with the lowest hash of
-their doc_id), so a model costs the same at every size; prediction is one narrow pass over the
+Training reads at most ``per_language`` different texts of each language (those with the lowest hash
+of doc_id and text), so a model costs the same at every size; prediction is one narrow pass over the
 corpus, and the prototypes (languages x DIMENSIONS numbers) travel in the task.
 """
 
@@ -18,7 +18,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from twigstat.llm import common
@@ -121,12 +121,10 @@ class Profiles:
 
 
 def fit(labelled: DataFrame, per_language: int = PER_LANGUAGE) -> Profiles:
-    """Prototypes from rows of (doc_id, text, lang); rows where one of them is null don't count."""
+    """Prototypes from rows of (doc_id, text, lang); rows where one of them is null don't count, and
+    rows that repeat count once."""
     rows = labelled.select(F.col("doc_id").alias("id"), "lang", "text").where("id is not null and lang is not null and text is not null")
-    order = Window.partitionBy("lang").orderBy(F.xxhash64("id"), "id")
-    chosen = rows.select("id", "lang").withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= per_language).select("id").distinct()
-    if rows.select("lang").distinct().count() * per_language <= 1_000_000:
-        chosen = F.broadcast(chosen)
+    chosen = common.lowest(common.thinned(rows, "lang", ["id", "text"], per_language), "lang", per_language)
 
     def bundle(t: pa.Table) -> pa.Table:
         total = np.zeros(DIMENSIONS)
@@ -134,7 +132,7 @@ def fit(labelled: DataFrame, per_language: int = PER_LANGUAGE) -> Profiles:
             total += _unit(bundles(part)).sum(axis=0)
         return pa.table({"lang": [t.column("lang")[0].as_py()], "profile": [total.tolist()]})
 
-    got = rows.join(chosen, "id", "left_semi").groupBy("lang").applyInArrow(bundle, "lang string, profile array<double>").collect()
+    got = chosen.groupBy("lang").applyInArrow(bundle, "lang string, profile array<double>").collect()
     got = sorted(r for r in got if any(r.profile))
     return Profiles(tuple(r.lang for r in got), _unit(np.array([r.profile for r in got], np.float32).reshape(-1, DIMENSIONS)))
 

@@ -25,12 +25,13 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from twigstat.llm import common
 
 WORDS, BANDS, ROWS, BITS = 5, 32, 4, 2
-#: A link's estimate has a deviation under 0.05, so 0.5 is over five deviations below 0.75.
-ESTIMATE_FLOOR = 0.5
+#: A link's estimate has a deviation under 0.05: that of a pair at 0.75 is under 0.4 once in some 10 ** 12 pairs.
+ESTIMATE_FLOOR = 0.4
 #: Nodes of one block of a cluster, on average.
 BLOCK = 256
 
@@ -40,7 +41,7 @@ _ADDEND = _rng.integers(0, 1 << 63, BANDS * ROWS, dtype=np.uint64)
 _BAND_ODD = _rng.integers(1, 1 << 63, ROWS, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 _BLOCK = 1024
 
-SIGNATURE_SCHEMA = "doc_id long, n_shingles long, fp string, s0 long, s1 long, s2 long, s3 long, bands array<long>"
+SIGNATURE_SCHEMA = "n_shingles long, fp string, s0 long, s1 long, s2 long, s3 long, bands array<long>"
 
 
 def minima(hashes: np.ndarray) -> np.ndarray:
@@ -78,16 +79,18 @@ def sets(column: pa.Array, k: int = WORDS) -> Iterator[np.ndarray]:
             yield np.unique(common.shingles(words[first[i] : first[i + 1]], k))
 
 
-def signatures(docs: DataFrame, k: int = WORDS) -> DataFrame:
-    """doc_id, set size, a digest of the set, packed signature and band keys of every text.
+def signatures(docs: DataFrame, k: int = WORDS, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
+    """The columns ``keep`` with set size, a digest of the set, packed signature and band keys of every text.
 
     A null text and one without words have size 0, no digest and no bands.
     """
+    rows = docs.select(*keep, common.text_or_empty().alias("text"))
+    at = len(keep)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             sizes, prints, packs, bands = [], [], [], []
-            for one in sets(batch.column(1), k):
+            for one in sets(batch.column(at), k):
                 sizes.append(len(one))
                 if not len(one):
                     prints.append(None)
@@ -102,11 +105,11 @@ def signatures(docs: DataFrame, k: int = WORDS) -> DataFrame:
             ends = np.cumsum([0, *map(len, bands)]).astype(np.int32)
             flat = np.concatenate([np.zeros(0, np.int64), *bands])
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0), pa.array(sizes, pa.int64()), pa.array(prints, pa.string()), *(pa.array(four[:, j]) for j in range(4)), pa.ListArray.from_arrays(pa.array(ends), pa.array(flat))],
-                names=["doc_id", "n_shingles", "fp", "s0", "s1", "s2", "s3", "bands"],
+                [*batch.columns[:at], pa.array(sizes, pa.int64()), pa.array(prints, pa.string()), *(pa.array(four[:, j]) for j in range(4)), pa.ListArray.from_arrays(pa.array(ends), pa.array(flat))],
+                names=[*keep, "n_shingles", "fp", "s0", "s1", "s2", "s3", "bands"],
             )
 
-    return docs.select(F.col("doc_id").cast("long"), common.text_or_empty().alias("text")).mapInArrow(common.tidy(run), SIGNATURE_SCHEMA)
+    return rows.mapInArrow(common.tidy(run), T.StructType([*rows.schema.fields[:at], *T.StructType.fromDDL(SIGNATURE_SCHEMA)]))
 
 
 def estimate(left: list[F.Column], right: list[F.Column]) -> F.Column:
@@ -130,6 +133,11 @@ def components(links: DataFrame) -> DataFrame:
     so every round has fewer nodes and links than the one before; hashes keep chains of pointers
     short whatever the order of the nodes. In the end the rounds' maps are put together, last first.
     """
+    with common.scratch(links.sparkSession):
+        return common.stored(_components(links), "labels", keep=True)
+
+
+def _components(links: DataFrame) -> DataFrame:
     rank = lambda name: F.struct(F.xxhash64(name).alias("rank"), F.col(name).alias("to"))
     ordered = lambda left, right: (F.least(left, right).alias("a"), F.greatest(left, right).alias("b"))
     edges = common.stored(links.where("a <> b").select(*ordered("a", "b")).distinct(), "edges")
@@ -146,30 +154,20 @@ def components(links: DataFrame) -> DataFrame:
     found = rounds.pop() if rounds else edges.toDF("node", "comp")
     while rounds:
         found = rounds.pop().join(found.toDF("comp", "root"), "comp", "left").select("node", F.coalesce("root", "comp").alias("comp"))
-    return common.stored(found, "labels")
+    return found
 
 
 def _texts_of(docs: DataFrame, nodes: DataFrame, k: int) -> DataFrame:
-    """(node, n, hashes): the full sets of ``nodes`` (node, first_id, fp)."""
+    """(node, n, hashes): the full set of each of ``nodes`` (node, ROW), read from the row it names."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            keep, arrays = [], []
-            for i, one in enumerate(sets(batch.column(2), k)):
-                if digest(one) == batch.column(1)[i].as_py():  # a repeated id may have another text
-                    keep.append(i)
-                    arrays.append(one.view(np.int64))
+            arrays = [one.view(np.int64) for one in sets(batch.column(1), k)]
             ends = np.cumsum([0, *map(len, arrays)]).astype(np.int32)
             flat = np.concatenate([np.zeros(0, np.int64), *arrays])
-            yield pa.RecordBatch.from_arrays(
-                [batch.column(0).take(pa.array(keep, pa.int64())), pa.array(np.diff(ends).astype(np.int64)), pa.ListArray.from_arrays(pa.array(ends), pa.array(flat))],
-                names=["node", "n", "hashes"],
-            )
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(np.diff(ends).astype(np.int64)), pa.ListArray.from_arrays(pa.array(ends), pa.array(flat))], names=["node", "n", "hashes"])
 
-    wanted = nodes.select("node", "fp", F.col("first_id").alias("doc_id"))
-    if nodes.count() <= common.BROADCAST_IDS:
-        wanted = F.broadcast(wanted)
-    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(wanted, "doc_id").select("node", "fp", common.text_or_empty().alias("text"))
+    texts = docs.select(common.ROW, "text").join(common.small(nodes, 64), common.ROW).select("node", common.text_or_empty().alias("text"))
     return texts.mapInArrow(common.tidy(run), "node long, n long, hashes array<long>")
 
 
@@ -224,16 +222,16 @@ def _rest(open_rows: DataFrame, comps: DataFrame, full: DataFrame, percent: int)
     return spread.groupBy("cluster", "b1", "b2").applyInArrow(lambda t: _compare_block(t, percent), "a long, b long")
 
 
-def link_groups(docs: DataFrame, k: int = WORDS, percent: int = 75) -> DataFrame:
-    """doc_id, n_shingles, component_id (smallest doc_id that links reach) and kept of every row.
+def _grouped(docs: DataFrame, k: int, percent: int, nameless: bool) -> DataFrame:
+    """doc_id, ROW, n_shingles and ``first`` of every row of ``docs`` (with ROW): ``first`` is the (nameless,
+    doc_id, ROW) of the first row of its group, those without a doc_id last; null where a row is in none.
 
-    Texts without words have size 0 and are linked with nothing. Rows with equal texts are
-    linked. Rows without a doc_id take part in no group and are kept. Rows that repeat a doc_id
-    are each returned. Extra columns are ignored.
+    ``nameless``: whether rows without a doc_id take part.
     """
-    sig = common.stored(signatures(docs, k), "signatures")
-    named = sig.where("n_shingles > 0 and doc_id is not null")
-    one = named.groupBy("fp").agg(F.min("doc_id").alias("first_id"), *(F.first(c).alias(c) for c in ("n_shingles", "s0", "s1", "s2", "s3", "bands")))
+    place = F.struct(F.col("doc_id").isNull().alias("nameless"), "doc_id", common.ROW)
+    sig = common.stored(signatures(docs.withColumn("doc_id", F.col("doc_id").cast("long")), k, ("doc_id", common.ROW)), "signatures", keep=True)
+    named = sig.where("n_shingles > 0" if nameless else "n_shingles > 0 and doc_id is not null")
+    one = named.groupBy("fp").agg(F.min(place).alias("first"), F.count("*").alias("copies"), *(F.first(c).alias(c) for c in ("n_shingles", "s0", "s1", "s2", "s3", "bands")))
     nodes = common.stored(one.withColumn("node", F.monotonically_increasing_id()), "nodes")
 
     rows = nodes.select("node", F.explode("bands").alias("key"))
@@ -250,7 +248,7 @@ def link_groups(docs: DataFrame, k: int = WORDS, percent: int = 75) -> DataFrame
     likely = estimate(marks, [F.col(f"h{i}") for i in range(4)]) >= ESTIMATE_FLOOR
     pairs = pairs.join(own, "node").join(hub, "hub").where(likely & (100 * F.least("n", "hub_n") >= percent * F.greatest("n", "hub_n"))).select("node", "hub", "n", "hub_n")
 
-    candidates = nodes.join(rows.select("node").union(hubs.select("hub")).distinct(), "node").select("node", "first_id", "fp")
+    candidates = nodes.join(rows.select("node").union(hubs.select("hub")).distinct(), "node").select("node", F.col("first")[common.ROW].alias(common.ROW))
     full = common.stored(_texts_of(docs, common.stored(candidates, "candidates"), k), "sets")
     there = pairs.join(full.select("node", "hashes"), "node").join(full.select(F.col("node").alias("hub"), F.col("hashes").alias("hub_hashes")), "hub")
     links = there.where(is_link(F.size(F.array_intersect("hashes", "hub_hashes")), F.col("n"), F.col("hub_n"), percent)).select(F.col("node").alias("a"), F.col("hub").alias("b"))
@@ -265,13 +263,40 @@ def link_groups(docs: DataFrame, k: int = WORDS, percent: int = 75) -> DataFrame
         if not more.isEmpty():
             comps = components(links.union(more))
 
-    labelled = nodes.select("node", "fp", "first_id").join(comps, "node", "left").withColumn("comp", F.coalesce("comp", "node"))
-    least = labelled.groupBy("comp").agg(F.min("first_id").alias("least_id"))
-    final = labelled.join(least, "comp").select(F.col("fp").alias("fp2"), "least_id")
-    group = F.coalesce("least_id", "doc_id")
-    return sig.join(final, (sig.fp == final.fp2) & sig.doc_id.isNotNull(), "left").select(
-        "doc_id", "n_shingles", group.alias("component_id"), F.coalesce(F.col("doc_id") == group, F.lit(True)).alias("kept")
-    )
+    labelled = nodes.select("node", "fp", "first", "copies").join(comps, "node", "left").where("comp is not null or copies > 1").withColumn("comp", F.coalesce("comp", "node"))
+    least = labelled.groupBy("comp").agg(F.min("first").alias("least"))
+    final = common.stored(labelled.join(least, "comp").select(F.col("fp").alias("fp2"), "least"), "groups", keep=True)
+    met = sig.fp == final.fp2 if nameless else (sig.fp == final.fp2) & sig.doc_id.isNotNull()
+    return sig.join(final, met, "left").select("doc_id", common.ROW, "n_shingles", F.col("least").alias("first"))
+
+
+def link_groups(docs: DataFrame, k: int = WORDS, percent: int = 75) -> DataFrame:
+    """doc_id, n_shingles, component_id (smallest doc_id that links reach) and kept of every row.
+
+    Texts without words have size 0 and are linked with nothing. Rows with equal texts are
+    linked. Rows without a doc_id take part in no group and are kept. Rows that repeat a doc_id
+    are each returned and judged by their own text. Extra columns are ignored; an empty table gives
+    no rows.
+    """
+    docs = common.keyed(docs)
+    with common.scratch(docs.sparkSession):
+        found = _grouped(docs, k, percent, nameless=False)
+    group = F.coalesce(F.col("first.doc_id"), "doc_id")
+    return found.select("doc_id", "n_shingles", group.alias("component_id"), F.coalesce(F.col("doc_id") == group, F.lit(True)).alias("kept"))
+
+
+def one_of_each(docs: DataFrame, k: int = WORDS, percent: int = 75) -> DataFrame:
+    """The rows of ``docs``, of every group of near duplicates only the first: that with the smallest
+    doc_id, of rows that share it the first in the table.
+
+    Unlike in ``link_groups`` a row stands for itself and not for its doc_id: rows without one take
+    part (and give way to any other), one of several equal rows stays, and of rows that share a
+    doc_id but not a text each text is judged alone. Texts without words all stay. All columns stay.
+    """
+    docs = common.keyed(docs)
+    with common.scratch(docs.sparkSession):
+        found = _grouped(docs, k, percent, nameless=True)
+    return common.without(docs, found.where(F.col("first")[common.ROW] != F.col(common.ROW)))
 
 
 ORACLE = r"""

@@ -16,6 +16,7 @@ import html
 import math
 import random
 import re
+from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -35,9 +36,12 @@ CLOSES_P = frozenset("address article aside blockquote center details div dl fie
 SAME = {"li": {"li"}, "dt": {"dt", "dd"}, "dd": {"dt", "dd"}, "tr": {"tr", "td", "th"}, "td": {"td", "th"}, "th": {"td", "th"}, "option": {"option"}}
 HOLDS = frozenset("ul ol dl table select menu body html".split())
 
-TOKEN = re.compile(r"""<!--.*?(?:-->|\Z)|<[!?][^>]*>|<(/?)([a-zA-Z][^\s/>]*)((?:[^>"']|"[^"]*"|'[^']*')*)>""", re.DOTALL)
+OPENS = re.compile(r"<(?:(/?)([a-zA-Z][^\s/>]*)|!--|[!?])")
+#: The rest of a tag; a quote that is never closed is a letter like others.
+INSIDE = re.compile(r"""((?:[^>=]++|=\s*+(?:"[^"]*"|'[^']*')?+)*+)>""")
 ATTRIBUTE = re.compile(r"""(?:^|\s)(?:class|id|role)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s>]+))""", re.IGNORECASE)
 CUT = re.compile(r"[^a-z]+")
+ENDS = {tag: re.compile(rf"</{tag}", re.IGNORECASE) for tag in RAW}
 
 GOOD = frozenset("article content main post entry story text body blog page prose description chapter".split())
 BAD = {
@@ -77,12 +81,14 @@ def parse(page: str) -> tuple[list[Block], list[tuple[int, str]]]:
     """The block tree of a page, and its text in order as (block, piece); ``""`` ends a run of text.
 
     Broken markup is read as browsers do: a block start closes an open paragraph, an item closes
-    the item before it, end tags that match nothing are ignored and open elements end with the page.
+    the item before it, end tags that match nothing are ignored, open elements end with the page,
+    and so do a comment and a tag that are not closed. Time grows with the page's length.
     """
     blocks = [Block("#page", -1, 0, [], 0)]
     pieces: list[tuple[int, str]] = []
     stack: list[tuple[str, int, int]] = [("#page", 0, 0)]  # tag, block, links around
     at, size, hidden = 0, len(page), 0
+    standing: Counter[str] = Counter()  # open elements by tag
 
     def text(raw: str) -> None:
         if raw and not hidden:
@@ -98,23 +104,29 @@ def parse(page: str) -> tuple[list[Block], list[tuple[int, str]]]:
         nonlocal hidden
         while len(stack) > upto:
             tag, block, _ = stack.pop()
+            standing[tag] -= 1
             if tag in SKIPPED:
                 hidden -= 1
             elif tag not in INLINE:
                 pieces.append((block, ""))
 
     while at < size:
-        m = TOKEN.search(page, at)
+        m = OPENS.search(page, at)
         if not m:
             text(page[at:])
             break
         text(page[at : m.start()])
-        at = m.end()
         if not m[2]:
+            end = page.find("-->" if m[0] == "<!--" else ">", m.end())
+            at = size if end < 0 else end + (3 if m[0] == "<!--" else 1)
             continue
+        inside = INSIDE.match(page, m.end())
+        if not inside:
+            break
+        at = inside.end()
         tag = m[2].lower()
         if m[1]:
-            for k in range(len(stack) - 1, 0, -1):
+            for k in range(len(stack) - 1, 0, -1) if standing[tag] else ():
                 if stack[k][0] == tag:
                     close(k)
                     break
@@ -122,14 +134,14 @@ def parse(page: str) -> tuple[list[Block], list[tuple[int, str]]]:
                     break
             continue
         if tag in CLOSES_P:
-            for k in range(len(stack) - 1, 0, -1):
+            for k in range(len(stack) - 1, 0, -1) if standing["p"] else ():
                 if stack[k][0] == "p":
                     close(k)
                     break
                 if stack[k][0] not in INLINE:
                     break
         elif tag in SAME:
-            for k in range(len(stack) - 1, 0, -1):
+            for k in range(len(stack) - 1, 0, -1) if any(standing[t] for t in SAME[tag]) else ():
                 if stack[k][0] in SAME[tag]:
                     close(k)
                     break
@@ -141,20 +153,21 @@ def parse(page: str) -> tuple[list[Block], list[tuple[int, str]]]:
                 pieces.append((block, " " if tag == "br" or tag in INLINE else ""))
             continue
         if tag in RAW:
-            end = re.compile(rf"</{tag}[^>]*>", re.IGNORECASE).search(page, at)
-            at = end.end() if end else size
+            end = ENDS[tag].search(page, at)
+            at = page.find(">", end.end()) + 1 or size if end else size
             continue
-        if m[3].rstrip().endswith("/") and tag not in INLINE and tag not in CLOSES_P:
+        if inside[1].rstrip().endswith("/") and tag not in INLINE and tag not in CLOSES_P:
             continue
         if tag in SKIPPED:
             hidden += 1
         elif tag not in INLINE and not hidden:
             pieces.append((block, ""))
             blocks[block].children += 1
-            words = [w for a in ATTRIBUTE.findall(m[3]) for w in CUT.split(max(a).lower()) if w] if m[3] else []
+            words = [w for a in ATTRIBUTE.findall(inside[1]) for w in CUT.split(max(a).lower()) if w] if inside[1] else []
             blocks.append(Block(tag, block, blocks[block].depth + 1, words, blocks[block].children))
             block = len(blocks) - 1
         stack.append((tag, block, links + (tag == "a")))
+        standing[tag] += 1
     close(1)
     return blocks, pieces
 
@@ -398,7 +411,8 @@ def _joined(pieces: list[tuple[int, str]], kept: list[bool]) -> str:
 
 def extract(pages: DataFrame, boosted: Boosted | None = None) -> DataFrame:
     """page_id, url, text and n_chars of every row. A null page is empty and has no text; rows that
-    repeat are each read; extra columns are ignored."""
+    repeat are each read; an empty table gives no rows; extra columns are ignored. White space is
+    what Unicode calls so, no-break spaces and U+0085 included."""
     boosted = boosted or model()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

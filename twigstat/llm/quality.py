@@ -2,8 +2,9 @@
 
 A reference has, for one language, the shares of character classes and of common words in
 texts that people rated good. A document is compared with every reference by Jensen-Shannon
-distance (base 2, so 0 to 1) and keeps its best one. Texts too short for a histogram to mean
-anything are left to the base rules alone.
+distance (base 2, so 0 to 1) and keeps its best one. A text may have words enough for the base
+rules and yet too few bytes, or too few words of letters, for a histogram to mean anything (a table
+of numbers): the guards leave that histogram out.
 
 The references are fitted on at most ``per_language`` rated texts of each language. The limits are
 taken from all rated texts, in a narrow pass that leaves a histogram of distances; everything else
@@ -17,7 +18,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from twigstat.llm import common
@@ -25,8 +26,8 @@ from twigstat.llm import common
 #: Bound of the fitting sample, texts of each language.
 PER_LANGUAGE = 300
 COMMON_WORDS = 50
-#: Guards: fewer words than these make no word (or class) histogram.
-MIN_WORDS, MIN_CLASS_WORDS = 50, 10
+#: Guards: fewer words of letters than the first make no word histogram, fewer bytes than the second no class histogram.
+MIN_LETTER_WORDS, MIN_BYTES = 30, 200
 #: No limit is so low that fewer of the texts rated good are within it.
 QUANTILE = 0.99
 #: Distances are counted in so many steps from 0 to 1.
@@ -128,14 +129,18 @@ def base(raw: np.ndarray, bounds: np.ndarray) -> dict[str, np.ndarray]:
 
 
 def divergence(raw: np.ndarray, bounds: np.ndarray, refs: References) -> tuple[np.ndarray, np.ndarray]:
-    """Distances of class and word histograms from the reference whose words are nearest."""
+    """Distances of class and word histograms from the reference whose words are nearest, or whose
+    classes are if the text has too few words of letters; a histogram of too little has distance 0."""
     n = len(bounds) - 1
     if not len(refs.classes):
         return np.zeros(n), np.zeros(n)
-    words = distance(_shares(_word_counts(raw, bounds, refs.word_hashes)), refs.word_shares[None])
-    best = words.argmin(axis=1)
-    classes = distance(_shares(_class_counts(raw, bounds)), refs.classes[best])
-    return classes, words[np.arange(n), best]
+    counts = _word_counts(raw, bounds, refs.word_hashes)
+    words = distance(_shares(counts), refs.word_shares[None])
+    classes = distance(_shares(_class_counts(raw, bounds))[:, None], refs.classes[None])
+    told = counts[:, 0].sum(axis=1) >= MIN_LETTER_WORDS
+    best = np.where(told, words.argmin(axis=1), classes.argmin(axis=1))
+    every = np.arange(n)
+    return np.where(np.diff(bounds) >= MIN_BYTES, classes[every, best], 0.0), np.where(told, words[every, best], 0.0)
 
 
 def _pieces(column: pa.Array) -> Iterator[tuple[np.ndarray, np.ndarray]]:
@@ -147,12 +152,18 @@ def _pieces(column: pa.Array) -> Iterator[tuple[np.ndarray, np.ndarray]]:
 def fit(docs: DataFrame, labels: DataFrame, per_language: int = PER_LANGUAGE) -> References:
     """References and limits from texts rated good: rows of (doc_id, text, lang) that ``labels``
     (doc_id, quality) gives a 1. Without such rows there is no reference and nothing diverges."""
+    with common.scratch(docs.sparkSession):
+        refs = _references(docs, labels, per_language)
+    return References(refs.classes, refs.word_hashes, refs.word_shares, *limits(docs, labels, refs)) if len(refs.classes) else refs
+
+
+def _references(docs: DataFrame, labels: DataFrame, per_language: int) -> References:
     good = labels.where("quality = 1").select("doc_id").distinct()
-    rows = docs.select("doc_id", "lang", "text").where("lang is not null and text is not null")
-    order = Window.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id")
-    rated = rows.select("doc_id", "lang").join(good, "doc_id", "left_semi").distinct()
-    ids = common.stored(rated.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= per_language).select("doc_id"), "rated-ids")
-    chosen = common.stored(rows.join(F.broadcast(ids) if ids.count() <= common.BROADCAST_IDS else ids, "doc_id", "left_semi"), "rated")
+    rows = docs.select("doc_id", "lang", "text").where("doc_id is not null and lang is not null and text is not null")
+    rated = common.stored(rows.select("doc_id", "lang").join(good, "doc_id", "left_semi"), "rated-ids")
+    ids = common.stored(common.lowest(common.thinned(rated, "lang", ["doc_id"], per_language), "lang", per_language), "chosen-ids")
+    texts = rows.join(common.small(ids, 64), ["doc_id", "lang"], "left_semi").withColumn("_hash", F.xxhash64("doc_id", "text"))
+    chosen = common.stored(common.lowest(texts, "lang", per_language), "rated")
 
     def profile(t: pa.Table) -> pa.Table:
         classes, counts = np.zeros(CLASSES), {}
@@ -170,15 +181,13 @@ def fit(docs: DataFrame, labels: DataFrame, per_language: int = PER_LANGUAGE) ->
     if not got:
         return References(np.zeros((0, CLASSES)), np.zeros((0, COMMON_WORDS), np.uint64), np.zeros((0, COMMON_WORDS + 1)))
     shares = np.array([r.shares for r in got])
-    refs = References(_shares(np.array([r.classes for r in got])), np.array([r.words for r in got], np.int64).view(np.uint64), np.hstack([shares, 1 - shares.sum(axis=1, keepdims=True)]))
-
-    return References(refs.classes, refs.word_hashes, refs.word_shares, *limits(docs, labels, refs))
+    return References(_shares(np.array([r.classes for r in got])), np.array([r.words for r in got], np.int64).view(np.uint64), np.hstack([shares, 1 - shares.sum(axis=1, keepdims=True)]))
 
 
 def limits(docs: DataFrame, labels: DataFrame, refs: References) -> tuple[float, float]:
     """Limits of the class and the word distance from all rated texts that pass the base rules: of
     those that QUANTILE of the good ones keep, the one that parts good from bad best. A text
-    without any common word is always beyond the word limit."""
+    without any common word is always beyond the word limit. Histograms that the guards leave out have distance 0."""
     rated = labels.where("quality in (0, 1)").groupBy("doc_id").agg((F.max("quality") == 1).alias("good"))
     found = judge(docs, refs).where("not base_failed")
     step = lambda x: F.least(F.floor(F.col(x) * STEPS), F.lit(STEPS - 1))
@@ -203,9 +212,9 @@ def limits(docs: DataFrame, labels: DataFrame, refs: References) -> tuple[float,
 def judge(docs: DataFrame, refs: References) -> DataFrame:
     """Base counts, base_failed, kept and the two distances of every row.
 
-    A null text has no words and fails. ``kept`` is false if the base rules fail, or if the text
-    is long enough for a histogram and lies beyond a limit. Rows that repeat are each judged;
-    extra columns are ignored.
+    A null text has no words and fails. ``kept`` is false if the base rules fail, or if a histogram
+    that the guards let stand lies beyond its limit. Rows that repeat are each judged; an empty
+    table gives no rows; extra columns are ignored.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -216,7 +225,7 @@ def judge(docs: DataFrame, refs: References) -> DataFrame:
                 counts = base(raw, bounds)
                 classes, words = divergence(raw, bounds, refs)
                 failed = (counts["n_words"] < 50) | (100 * counts["n_repeat_words"] > 50 * counts["n_words"])
-                far = (counts["n_words"] >= MIN_CLASS_WORDS) & (classes > refs.max_class) | (counts["n_words"] >= MIN_WORDS) & (words > refs.max_word)
+                far = (classes > refs.max_class) | (words > refs.max_word)
                 yield pa.RecordBatch.from_arrays(
                     [batch.column(0).slice(at, n), *(pa.array(c.astype(np.int64)) for c in counts.values()), pa.array(failed), pa.array(~failed & ~far), pa.array(classes), pa.array(words)],
                     names=["doc_id", *counts, "base_failed", "kept", "class_distance", "word_distance"],

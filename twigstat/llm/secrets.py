@@ -27,7 +27,7 @@ MIN_CANDIDATE, MIN_LETTERS = 16, 20
 _ROWS = 512
 
 # The patterns.
-ASSIGN = re.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""".replace("(password|passwd|secret|token|api_?key)", "((?i:password|passwd|secret|token|api_?key))"))
+ASSIGN = re.compile(r"""((?ai:password|passwd|secret|token|api_?key))["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""")
 ACCESS = re.compile(r"AKIA[A-Z0-9]+")
 HEX = re.compile(r"[0-9a-f]{16,}")
 CANDIDATE = re.compile(r"[A-Za-z0-9+/_-]{%d,}={0,2}" % MIN_CANDIDATE)
@@ -77,17 +77,31 @@ def is_random(word: str, own, rest: list[str] | None = None) -> bool:
     return sum(map(len, parts)) < MAX_CHARS_PER_TOKEN * sum(len(own.encode_ordinary(x)) for x in parts)
 
 
+def _covered(base: list[tuple[int, int, int]]) -> list[tuple[int, int]]:
+    """The stretches that spans sorted by start cover, in order and apart."""
+    out: list[tuple[int, int]] = []
+    for a, _, b in base:
+        if out and a <= out[-1][1]:
+            out[-1] = (out[-1][0], max(out[-1][1], b))
+        else:
+            out.append((a, b))
+    return out
+
+
 def all_spans(text: str, own) -> list[tuple[int, int, int]]:
-    """The fixed patterns' spans and the random strings that these don't cover whole."""
+    """The fixed patterns' spans and the random strings that these don't cover whole; one walk along the text."""
     base = base_spans(text)
-    more = []
+    covered = _covered(base)
+    more, i = [], 0
     for m in CANDIDATE.finditer(text):
         (lo, hi), rest = m.span(), []
-        at = lo
-        for a, _, b in base:
-            if a < hi and at < b:
-                rest += [text[at:a]] if at < a else []
-                at = min(b, hi)
+        while i < len(covered) and covered[i][1] <= lo:
+            i += 1
+        at, j = lo, i
+        while j < len(covered) and covered[j][0] < hi:
+            rest += [text[at : covered[j][0]]] if at < covered[j][0] else []
+            at = min(covered[j][1], hi)
+            j += 1
         rest += [text[at:hi]] if at < hi else []
         if rest and is_random(m[0], own, rest):
             more.append((lo, 3, hi))
@@ -97,7 +111,7 @@ def all_spans(text: str, own) -> list[tuple[int, int, int]]:
 def scan(docs: DataFrame, path: str | None = None) -> DataFrame:
     """doc_id with kinds, starts and ends (code points, end exclusive) of the secrets of every row.
 
-    A null text is empty and has none; rows that repeat are each scanned.
+    A null text is empty and has none; rows that repeat are each scanned; an empty table gives no rows.
     """
     path = path or default_path()
 
@@ -123,7 +137,7 @@ def scan(docs: DataFrame, path: str | None = None) -> DataFrame:
 def redact(docs: DataFrame, path: str | None = None, mark: str = "[secret]") -> DataFrame:
     """The rows with every secret replaced by ``mark`` and n_chars counted anew; other columns stay.
 
-    Rows without secrets stay as they are, a null text too.
+    Rows without secrets stay as they are, a null text too; rows that repeat are each rewritten.
     """
     path = path or default_path()
     columns = docs.columns
