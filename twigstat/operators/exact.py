@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from twigstat.functions.storage import Tables
 from twigstat.functions.twig import Twig
 
 
@@ -27,34 +28,62 @@ def _product(values: Column) -> Column:
     return F.aggregate(values, F.lit(1).cast("long"), lambda x, y: x * y)
 
 
+def _needed(twigs: list[Twig]) -> dict[str, tuple[str, tuple[str, ...], int]]:
+    """Branch code -> (root label, branches below the root, height) of every branch of the twigs."""
+    out: dict[str, tuple[str, tuple[str, ...], int]] = {}
+    for t in twigs:
+        for i in range(len(t) - 1, -1, -1):
+            inside = tuple(t.branch(c) for c in t.children[i])
+            out[t.branch(i)] = (t.labels[i], inside, 1 + max((out[b][2] for b in inside), default=-1))
+    return out
+
+
 def count_many(nodes: DataFrame, twigs: list[Twig]) -> DataFrame:
     """(code, sigma) of every twig; sub-twigs that several twigs share are counted once.
 
-    One join and two aggregations for each height, whatever the number of twigs.
+    One join and two aggregations for each height, whatever the number of twigs. Each height's
+    counts of branches below their parents are written to the shared folder, since every greater height may read
+    them; the plan of a height is the same size as that of the one before.
     """
     spark = nodes.sparkSession
-    branches: dict[str, tuple[str, tuple[str, ...], int]] = {}
-    for t in twigs:
-        for i in range(len(t) - 1, -1, -1):
-            inside = tuple(t.branch(c) for c in t.children[i])
-            branches[t.branch(i)] = (t.labels[i], inside, 1 + max((branches[b][2] for b in inside), default=-1))
-    wanted = [t.code for t in twigs]
-    top = max(h for _, _, h in branches.values())
-    done = None
-    for height in range(top + 1):
-        own = [(code, label, inside) for code, (label, inside, h) in branches.items() if h == height]
-        if height == 0:
-            table = spark.createDataFrame([(code, label) for code, label, _ in own], "code string, label string")
-            found = nodes.join(F.broadcast(table), "label").select("node_id", "parent_id", "mult", "weight", "code", F.lit(1).cast("long").alias("c"))
-        else:
-            table = spark.createDataFrame([(code, label, len(inside), b) for code, label, inside in own for b in inside], "code string, label string, n int, branch string")
-            below = done.groupBy(F.col("parent_id").alias("node_id"), F.col("code").alias("branch")).agg(F.sum(F.col("c") * F.col("mult")).alias("s"))
-            met = below.where("node_id is not null").join(F.broadcast(table), "branch").groupBy("node_id", "code", "label", "n").agg(F.collect_list("s").alias("s")).where(F.size("s") == F.col("n"))
-            found = nodes.join(met, ["node_id", "label"]).select("node_id", "parent_id", "mult", "weight", "code", _product(F.col("s")).alias("c"))
-        done = found if done is None else done.unionByName(found)
-    counts = done.groupBy("code").agg(F.sum(F.col("c") * F.col("weight")).cast("long").alias("sigma"))
-    asked = spark.createDataFrame([(c,) for c in dict.fromkeys(wanted)], "code string")
-    return asked.join(counts, "code", "left").select("code", F.coalesce("sigma", F.lit(0)).alias("sigma"))
+    branches = _needed(twigs)
+    wanted = [*dict.fromkeys(t.code for t in twigs)]
+    asked = spark.createDataFrame([(c,) for c in wanted], "code string")
+    labels = sorted({label for label, _, _ in branches.values()})
+    tables = Tables(spark, "count")
+    try:
+        few = nodes.where(F.col("label").isin(labels)).select("node_id", "parent_id", "mult", "weight", "label")
+        few = tables.add(few, "nodes")
+        below, counts = {}, None
+        for height in range(1 + max(h for _, _, h in branches.values())):
+            own = [(code, label, inside) for code, (label, inside, h) in branches.items() if h == height]
+            found = _rooted(few, below, {code: branches[code][2] for code in branches}, own)
+            # a lift to the parent, and a row without parent that holds the total
+            totals = found.groupBy("code").agg(F.sum(F.col("c") * F.col("weight")).alias("s")).select(F.lit(None).cast("long").alias("node_id"), F.col("code").alias("branch"), "s")
+            lifted = found.where("parent_id is not null").groupBy(F.col("parent_id").alias("node_id"), F.col("code").alias("branch")).agg(F.sum(F.col("c") * F.col("mult")).alias("s"))
+            below[height] = tables.add(lifted.unionByName(totals), f"height{height}")
+            part = below[height].where("node_id is null").select(F.col("branch").alias("code"), F.col("s").alias("sigma"))
+            counts = part if counts is None else counts.unionByName(part)
+        rows = asked.join(counts, "code", "left").select("code", F.coalesce("sigma", F.lit(0)).cast("long").alias("sigma")).collect()
+    finally:
+        tables.drop()
+    return spark.createDataFrame(sorted(rows), "code string, sigma long")
+
+
+def _rooted(nodes: DataFrame, below: dict[int, DataFrame], height_of: dict[str, int], own: list[tuple[str, str, tuple[str, ...]]]) -> DataFrame:
+    """Matches of the branches ``own`` (code, label, branches below) that each node roots; ``below``: by height,
+    the counts of smaller branches below each node."""
+    spark = nodes.sparkSession
+    if not below:
+        table = spark.createDataFrame([(code, label) for code, label, _ in own], "code string, label string")
+        return nodes.join(F.broadcast(table), "label").select("node_id", "parent_id", "mult", "weight", "code", F.lit(1).cast("long").alias("c"))
+    table = spark.createDataFrame([(code, label, len(inside), b) for code, label, inside in own for b in inside], "code string, label string, n int, branch string")
+    parts = None
+    for height in sorted({height_of[b] for _, _, inside in own for b in inside}):
+        part = below[height].where("node_id is not null")
+        parts = part if parts is None else parts.unionByName(part)
+    met = parts.join(F.broadcast(table), "branch").groupBy("node_id", "code", "label", "n").agg(F.collect_list("s").alias("s")).where(F.size("s") == F.col("n"))
+    return nodes.join(met, ["node_id", "label"]).select("node_id", "parent_id", "mult", "weight", "code", _product(F.col("s")).alias("c"))
 
 
 def multiplicity_profile(nodes: DataFrame, base: Twig, label: str) -> DataFrame:

@@ -8,6 +8,7 @@ import re
 TOKEN = re.compile(r"<!--.*?-->|<!.*?>|<(/?)([a-zA-Z][a-zA-Z0-9]*)[^>]*>", re.DOTALL)
 VOID = frozenset("area base br col embed hr img input link meta source track wbr".split())
 RAW = frozenset(("script", "style"))
+ENDS = {tag: re.compile(f"</{tag}", re.IGNORECASE) for tag in RAW}
 CLOSES_P = frozenset("address article aside blockquote div dl fieldset footer form h1 h2 h3 h4 h5 h6 header hr main nav ol p pre section table ul".split())
 
 
@@ -32,8 +33,8 @@ def elements(page: str) -> list[tuple[int, int, str, int]]:
                 del open_[places[-1] :]
         out.append((len(out), open_[-1][0], tag, len(open_)))
         if tag in RAW:
-            end = page.lower().find(f"</{tag}", at)
-            at = len(page) if end < 0 else page.find(">", end) + 1 or len(page)
+            end = ENDS[tag].search(page, at)
+            at = page.find(">", end.end()) + 1 or len(page) if end else len(page)
         elif tag not in VOID:
             open_.append((len(out) - 1, tag))
     return out

@@ -28,11 +28,11 @@ def _id(*parts) -> Column:
     return F.xxhash64(*(F.lit(p) if isinstance(p, str) and p.startswith("#") else F.col(p) if isinstance(p, str) else p for p in parts))
 
 
-def _node(df: DataFrame, tree, node: Column, parent: Column | None, label: Column, depth: int, mult: Column | None = None, weight: Column | None = None) -> DataFrame:
+def _node(df: DataFrame, tree, node: Column, parent: Column | None, label: Column, depth: int, mult: Column | None = None, weight: Column | None = None, **more: Column) -> DataFrame:
     one = F.lit(1).cast("long")
     return df.select(
         tree.cast("long").alias("tree_id"), node.alias("node_id"), (F.lit(None).cast("long") if parent is None else parent).alias("parent_id"), label.alias("label"),
-        F.lit(depth).alias("depth"), (one if mult is None else mult).alias("mult"), (one if weight is None else weight).alias("weight"),
+        F.lit(depth).alias("depth"), (one if mult is None else mult).alias("mult"), (one if weight is None else weight).alias("weight"), *(c.alias(name) for name, c in more.items()),
     )
 
 
@@ -43,10 +43,12 @@ def _all(*parts: DataFrame) -> DataFrame:
     return out
 
 
-def commerce_forest(spark: SparkSession, sf_dir: str) -> DataFrame:
+def commerce_forest(spark: SparkSession, sf_dir: str, units: bool = False) -> DataFrame:
     """region > nation > supplier, customer > segment, order > status, priority, item > flag, line, type.
 
-    Equal items of an order (same flag, line status and part type) are one row.
+    Equal items of an order (same flag, line status and part type) are one row. All of it is one tree;
+    with ``units`` a column ``unit_id`` names the customer or supplier that a row belongs to (null
+    above them), which takes one more join.
     """
     region, nation = read(spark, sf_dir, "region", "r_regionkey"), read(spark, sf_dir, "nation", "n_nationkey", "n_regionkey")
     supplier, customer = read(spark, sf_dir, "supplier", "s_suppkey", "s_nationkey"), read(spark, sf_dir, "customer", "c_custkey", "c_nationkey", "c_mktsegment")
@@ -54,30 +56,38 @@ def commerce_forest(spark: SparkSession, sf_dir: str) -> DataFrame:
     part = read(spark, sf_dir, "part", "p_partkey", "p_type")
     lines = read(spark, sf_dir, "lineitem", "l_orderkey", "l_partkey", "l_returnflag", "l_linestatus")
     items = lines.join(part, lines.l_partkey == part.p_partkey).groupBy("l_orderkey", "l_returnflag", "l_linestatus", "p_type").agg(F.count("*").alias("n"))
+    if units:
+        items = items.join(orders.select(F.col("o_orderkey").alias("l_orderkey"), "o_custkey"), "l_orderkey")
     n, zero = F.col("n"), F.lit(0)
     item = _id("#item", "l_orderkey", "l_returnflag", "l_linestatus", "p_type")
+    upper = F.lit(None).cast("long")
+    of = lambda unit: {"unit_id": unit} if units else {}
 
-    def leaf(df: DataFrame, parent: Column, kind: str, value: Column, depth: int, weight: Column | None = None) -> DataFrame:
+    def leaf(df: DataFrame, parent: Column, kind: str, value: Column, depth: int, unit: Column, weight: Column | None = None) -> DataFrame:
         label = F.concat(F.lit(kind + ":"), value)
-        return _node(df, zero, F.xxhash64(parent, label), parent, label, depth, None, weight)
+        return _node(df, zero, F.xxhash64(parent, label), parent, label, depth, None, weight, **of(unit))
 
-    order, cust = _id("#order", "o_orderkey"), _id("#customer", "c_custkey")
+    order, cust, buyer, seller = _id("#order", "o_orderkey"), _id("#customer", "c_custkey"), _id("#customer", "o_custkey"), _id("#supplier", "s_suppkey")
     return _all(
-        _node(region, zero, _id("#region", "r_regionkey"), None, F.lit("region"), 0),
-        _node(nation, zero, _id("#nation", "n_nationkey"), _id("#region", "n_regionkey"), F.lit("nation"), 1),
-        _node(supplier, zero, _id("#supplier", "s_suppkey"), _id("#nation", "s_nationkey"), F.lit("supplier"), 2),
-        _node(customer, zero, cust, _id("#nation", "c_nationkey"), F.lit("customer"), 2),
-        leaf(customer, cust, "seg", F.col("c_mktsegment"), 3),
-        _node(orders, zero, order, _id("#customer", "o_custkey"), F.lit("order"), 3),
-        leaf(orders, order, "status", F.col("o_orderstatus"), 4),
-        leaf(orders, order, "prio", F.substring("o_orderpriority", 1, 1), 4),
-        _node(items, zero, item, _id("#order", "l_orderkey"), F.lit("item"), 4, n, n),
-        leaf(items, item, "flag", F.col("l_returnflag"), 5, n),
-        leaf(items, item, "line", F.col("l_linestatus"), 5, n),
-        leaf(items, item, "type", F.col("p_type"), 5, n),
+        _node(region, zero, _id("#region", "r_regionkey"), None, F.lit("region"), 0, **of(upper)),
+        _node(nation, zero, _id("#nation", "n_nationkey"), _id("#region", "n_regionkey"), F.lit("nation"), 1, **of(upper)),
+        _node(supplier, zero, seller, _id("#nation", "s_nationkey"), F.lit("supplier"), 2, **of(seller)),
+        _node(customer, zero, cust, _id("#nation", "c_nationkey"), F.lit("customer"), 2, **of(cust)),
+        leaf(customer, cust, "seg", F.col("c_mktsegment"), 3, cust),
+        _node(orders, zero, order, buyer, F.lit("order"), 3, **of(buyer)),
+        leaf(orders, order, "status", F.col("o_orderstatus"), 4, buyer),
+        leaf(orders, order, "prio", F.substring("o_orderpriority", 1, 1), 4, buyer),
+        _node(items, zero, item, _id("#order", "l_orderkey"), F.lit("item"), 4, n, n, **of(buyer)),
+        leaf(items, item, "flag", F.col("l_returnflag"), 5, buyer, n),
+        leaf(items, item, "line", F.col("l_linestatus"), 5, buyer, n),
+        leaf(items, item, "type", F.col("p_type"), 5, buyer, n),
     )
 
 
+def commerce_units(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return commerce_forest(spark, sf_dir, units=True)
+
+
 def session_nodes(events: DataFrame) -> DataFrame:
     """user > day > event type > k0 to k4, from rows of (user_id, day, event_type, k)."""
     groups = events.groupBy("user_id", "day", "event_type", "k").agg(F.count("*").alias("n"))
@@ -122,7 +132,10 @@ def _turns():
 
 
 def prose_forest(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """source > language > doc > quality, toxicity (where rated), paragraph > length class."""
+    """source > language > doc > quality, toxicity (where rated), paragraph > length class.
+
+    A tree is a whole source; ``unit_id`` names the document of a row (null above documents).
+    """
     docs = read(spark, sf_dir, "documents", "doc_id", "source", "lang", "text")
     labels = read(spark, sf_dir, "labels", "doc_id", "quality", "toxic")
     rated = docs.select("doc_id", "source").join(labels, "doc_id")
@@ -133,15 +146,16 @@ def prose_forest(spark: SparkSession, sf_dir: str) -> DataFrame:
     lines = docs.select("doc_id", "source", F.explode(F.split("text", "\n")).alias("line")).select("doc_id", "source", size.alias("size"), words.alias("words"))
     paras = lines.where("words > 0").groupBy("doc_id", "source", "size").agg(F.count("*").alias("n"))
     para, n = _id("#para", "doc_id", "size"), F.col("n")
+    upper = F.lit(None).cast("long")
     parts = [
-        _node(docs.select("source").distinct(), tree, _id("#source", "source"), None, F.lit("source"), 0),
-        _node(docs.select("source", "lang").distinct(), tree, _id("#lang", "source", "lang"), _id("#source", "source"), F.concat(F.lit("lang:"), "lang"), 1),
-        _node(docs, tree, doc, _id("#lang", "source", "lang"), F.lit("doc"), 2),
-        _node(paras, tree, para, doc, F.lit("para"), 3, n, n),
-        _node(paras, tree, _id("#len", "doc_id", "size"), para, F.concat(F.lit("len:"), F.col("size").cast("string")), 4, None, n),
+        _node(docs.select("source").distinct(), tree, _id("#source", "source"), None, F.lit("source"), 0, unit_id=upper),
+        _node(docs.select("source", "lang").distinct(), tree, _id("#lang", "source", "lang"), _id("#source", "source"), F.concat(F.lit("lang:"), "lang"), 1, unit_id=upper),
+        _node(docs, tree, doc, _id("#lang", "source", "lang"), F.lit("doc"), 2, unit_id=doc),
+        _node(paras, tree, para, doc, F.lit("para"), 3, n, n, unit_id=doc),
+        _node(paras, tree, _id("#len", "doc_id", "size"), para, F.concat(F.lit("len:"), F.col("size").cast("string")), 4, None, n, unit_id=doc),
     ]
     for name in ("quality", "toxic"):
-        parts.append(_node(rated, tree, _id(f"#{name}", "doc_id"), doc, F.concat(F.lit(name + ":"), F.col(name).cast("string")), 3))
+        parts.append(_node(rated, tree, _id(f"#{name}", "doc_id"), doc, F.concat(F.lit(name + ":"), F.col(name).cast("string")), 3, unit_id=doc))
     return _all(*parts)
 
 

@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from twigstat.operators import feedback
-from twigstat.operators.mine import SUMMARY, _mine_tree
+from twigstat.operators.mine import SUMMARY, mine_rows
 
 EVENTS = T.StructType([T.StructField("event_id", T.LongType()), T.StructField("ts", T.TimestampNTZType()), T.StructField("user_id", T.LongType()), T.StructField("event_type", T.StringType()), T.StructField("value", T.DoubleType()), T.StructField("props", T.StringType())])
 WATERMARK = "1 hour"
@@ -71,8 +71,8 @@ def closed_day_twigs(events: DataFrame, m: int) -> DataFrame:
                 counts[name, int(k)] = int(n)
         if state.hasTimedOut:
             state.remove()
-            found = _mine_tree(_day_tree([(t, k, n) for (t, k), n in sorted(counts.items())]), m)
-            yield pd.DataFrame([(c, s, n) for c, (s, n) in found.items()], columns=["code", "size", "sigma"])
+            found, _ = mine_rows(_day_tree([(t, k, n) for (t, k), n in sorted(counts.items())]), m)
+            yield pd.DataFrame([(c, s, n) for (c, s), n in found.items()], columns=["code", "size", "sigma"])
             return
         for part in parts:
             for (t, k), n in part.groupby(["event_type", "k"]).size().items():
