@@ -29,8 +29,12 @@ def direct(codes: DataFrame, summary: DataFrame) -> DataFrame:
     return store.lookup(codes, summary)
 
 
-def estimates(queries: DataFrame, summary: DataFrame | Mapping[str, float], k: int, methods=METHODS, **options) -> DataFrame:
-    """(code, method, sigma_hat, n_lookup, n_vote) for every distinct code of ``queries`` and method."""
+def estimates(queries: DataFrame, summary: DataFrame | Mapping[str, float], k: int, methods=METHODS, fresh: bool = False, **options) -> DataFrame:
+    """(code, method, sigma_hat, n_lookup, n_vote) for every distinct code of ``queries`` and method.
+
+    Sub-twigs that queries of a task share are estimated once, unless each query starts ``fresh`` so
+    that its lookups and votes are its own.
+    """
     counts = dict(summary) if isinstance(summary, Mapping) else store.as_dict(summary)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -38,7 +42,7 @@ def estimates(queries: DataFrame, summary: DataFrame | Mapping[str, float], k: i
         for batch in batches:
             codes = batch.column(0).to_pylist()
             for method in methods:
-                got = [own.run(code, method) for code in codes]
+                got = [(Estimator(counts, k, **options) if fresh else own).run(code, method) for code in codes]
                 yield pa.RecordBatch.from_pydict({
                     "code": batch.column(0), "method": pa.array([method] * len(codes)), "sigma_hat": pa.array([g[0] for g in got], pa.float64()),
                     "n_lookup": pa.array([g[1] for g in got], pa.int64()), "n_vote": pa.array([g[2] for g in got], pa.int64()),

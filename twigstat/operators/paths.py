@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+import pyarrow as pa
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from twigstat.functions.twig import parse
 from twigstat.operators.estimate import estimates
 
 REST = "*"
@@ -25,10 +27,9 @@ def path_table(nodes: DataFrame, m: int, max_rows: int) -> DataFrame:
         part = level.groupBy("path").agg(F.sum("weight").cast("long").alias("sigma")).select("path", F.lit(size).cast("long").alias("size"), "sigma")
         counts = part if counts is None else counts.unionByName(part)
         level = level.join(parents, "up").select("node_id", F.concat("head", F.lit("/"), "path").alias("path"), "weight", F.col("above").alias("up"))
-    ranked = counts.withColumn("rank", F.row_number().over(Window.orderBy(F.desc("sigma"), "path")))
-    kept = ranked.where(F.col("rank") <= max_rows).select("path", "size", F.col("sigma").cast("double").alias("sigma"))
-    rest = ranked.where(F.col("rank") > max_rows).groupBy("size").agg(F.avg("sigma").alias("sigma")).select(F.lit(REST).alias("path"), "size", "sigma")
-    return kept.unionByName(rest)
+    kept = counts.orderBy(F.desc("sigma"), "path").limit(max_rows)
+    rest = counts.join(F.broadcast(kept.select("path")), "path", "left_anti").groupBy("size").agg(F.avg("sigma").alias("sigma")).select(F.lit(REST).alias("path"), "size", "sigma")
+    return kept.select("path", "size", F.col("sigma").cast("double").alias("sigma")).unionByName(rest)
 
 
 def table_estimate(table: dict[tuple[str, int], float], labels: list[str], m: int) -> float:
@@ -44,3 +45,14 @@ def table_estimate(table: dict[tuple[str, int], float], labels: list[str], m: in
         below = count(labels[i : i + m - 1]) if m > 1 else 1.0
         value = value * count(labels[i : i + m]) / below if below else 0.0
     return value
+
+
+def table_estimates(paths: DataFrame, table: DataFrame, m: int) -> DataFrame:
+    """(code, sigma_hat) of path twigs (code) from a path table, whose rows are bounded by its budget."""
+    known = {(r.path, r["size"]): r.sigma for r in table.collect()}
+
+    @F.arrow_udf("double")
+    def guess(codes: pa.Array) -> pa.Array:
+        return pa.array([table_estimate(known, list(parse(c).labels), m) for c in codes.to_pylist()], pa.float64())
+
+    return paths.select("code", guess("code").alias("sigma_hat"))

@@ -1,4 +1,10 @@
-"""Pruning a summary: twigs that smaller ones predict closely enough are left out."""
+"""Pruning a summary: twigs that smaller ones predict closely enough are left out.
+
+``prune_levels`` decides level by level with joins, for summaries that stay distributed; the other
+functions decide on the driver, for summaries that fit there, with every method. With a tolerance of
+0 both compare whole numbers: what a 0-pruned summary derives is exact, so true counts may stand
+for derived ones.
+"""
 
 from __future__ import annotations
 
@@ -8,9 +14,11 @@ from fractions import Fraction
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from twigstat.functions.decompose import Estimator
+from twigstat.functions.decompose import Estimator, cover_pieces
+from twigstat.functions.storage import Tables
 from twigstat.functions.twig import Twig, parse
 from twigstat.operators import summary as store
+from twigstat.operators.estimate import combine, steps
 
 SCHEMA = "code string, size int, sigma long"
 
@@ -30,11 +38,27 @@ def _sizes(summary: Mapping[str, int]) -> dict[int, list[tuple[str, int]]]:
     return out
 
 
-def _within(sigma: int, estimate: float, delta: float, error: str) -> bool:
-    gap = abs(sigma - estimate)
-    if delta == 0:
-        return gap <= 1e-9 * max(sigma, 1)
-    return gap <= delta * {"relative": sigma, "absolute": 1, "bounded": max(10, sigma)}[error]
+def _exactly(code: str, summary: Mapping[str, int], method: str) -> bool | None:
+    """Whether a method's estimate from true counts one and two nodes below is the count itself, in whole
+    numbers; None for a method that needs roots."""
+    twig, own = parse(code), Estimator(summary, len(parse(code)) - 1)
+    if method == "cover":
+        (first, _), (piece, overlap) = cover_pieces(twig, len(twig) - 1)
+        votes = [(twig.part(first).code, twig.part(piece).code, twig.part(overlap).code)]
+    elif method in ("peel", "peel_vote"):
+        pairs = own.pairs(twig) if method == "peel_vote" else [own._chosen(twig)]
+        votes = [(twig.without(a).code, twig.without(b).code, twig.without(a, b).code) for a, b in pairs]
+    else:
+        return None
+    return sum(Fraction(summary[x] * summary[y], summary[z]) for x, y, z in votes) == summary[code] * len(votes)
+
+
+def _within(code: str, summary: Mapping[str, int], own: Estimator, method: str, delta: float, error: str) -> bool:
+    exact = _exactly(code, summary, method) if delta == 0 else None
+    if exact is not None:
+        return exact
+    gap, sigma = abs(summary[code] - own.run(code, method)[0]), summary[code]
+    return gap <= (delta * {"relative": sigma, "absolute": 1, "bounded": max(10, sigma)}[error] if delta else 1e-9 * max(sigma, 1))
 
 
 def pruned(summary: Mapping[str, int], delta: float = 0.0, method: str = "peel", error: str = "relative") -> dict[str, int]:
@@ -44,7 +68,7 @@ def pruned(summary: Mapping[str, int], delta: float = 0.0, method: str = "peel",
     kept = {code: sigma for size in (1, 2) for code, sigma in levels.get(size, ())}
     for size in range(3, top + 1):
         own = Estimator(kept, size - 1, pruned=True)
-        more = {code: sigma for code, sigma in levels.get(size, ()) if not _within(sigma, own.run(code, method)[0], delta, error)}
+        more = {code: sigma for code, sigma in levels.get(size, ()) if not _within(code, summary, own, method, delta, error)}
         kept |= more
     return kept
 
@@ -75,8 +99,38 @@ def zero_border(summary: Mapping[str, int], kept: Mapping[str, int], method: str
     return out
 
 
+def prune_levels(summary: DataFrame, delta: float = 0.0) -> DataFrame:
+    """(code, size, sigma, kept, value) of a full summary (code, size, sigma): whether the peel estimate from what
+    is kept below misses it by more than ``delta``, and what the kept part says of it.
+
+    Three joins for each level above two, of rows that are twigs and never data nodes; a level is
+    written to the shared folder, since the levels above read it.
+    """
+    tables = Tables(summary.sparkSession, "pruned")
+    out, top = None, summary.agg(F.max("size")).first()[0] or 0
+    for size in range(1, top + 1):
+        own = summary.where(F.col("size") == size).select("code", "size", "sigma")
+        if size <= 2:
+            level = own.select("*", F.lit(True).alias("kept"), F.col("sigma").cast("double").alias("value"))
+        else:
+            below = {name: out.where(F.col("size") == s).select(F.col("code").alias(name), F.col("sigma").alias(f"{name}_sigma"), F.col("value").alias(f"{name}_value")) for name, s in (("left", size - 1), ("right", size - 1), ("common", size - 2))}
+            joined = own.join(steps(own, False).select("code", "left", "right", "common"), "code")
+            for name, part in below.items():
+                joined = joined.join(part, name)
+            guess = combine(F.col("left_value"), F.col("right_value"), F.col("common_value"))
+            exact = [F.col(c) for c in ("sigma", "left_sigma", "right_sigma", "common_sigma")]
+            close = is_derivable(*exact, delta) if delta == 0 else F.abs(F.col("sigma") - guess) <= delta * F.col("sigma")
+            level = joined.select("code", "size", "sigma", (~close).alias("kept"), F.when(close & (F.lit(delta) > 0), guess).otherwise(F.col("sigma").cast("double")).alias("value"))
+        level = tables.add(level, f"level{size}")
+        out = level if out is None else out.unionByName(level)
+    return out
+
+
 def prune(summary: DataFrame, delta: float = 0.0, method: str = "peel", error: str = "relative", border: bool = True) -> DataFrame:
-    """A pruned summary as a table. It is decided on the driver: a summary is bounded by its alphabet, not by the data."""
+    """A pruned summary as a table: by joins for the plain peel estimate without a border, else on the
+    driver, where a summary fits that is bounded by its alphabet."""
+    if method == "peel" and error == "relative" and not border:
+        return prune_levels(summary, delta).where("kept").select("code", "size", "sigma")
     counts = store.as_dict(summary)
     kept = pruned(counts, delta, method, error)
     if border:

@@ -3,12 +3,13 @@ the average number of children along each edge. Our own reading of a masked meth
 
 from __future__ import annotations
 
-import heapq
 from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame
+import numpy as np
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from twigstat.functions.storage import Tables
 from twigstat.functions.twig import Twig
 
 
@@ -47,15 +48,19 @@ class Synopsis:
         return 12 * len(self.label) + 12 * sum(map(len, self.out.values()))
 
     def estimate(self, twig: Twig) -> float:
-        """The root clusters' sizes times the edge averages, over all ways to place the twig on clusters."""
+        """The root clusters' sizes times the edge averages, over all ways to place the twig on clusters;
+        what a cluster has below it for a node of the twig is worked out once."""
+        memo: dict[tuple[int, int], float] = {}
 
         def below(i: int, c: int) -> float:
-            value = 1.0
-            for child in twig.children[i]:
-                value *= sum(a * below(child, d) for d, a in self.out.get(c, {}).items() if self.label[d] == twig.labels[child])
-                if not value:
-                    break
-            return value
+            if (i, c) not in memo:
+                value = 1.0
+                for child in twig.children[i]:
+                    value *= sum(a * below(child, d) for d, a in self.out.get(c, {}).items() if self.label[d] == twig.labels[child])
+                    if not value:
+                        break
+                memo[i, c] = value
+            return memo[i, c]
 
         return sum(self.size[c] * below(0, c) for c, label in self.label.items() if label == twig.labels[0])
 
@@ -69,73 +74,155 @@ def from_frames(vertices: DataFrame, edge_rows: DataFrame) -> Synopsis:
     return out
 
 
-#: Structure classes that may be merged on the driver.
-MAX_CLASSES = 1_000_000
-
-
-def structure_classes(nodes: DataFrame, depth: int) -> DataFrame:
-    """node_id -> class: nodes of one class have equal subtrees down to ``depth``; one aggregation a level."""
-    classes = nodes.select("node_id", "parent_id", "mult", "weight", "label", F.xxhash64("label").alias("class"))
-    for _ in range(depth):
-        kids = classes.where("parent_id is not null").groupBy(F.col("parent_id").alias("node_id"), "class").agg(F.sum("mult").alias("n"))
-        shape = kids.groupBy("node_id").agg(F.xxhash64(F.sort_array(F.collect_list(F.struct("class", "n")))).alias("shape"))
-        classes = classes.join(shape, "node_id", "left").select("node_id", "parent_id", "mult", "weight", "label", F.xxhash64("label", F.coalesce("shape", F.lit(0))).alias("class"))
-    return classes
-
-
-def build(nodes: DataFrame, max_bytes: int = 50_000, depth: int | None = None) -> Synopsis:
-    """A synopsis of at most ``max_bytes``: nodes of equal structure first, then the two clusters of a
-    label whose merge adds the least squared deviation of child averages, again and again."""
-    depth = depth if depth is not None else (nodes.agg(F.max("depth")).first()[0] or 0)
-    classes = structure_classes(nodes, depth).persist()
-    sizes = classes.groupBy("class", "label").agg(F.sum("weight").alias("n"))
-    if sizes.count() > MAX_CLASSES:
-        return build(nodes, max_bytes, max(1, min(depth - 1, 3)))
-    parents = classes.select(F.col("node_id").alias("parent_id"), F.col("class").alias("src"))
-    pairs = classes.where("parent_id is not null").join(parents, "parent_id").groupBy("src", F.col("class").alias("dst")).agg(F.sum("weight").alias("pairs"))
-    rows, links = sorted(sizes.collect()), pairs.collect()
-    classes.unpersist()
-    place = {r["class"]: i for i, r in enumerate(rows)}
-    syn = Synopsis({i: r.label for i, r in enumerate(rows)}, {i: float(r.n) for i, r in enumerate(rows)}, {i: {} for i in range(len(rows))})
-    for e in links:
-        syn.out[place[e.src]][place[e.dst]] = e.pairs / syn.size[place[e.src]]
-    into: dict[int, set[int]] = {}
-    for c, kids in syn.out.items():
-        for d in kids:
-            into.setdefault(d, set()).add(c)
-
-    def cost(a: int, b: int) -> float:
-        x, y, total = syn.size[a], syn.size[b], 0.0
-        for d in syn.out[a].keys() | syn.out[b].keys():
-            total += (syn.out[a].get(d, 0) - syn.out[b].get(d, 0)) ** 2
-        return total * x * y / (x + y)
-
-    by_label_: dict[str, list[int]] = {}
-    for c, label in syn.label.items():
-        by_label_.setdefault(label, []).append(c)
-    heap = []
-    for group in by_label_.values():
-        group.sort(key=lambda c: (sum(syn.out[c].values()), len(syn.out[c]), c))
-        heap += [(cost(a, b), a, b) for a, b in zip(group, group[1:], strict=False)]
-    heapq.heapify(heap)
-    while syn.nbytes > max_bytes and heap:
-        _, a, b = heapq.heappop(heap)
-        if a not in syn.label or b not in syn.label:
-            continue
-        x, y = syn.size[a], syn.size[b]
-        for d in {*syn.out[a], *syn.out[b]}:
-            syn.out[a][d] = (syn.out[a].get(d, 0) * x + syn.out[b].get(d, 0) * y) / (x + y)
-            into.setdefault(d, set()).add(a)
-            into[d].discard(b)
-        syn.size[a] = x + y
-        for c in into.pop(b, set()):
-            c = a if c == b else c
-            if c in syn.out and b in syn.out[c]:
-                syn.out[c][a] = syn.out[c].get(a, 0) + syn.out[c].pop(b)
-                into.setdefault(a, set()).add(c)
-        del syn.label[b], syn.size[b], syn.out[b]
-        near = [c for c in by_label_[syn.label[a]] if c in syn.label and c != a]
-        by_label_[syn.label[a]] = [*near, a]
-        for c in near[-4:]:
-            heapq.heappush(heap, (cost(a, c), a, c))
-    return syn
+#: Structure classes of one label at one depth before merging, and of all labels together.
+LABEL_CLASSES, MAX_CLASSES = 256, 6_000
+
+
+def _exact(n: Column) -> Column:
+    return n
+
+
+def _power(n: Column) -> Column:
+    return F.floor(F.log2(n)).cast("long")
+
+
+def _any(n: Column) -> Column:
+    return F.lit(1).cast("long")
+
+
+def _by_class(rung) -> Column:
+    return F.transform("inside", lambda x: F.struct(x["class"], rung(x["n"])))
+
+
+def _by_label(rung) -> Column:
+    total = lambda label: F.aggregate(F.filter("inside", lambda x: x["label"] == label), F.lit(0).cast("long"), lambda a, x: a + x["n"])
+    return F.transform(F.array_sort(F.array_distinct(F.transform("inside", lambda x: x["label"]))), lambda label: F.struct(label, rung(total(label))))
+
+
+def _rungs() -> list[Column]:
+    """What tells the nodes of a label apart, the finest first: how many children of each class they have, then of each
+    label; exactly, by powers of two, or whether any."""
+    return [kinds(rung) for kinds in (_by_class, _by_label) for rung in (_exact, _power, _any)]
+
+
+def structure_classes(nodes: DataFrame, tables: Tables) -> tuple[DataFrame, DataFrame]:
+    """(class, label, n) and (src, dst, pairs): nodes of equal label and equal children, from the deepest level up.
+
+    Where the nodes of a label differ in more than LABEL_CLASSES ways at a depth, they are told apart
+    by the finest of ``_rungs`` that leaves no more classes (at last by the label alone). One rule
+    at every size: two aggregations and a join for each depth, and classes bounded by the labels.
+    """
+    depth = nodes.agg(F.max("depth")).first()[0] or 0
+    nodes = tables.add(nodes.select("node_id", "parent_id", "label", "depth", "mult", "weight"), "nodes")
+    kids = sizes = pairs = None
+    for level in range(depth, -1, -1):
+        own = nodes.where(F.col("depth") == level).drop("depth")
+        if kids is None:
+            joined = own.withColumn("inside", F.array().cast("array<struct<class:bigint,label:string,n:bigint>>"))
+        else:
+            shape = kids.groupBy("node_id").agg(F.sort_array(F.collect_list(F.struct("class", "label", "n"))).alias("inside"))
+            joined = own.join(shape, "node_id", "left").withColumn("inside", F.coalesce("inside", F.array().cast("array<struct<class:bigint,label:string,n:bigint>>")))
+        told = [F.xxhash64("label", kinds) for kinds in _rungs()]
+        ruled = joined.select("node_id", "parent_id", "label", "mult", "weight", *(c.alias(f"r{i}") for i, c in enumerate(told)), F.xxhash64("label").alias(f"r{len(told)}"))
+        kinds = ruled.groupBy("label").agg(*(F.count_distinct(f"r{i}").alias(f"r{i}") for i in range(len(told)))).collect()
+        rung = {r.label: next((i for i in range(len(told)) if r[f"r{i}"] <= LABEL_CLASSES), len(told)) for r in kinds}
+        chosen = F.col(f"r{len(told)}")
+        for i in range(len(told)):
+            chosen = F.when(F.col("label").isin([x for x, r in rung.items() if r == i]), F.col(f"r{i}")).otherwise(chosen)
+        classed = tables.add(ruled.select("node_id", "parent_id", "label", "mult", "weight", chosen.alias("class")), f"classes{level}")
+        size = classed.groupBy("class", "label").agg(F.sum("weight").alias("n"))
+        sizes = size if sizes is None else sizes.unionByName(size)
+        if kids is not None:
+            pair = kids.join(classed.select("node_id", F.col("class").alias("src")), "node_id").groupBy("src", F.col("class").alias("dst")).agg(F.sum("w").alias("pairs"))
+            pairs = pair if pairs is None else pairs.unionByName(pair)
+        kids = classed.where("parent_id is not null").groupBy(F.col("parent_id").alias("node_id"), "class", "label").agg(F.sum("mult").alias("n"), F.sum("weight").alias("w"))
+    sizes = sizes.groupBy("class", "label").agg(F.sum("n").alias("n"))
+    none = nodes.sparkSession.createDataFrame([], "src long, dst long, pairs long")
+    return sizes, (pairs.groupBy("src", "dst").agg(F.sum("pairs").alias("pairs")) if pairs is not None else none)
+
+
+class _Merger:
+    """Clusters as rows of a matrix of average children, and for each label the squared distances between its rows."""
+
+    def __init__(self, labels: list[str], sizes: list[float], links: dict[tuple[int, int], float]):
+        self.size = np.array(sizes, float)
+        self.average = np.zeros((len(labels), len(labels)))
+        for (a, b), n in links.items():
+            self.average[a, b] = n / sizes[a]
+        self.rows: dict[str, np.ndarray] = {x: np.array([i for i, y in enumerate(labels) if y == x]) for x in dict.fromkeys(labels)}
+        self.apart = {x: ((self.average[rows][:, None] - self.average[rows][None]) ** 2).sum(axis=2) if len(rows) <= 256 else self._apart(rows) for x, rows in self.rows.items()}
+        self.best = {x: self._least(x) for x in self.rows}
+        self.nbytes = 12 * (len(labels) + int(np.count_nonzero(self.average)))
+
+    def _apart(self, rows: np.ndarray) -> np.ndarray:
+        return np.stack([((self.average[rows] - self.average[i]) ** 2).sum(axis=1) for i in rows])
+
+    def _least(self, label: str) -> tuple[float, int, int]:
+        """The least squared deviation that a merge within a label adds, and the two rows."""
+        rows = self.rows[label]
+        if len(rows) < 2:
+            return np.inf, -1, -1
+        size = self.size[rows]
+        cost = self.apart[label] * (size[:, None] * size) / (size[:, None] + size)
+        cost[np.tril_indices(len(rows))] = np.inf
+        i, j = divmod(int(cost.argmin()), len(rows))
+        return float(cost[i, j]), int(rows[i]), int(rows[j])
+
+    def step(self) -> bool:
+        """Merge the two clusters of a label that cost least; false if each label has one."""
+        label = min(self.best, key=lambda x: (self.best[x][0], x))
+        _, a, b = self.best[label]
+        if a < 0:
+            return False
+        before = np.count_nonzero(self.average[[a, b]]) + np.count_nonzero(self.average[:, [a, b]]) - np.count_nonzero(self.average[np.ix_([a, b], [a, b])])
+        share = self.size[[a, b]] / self.size[[a, b]].sum()
+        changed = {label}
+        for x, rows in self.rows.items():  # the columns a and b become one
+            left, right = self.average[rows, a], self.average[rows, b]
+            if left.any() and right.any():
+                self.apart[x] += 2 * (left[:, None] - left) * (right[:, None] - right)
+                changed.add(x)
+        self.average[:, a] += self.average[:, b]
+        self.average[a] = share[0] * self.average[a] + share[1] * self.average[b]
+        self.average[:, b] = self.average[b] = 0
+        self.size[a] += self.size[b]
+        rows = self.rows[label]
+        keep = np.flatnonzero(rows != b)
+        rows = self.rows[label] = rows[keep]
+        self.apart[label] = self.apart[label][np.ix_(keep, keep)]
+        at = int(np.flatnonzero(rows == a)[0])
+        self.apart[label][at] = self.apart[label][:, at] = ((self.average[rows] - self.average[a]) ** 2).sum(axis=1)
+        after = np.count_nonzero(self.average[a]) + np.count_nonzero(self.average[:, a]) - bool(self.average[a, a])
+        self.nbytes += 12 * (after - before - 1)
+        for x in changed:
+            self.best[x] = self._least(x)
+        return True
+
+
+def merged(labels: list[str], sizes: list[float], links: dict[tuple[int, int], float], max_bytes: int) -> Synopsis:
+    """A synopsis of at most ``max_bytes``, or of one cluster a label: of all pairs of clusters of one label the one
+    whose merge adds the least squared deviation of child averages is merged, again and again."""
+    own = _Merger(labels, sizes, links)
+    while own.nbytes > max_bytes and own.step():
+        pass
+    kept = [int(i) for rows in own.rows.values() for i in rows]
+    return Synopsis({i: labels[i] for i in kept}, {i: float(own.size[i]) for i in kept}, {i: {int(j): float(own.average[i, j]) for j in np.flatnonzero(own.average[i])} for i in kept})
+
+
+def build(nodes: DataFrame, max_bytes: int = 50_000) -> Synopsis:
+    """A synopsis of at most ``max_bytes``: nodes of alike structure first, then merges at least cost.
+
+    The classes are bounded by the labels and depths, whatever the number of nodes; a forest with
+    more than MAX_CLASSES of them raises an error.
+    """
+    tables = Tables(nodes.sparkSession, "synopsis")
+    try:
+        sizes, pairs = structure_classes(nodes, tables)
+        rows = sorted(sizes.limit(MAX_CLASSES + 1).collect())
+        if len(rows) > MAX_CLASSES:
+            raise ValueError(f"over {MAX_CLASSES} structure classes")
+        place = {r["class"]: i for i, r in enumerate(rows)}
+        links = {(place[e.src], place[e.dst]): float(e.pairs) for e in pairs.collect()}
+    finally:
+        tables.drop()
+    return merged([r.label for r in rows], [float(r.n) for r in rows], links, max_bytes)
