@@ -38,9 +38,9 @@ def error_cdf(scores: DataFrame, grid=(0.0, 0.01, 0.05, 0.1, 0.2, 0.5, 1.0, 2.0,
     return scores.select("workload", "method", "err", points).groupBy("workload", "method", "x").agg(F.round(F.avg((F.col("err") <= F.col("x") + 1e-12).cast("double")), 6).alias("share"))
 
 
-def zero_share(estimates: DataFrame) -> DataFrame:
-    """The share of queries answered 0, for each method."""
-    return estimates.groupBy("method").agg(F.count("*").alias("n"), F.round(F.avg((F.col("sigma_hat") == 0).cast("double")), 6).alias("zero_share"))
+def zero_share(estimates: DataFrame, *keys: str) -> DataFrame:
+    """The share of queries answered 0, for each method, and each key if given."""
+    return estimates.groupBy(*keys, "method").agg(F.count("*").alias("n"), F.round(F.avg((F.col("sigma_hat") == 0).cast("double")), 6).alias("zero_share"))
 
 
 def outliers(scores: DataFrame, above: float = 1.0) -> DataFrame:

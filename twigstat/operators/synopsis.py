@@ -6,11 +6,12 @@ from __future__ import annotations
 from dataclasses import dataclass, field
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from twigstat.functions.storage import Tables
-from twigstat.functions.twig import Twig
+from twigstat.functions.twig import Twig, parse
 
 
 def by_label(nodes: DataFrame) -> tuple[DataFrame, DataFrame]:
@@ -226,3 +227,13 @@ def build(nodes: DataFrame, max_bytes: int = 50_000) -> Synopsis:
     finally:
         tables.drop()
     return merged([r.label for r in rows], [float(r.n) for r in rows], links, max_bytes)
+
+
+def estimates(queries: DataFrame, own: Synopsis) -> DataFrame:
+    """(code, method, sigma_hat) for every distinct code of ``queries``; the synopsis is at most its budget and goes to the tasks."""
+
+    @F.arrow_udf("double")
+    def guess(codes: pa.Array) -> pa.Array:
+        return pa.array([float(own.estimate(parse(c))) for c in codes.to_pylist()], pa.float64())
+
+    return queries.select("code").distinct().select("code", F.lit("synopsis").alias("method"), guess("code").alias("sigma_hat"))

@@ -16,8 +16,8 @@ from twigstat.plans import planner
 from twigstat.sources import trees
 
 CARRIERS = tuple(trees.CARRIERS)
-#: Largest twigs of each carrier's workload, for summaries of level 4 and 3.
-LARGEST = {"commerce": 5, "session": 6, "reply": 7, "prose": 7, "dom": 7}
+#: Smallest and largest twigs of the workloads; the richer pruned summary is asked one size more.
+SMALLEST, LARGEST, RICHEST = 4, 8, 9
 DELTAS = (0.0, 0.01, 0.05, 0.1, 0.2, 0.3)
 
 
@@ -25,8 +25,14 @@ def forest(spark: SparkSession, sf_dir: str, carrier: str) -> DataFrame:
     return trees.CARRIERS[carrier](spark, sf_dir)
 
 
-#: Summaries that this Spark application has mined: (application, folder, carrier) -> (m, rows).
+def unit_forest(spark: SparkSession, sf_dir: str, carrier: str) -> DataFrame:
+    """The forest as it is mined unit by unit: no worker reads more than a customer, document, page or session."""
+    return trees.commerce_units(spark, sf_dir) if carrier == "commerce" else forest(spark, sf_dir, carrier)
+
+
+#: Summaries and synopses that this Spark application has made: by (application, folder, carrier).
 _MINED: dict[tuple[str, str, str], tuple[int, list[tuple[str, int, int]]]] = {}
+_BUILT: dict[tuple[str, str, str], synopsis.Synopsis] = {}
 
 
 def mined(spark: SparkSession, sf_dir: str, carrier: str, m: int) -> DataFrame:
@@ -34,7 +40,7 @@ def mined(spark: SparkSession, sf_dir: str, carrier: str, m: int) -> DataFrame:
     the experiments ask for the same levels again and again."""
     key = (spark.sparkContext.applicationId, sf_dir, carrier)
     if key not in _MINED or _MINED[key][0] < m:
-        found = mine.build_summary(forest(spark, sf_dir, carrier), m, "relational" if carrier == "commerce" else "per_document").persist()
+        found = mine.per_document_summary(unit_forest(spark, sf_dir, carrier), m).persist()
         if not store.fits(found):
             raise ValueError("the summary is too large for the driver")
         _MINED[key] = (m, sorted((r.code, r["size"], r.sigma) for r in found.collect()))
@@ -42,6 +48,14 @@ def mined(spark: SparkSession, sf_dir: str, carrier: str, m: int) -> DataFrame:
     return spark.createDataFrame([r for r in _MINED[key][1] if r[1] <= m], mine.SUMMARY)
 
 
+def built(spark: SparkSession, sf_dir: str, carrier: str) -> synopsis.Synopsis:
+    """The synopsis at its budget of 50 KB, built once in an application."""
+    key = (spark.sparkContext.applicationId, sf_dir, carrier)
+    if key not in _BUILT:
+        _BUILT[key] = synopsis.build(forest(spark, sf_dir, carrier))
+    return _BUILT[key]
+
+
 def positives(summary: DataFrame, carrier: str, lo: int, hi: int) -> DataFrame:
     return workload.positive(summary, carrier, range(lo, hi + 1))
 
@@ -52,7 +66,7 @@ def profile(spark, sf_dir, carrier):
 
 def level_counts(spark, sf_dir, carrier, m):
     """(code, size, sigma) of every twig of at most m nodes."""
-    found = mine.build_summary(forest(spark, sf_dir, carrier), m, "relational" if carrier == "commerce" else "per_document")
+    found = mine.relational_summary(forest(spark, sf_dir, carrier), m) if carrier == "commerce" else mine.per_document_summary(unit_forest(spark, sf_dir, carrier), m)
     return found.select("code", F.col("size").cast("long").alias("size"), "sigma")
 
 
@@ -62,8 +76,7 @@ def census(spark, sf_dir, carrier, m):
 
 def census_modes(spark, sf_dir, carrier, m):
     """Twigs that the relational and the per-document mode count differently (none)."""
-    nodes = forest(spark, sf_dir, carrier)
-    a, b = mine.relational_summary(nodes, m), mine.per_document_summary(nodes, m)
+    a, b = mine.relational_summary(forest(spark, sf_dir, carrier), m), mine.per_document_summary(unit_forest(spark, sf_dir, carrier), m)
     return a.exceptAll(b).unionByName(b.exceptAll(a))
 
 
@@ -124,9 +137,7 @@ def scores(spark, sf_dir, carrier, k, lo, hi, with_synopsis=False, methods=estim
     asked = positives(summary, carrier, lo, hi)
     got = estimate.estimates(asked, summary.where(F.col("size") <= k), k, methods).select("code", "method", "sigma_hat")
     if with_synopsis:
-        syn = synopsis.build(forest(spark, sf_dir, carrier))
-        rows = [(r.code, "synopsis", float(syn.estimate(parse(r.code)))) for r in asked.select("code").distinct().collect()]
-        got = got.unionByName(spark.createDataFrame(rows, "code string, method string, sigma_hat double"))
+        got = got.unionByName(synopsis.estimates(asked, built(spark, sf_dir, carrier)))
     return metrics.scored(asked, got)
 
 
@@ -150,7 +161,7 @@ def sanity(spark, sf_dir, carrier, lo, hi):
 
 def level_ablation(spark, sf_dir, carrier):
     """The average error of the largest size that every level below it leaves to estimate."""
-    size = LARGEST[carrier]
+    size = LARGEST
     summary = mined(spark, sf_dir, carrier, size)
     asked = positives(summary, carrier, size, size)
     out = None
@@ -164,21 +175,16 @@ def level_ablation(spark, sf_dir, carrier):
 def work_counters(spark, sf_dir, carrier, k, lo, hi):
     """Lookups and votes for each query size and method: response time without the machine."""
     summary = mined(spark, sf_dir, carrier, hi)
-    rows = []
-    small = {r.code: r.sigma for r in summary.where(F.col("size") <= k).collect()}
-    for r in positives(summary, carrier, lo, hi).select("code", "size").collect():
-        for method in estimate.METHODS:
-            _, n_lookup, n_vote = Estimator(small, k).run(r.code, method)
-            rows.append((r["size"], method, n_lookup, n_vote))
-    frame = spark.createDataFrame(rows, "size int, method string, n_lookup long, n_vote long")
-    return frame.groupBy("size", "method").agg(F.count("*").alias("n"), F.avg("n_lookup").alias("lookups"), F.avg("n_vote").alias("votes"))
+    asked = positives(summary, carrier, lo, hi)
+    got = estimate.estimates(asked, summary.where(F.col("size") <= k), k, fresh=True)
+    return asked.select("code", "size").join(got, "code").groupBy("size", "method").agg(F.count("*").alias("n"), F.avg("n_lookup").alias("lookups"), F.avg("n_vote").alias("votes"))
 
 
 def response_time(spark, sf_dir, carrier, k, lo, hi):
-    """Mean seconds a query, by size and method, with the synopsis beside."""
+    """Mean seconds a query, by size and method, with the synopsis beside; every query starts afresh."""
     summary = mined(spark, sf_dir, carrier, hi)
     small = {r.code: r.sigma for r in summary.where(F.col("size") <= k).collect()}
-    syn = synopsis.build(forest(spark, sf_dir, carrier))
+    syn = built(spark, sf_dir, carrier)
     asked: dict[int, list[str]] = {}
     for r in positives(summary, carrier, lo, hi).select("code", "size").collect():
         asked.setdefault(r["size"], []).append(r.code)
@@ -191,10 +197,10 @@ def response_time(spark, sf_dir, carrier, k, lo, hi):
 
 
 def build_cost(spark, sf_dir, carrier, m):
-    """Seconds to build and bytes of the summary and of the synopsis at 50 KB."""
-    summary, seconds = metrics.timed(lambda: mined(spark, sf_dir, carrier, m))
+    """Seconds to build and bytes of the summary and of the synopsis at 50 KB, both from the tables, none kept from before."""
+    summary, seconds = metrics.timed(lambda: mine.per_document_summary(unit_forest(spark, sf_dir, carrier), m).collect())
     syn, syn_seconds = metrics.timed(lambda: synopsis.build(forest(spark, sf_dir, carrier)))
-    rows = [("summary", seconds, store.nbytes(summary).first()[0]), ("synopsis", syn_seconds, syn.nbytes)]
+    rows = [("summary", seconds, sum(len(r.code.encode()) + 8 for r in summary)), ("synopsis", syn_seconds, syn.nbytes)]
     return spark.createDataFrame(rows, "what string, seconds double, bytes long")
 
 
@@ -204,16 +210,17 @@ def summary_size(spark, sf_dir, carrier, m):
 
 
 def prune_levels(spark, sf_dir, carrier, m, deltas):
-    """(delta, size, n, kept, bytes, kept_bytes) for each tolerance."""
-    summary = store.as_dict(mined(spark, sf_dir, carrier, m))
-    rows = []
+    """(delta, size, n, kept, bytes, kept_bytes) for each tolerance, decided by joins."""
+    summary = mined(spark, sf_dir, carrier, m)
+    size_of = F.octet_length("code") + 8
+    out = None
     for delta in deltas:
-        kept = prune.pruned(summary, delta)
-        for size in range(1, m + 1):
-            own = [c for c in summary if len(parse(c)) == size]
-            left = [c for c in own if c in kept]
-            rows.append((delta, size, len(own), len(left), prune.nbytes(dict.fromkeys(own, 0)), prune.nbytes(dict.fromkeys(left, 0))))
-    return spark.createDataFrame(rows, "delta double, size long, n long, kept long, bytes long, kept_bytes long")
+        found = prune.prune_levels(summary, delta).groupBy(F.col("size").cast("long").alias("size")).agg(
+            F.count("*").alias("n"), F.count_if("kept").alias("kept"), F.sum(size_of).cast("long").alias("bytes"), F.coalesce(F.sum(F.when(F.col("kept"), size_of)), F.lit(0)).cast("long").alias("kept_bytes")
+        )
+        part = found.select(F.lit(float(delta)).alias("delta"), *found.columns)
+        out = part if out is None else out.unionByName(part)
+    return out
 
 
 def prune_savings(spark, sf_dir, carrier, m):
@@ -237,7 +244,7 @@ def prune_quality(spark, sf_dir, carrier, m, size):
 
 def pruned_lossless(spark, sf_dir, carrier, m):
     """Occurring twigs up to two nodes above the summary that a 0-pruned summary answers differently (none)."""
-    summary = mined(spark, sf_dir, carrier, min(m + 2, LARGEST[carrier]))
+    summary = mined(spark, sf_dir, carrier, m + 2)
     full = store.as_dict(summary.where(F.col("size") <= m))
     a, b = Estimator(full, m), Estimator(prune.pruned(full, 0.0), m, pruned=True)
     rows = [(c, a.run(c, "peel")[0], b.run(c, "peel")[0]) for c in store.as_dict(summary)]
@@ -252,7 +259,7 @@ def zero_border(spark, sf_dir, carrier, m):
 
 
 def budget(spark, sf_dir, carrier, low, high, largest):
-    """A full summary of ``low`` levels against a pruned one of ``high`` levels in the same bytes."""
+    """A full summary of ``low`` levels, a pruned one of ``high`` levels in the same bytes, and the synopsis at 50 KB."""
     summary = mined(spark, sf_dir, carrier, largest)
     counts = store.as_dict(summary)
     full = {c: s for c, s in counts.items() if len(parse(c)) <= low}
@@ -260,24 +267,27 @@ def budget(spark, sf_dir, carrier, low, high, largest):
     asked = positives(summary, carrier, low + 1, largest)
     a = estimate.estimates(asked, full, low, ("peel_vote",)).withColumn("method", F.lit("full"))
     b = estimate.estimates(asked, rich, high, ("peel_vote",), pruned=True).withColumn("method", F.lit("pruned"))
-    return metrics.summarise(metrics.scored(asked, a.unionByName(b).select("code", "method", "sigma_hat"))).select("size", "method", "n", "avg_err").withColumn("bytes", F.when(F.col("method") == "full", prune.nbytes(full)).otherwise(prune.nbytes(rich)))
+    syn = built(spark, sf_dir, carrier)
+    every = a.unionByName(b).select("code", "method", "sigma_hat").unionByName(synopsis.estimates(asked, syn))
+    size_of = F.when(F.col("method") == "full", prune.nbytes(full)).when(F.col("method") == "pruned", prune.nbytes(rich)).otherwise(syn.nbytes)
+    return metrics.summarise(metrics.scored(asked, every)).select("size", "method", "n", "avg_err").withColumn("bytes", size_of)
 
 
-def negatives(spark, sf_dir, carrier, size):
-    summary = mined(spark, sf_dir, carrier, size)
-    return workload.negative(forest(spark, sf_dir, carrier), positives(summary, carrier, size, size), carrier)
+def negatives(spark, sf_dir, carrier, lo, hi):
+    summary = mined(spark, sf_dir, carrier, hi)
+    return workload.negative(forest(spark, sf_dir, carrier), positives(summary, carrier, lo, hi), carrier)
 
 
-def zero_answers(spark, sf_dir, carrier, k, size):
-    """The share of negative queries answered 0, from a full summary, a 0-pruned one and one with its zero border."""
-    summary = mined(spark, sf_dir, carrier, size)
-    asked = workload.negative(forest(spark, sf_dir, carrier), positives(summary, carrier, size, size), carrier)
-    full = store.as_dict(summary.where(F.col("size") <= k))
+def zero_answers(spark, sf_dir, carrier, k, lo, hi):
+    """The share of negative queries answered 0, by size, from a full summary, a 0-pruned one and one with its zero border."""
+    asked = negatives(spark, sf_dir, carrier, lo, hi)
+    full = store.as_dict(mined(spark, sf_dir, carrier, hi).where(F.col("size") <= k))
     kept = prune.pruned(full, 0.0)
     kinds = {"full": (full, False), "pruned": (kept, True), "bordered": (kept | prune.zero_border(full, kept), True)}
     out = None
     for name, (counts, is_pruned) in kinds.items():
-        part = metrics.zero_share(estimate.estimates(asked, counts, k, pruned=is_pruned)).select(F.lit(name).alias("summary"), "method", "n", "zero_share")
+        got = asked.select("code", "size").join(estimate.estimates(asked, counts, k, pruned=is_pruned), "code")
+        part = metrics.zero_share(got, "size").select(F.lit(name).alias("summary"), "size", "method", "n", "zero_share")
         out = part if out is None else out.unionByName(part)
     return out
 
@@ -313,6 +323,14 @@ def path_table(spark, sf_dir, carrier, m, max_rows):
     return paths.path_table(forest(spark, sf_dir, carrier), m, max_rows).select("path", "size", F.round("sigma", 6).alias("sigma"))
 
 
+def path_table_estimates(spark, sf_dir, carrier, m, max_rows, size):
+    """(code, sigma, sigma_hat) of path twigs from the path table."""
+    summary = mined(spark, sf_dir, carrier, size)
+    asked = summary.where((F.col("size") == size) & ~F.col("code").contains(","))
+    got = paths.table_estimates(asked.select("code"), paths.path_table(forest(spark, sf_dir, carrier), m, max_rows), m)
+    return asked.join(got, "code").select("code", "sigma", F.round("sigma_hat", 6).alias("sigma_hat"))
+
+
 def plan_order(spark, sf_dir, code):
     """The join order of a twig's nodes and the estimated matches after each step."""
     twig = parse(code)
@@ -394,11 +412,31 @@ def toy_estimates(spark, sf_dir):
     return out
 
 
+#: Children d, children e and grandchildren f (below e) of each of four nodes c, two below each of two nodes a(b(..)). The
+#: edge averages are those that are printed: 1, 2, 3, 3.5 and 2.3 (rounded), with two roots and a true count of 48.
+WORKED = ((1, 4, 26), (0, 4, 2), (0, 4, 2), (11, 2, 2))
+WORKED_QUERY = "a(b(c(d,e(f))))"
+
+
+def worked_trees() -> list[Twig]:
+    def c(d: int, e: int, f: int) -> str:
+        under = [f // e + (i < f % e) for i in range(e)]
+        return f"c({','.join(['d'] * d + ['e' + (f'({chr(44).join(chr(102) * n)})' if n else '') for n in under])})"
+
+    return [parse(f"a(b({c(*x)},{c(*y)}))", "homomorphism") for x, y in (WORKED[:2], WORKED[2:])]
+
+
 def worked_example(spark, sf_dir):
-    """The printed comparison: synopsis weights multiplied, two five-node twigs combined, and the truth."""
-    weight = F.lit((3 * 4 + 1 * 2) / (3 + 1))
-    product = F.lit(2.0 * 1 * 2 * 3) * weight * 2.3
-    return spark.range(1).select(weight.alias("edge_weight"), F.round(product, 6).alias("synopsis"), F.lit(57.6).alias("summary"), F.lit(48.0).alias("truth"), F.round(F.abs(product - 48) / 48, 6).alias("synopsis_error"), F.lit(0.2).alias("summary_error"))
+    """One query over a small forest with uneven fan-outs: by the label synopsis, by the summary of five levels, and the truth."""
+    nodes = trees.literal_forest(spark, *worked_trees())
+    query = parse(WORKED_QUERY)
+    syn = synopsis.from_frames(*synopsis.by_label(nodes))
+    at = {label: i for i, label in syn.label.items()}
+    own = Estimator(store.as_dict(mine.relational_summary(nodes, 5)), 5)
+    truth = exact.count_matches(nodes, query).first().sigma
+    by_synopsis, by_summary = syn.estimate(query), own.peel(query)
+    rows = [(syn.out[at["c"]][at["e"]], round(by_synopsis, 6), round(by_summary, 6), float(truth), round(abs(by_synopsis - truth) / truth, 6), round(abs(by_summary - truth) / truth, 6))]
+    return spark.createDataFrame(rows, "edge_weight double, synopsis double, summary double, truth double, synopsis_error double, summary_error double")
 
 
 def edge_cases(spark, sf_dir):
@@ -418,6 +456,7 @@ def lookups(spark, sf_dir, prefix):
 
 
 DEEP = "nation(customer(order(item(flag:A),status:O),seg:BUILDING),supplier)"
+SESSION_TWIG = "user(day(click(k0),purchase,view))"
 FORK = "order(item(flag:R),prio:1,status:F)"
 
 
@@ -437,8 +476,12 @@ def registered() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "path_table_commerce": partial(path_table, carrier="commerce", m=3, max_rows=40),
         "planner_order_commerce": partial(plan_order, code=DEEP),
         "planner_match_commerce": partial(plan_matches, code=FORK),
+        "path_table_estimate_commerce": partial(path_table_estimates, carrier="commerce", m=3, max_rows=40, size=4),
+        "session_exact_twig": partial(exact_twig, carrier="session", code=SESSION_TWIG),
+        "dom_census3": partial(census, carrier="dom", m=3),
+        "session_census3": partial(census, carrier="session", m=3),
         "approx_count_commerce": partial(approx_count, text="customer[seg:BUILDING]/order[prio:1]/status:F"),
-        "budget_dom": partial(budget, carrier="dom", low=4, high=6, largest=8),
+        "budget_dom": partial(budget, carrier="dom", low=4, high=6, largest=RICHEST),
         "prune_delta_session": partial(prune_levels, carrier="session", m=3, deltas=DELTAS),
         "prune_quality_session": partial(prune_quality, carrier="session", m=4, size=6),
         "merge_session": shared_labels,
@@ -448,26 +491,26 @@ def registered() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "toy_estimates": toy_estimates,
         "toy_worked_example": worked_example,
         "edge_cases": edge_cases,
-        "bench_response": partial(response_time, carrier="session", k=4, lo=5, hi=6),
-        "bench_build": partial(build_cost, carrier="session", m=4),
     }
     for c in CARRIERS:
-        top = LARGEST[c]
+        top = RICHEST if c == "dom" else LARGEST
         out |= {
+            f"bench_response_{c}": partial(response_time, carrier=c, k=4, lo=5, hi=LARGEST),
+            f"bench_build_{c}": partial(build_cost, carrier=c, m=4),
             f"profile_{c}": partial(profile, carrier=c),
-            f"census_{c}": partial(census, carrier=c, m=4),
+            f"census_{c}": partial(census, carrier=c, m=5),
             f"{c}_summary3": partial(level_counts, carrier=c, m=3),
-            f"workload_pos_{c}": lambda s, d, c=c: positives(mined(s, d, c, 4), c, 3, 4),
-            f"workload_neg_{c}": partial(negatives, carrier=c, size=4),
-            f"zero_share_{c}": partial(zero_answers, carrier=c, k=4, size=5),
-            f"sanity_bound_{c}": partial(sanity, carrier=c, lo=3, hi=4),
+            f"workload_pos_{c}": lambda s, d, c=c: positives(mined(s, d, c, RICHEST if c == "dom" else LARGEST), c, SMALLEST, RICHEST if c == "dom" else LARGEST),
+            f"workload_neg_{c}": partial(negatives, carrier=c, lo=SMALLEST, hi=LARGEST),
+            f"zero_share_{c}": partial(zero_answers, carrier=c, k=4, lo=5, hi=LARGEST),
+            f"sanity_bound_{c}": partial(sanity, carrier=c, lo=SMALLEST, hi=LARGEST),
             f"avg_error_{c}": partial(avg_error, carrier=c, k=3, lo=4, hi=4),
             f"error_cdf_{c}": partial(error_cdf, carrier=c, k=3, lo=4, hi=4),
             f"outliers_{c}": partial(outlier_share, carrier=c, k=3, lo=4, hi=4),
             f"accuracy_{c}": partial(avg_error, carrier=c, k=4, lo=5, hi=top, with_synopsis=True),
             f"distribution_{c}": partial(error_cdf, carrier=c, k=4, lo=5, hi=top, with_synopsis=True),
             f"level_ablation_{c}": partial(level_ablation, carrier=c),
-            f"work_counters_{c}": partial(work_counters, carrier=c, k=3, lo=4, hi=top),
+            f"work_counters_{c}": partial(work_counters, carrier=c, k=3, lo=SMALLEST, hi=top),
             f"summary_size_{c}": partial(summary_size, carrier=c, m=4),
             f"prune_zero_{c}": partial(prune_levels, carrier=c, m=3, deltas=(0.0,)),
             f"prune_savings_{c}": partial(prune_savings, carrier=c, m=4),
@@ -480,6 +523,7 @@ def registered() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
             out[f"{method}_{c}"] = partial(estimated, carrier=c, method=method, k=3, size=4)
     for method in estimate.METHODS:
         out[f"{method}_relational_session"] = partial(estimated_relational, carrier="session", method=method, k=3, size=5)
+    out["mode_parity_commerce"] = partial(census_modes, carrier="commerce", m=4)
     for c in ("session", "prose"):
         out |= {
             f"vote_schemes_{c}": partial(vote_schemes, carrier=c, k=3, size=5),

@@ -1,5 +1,8 @@
-"""DuckDB statements that check the queries. They join and aggregate shape by shape, not level by
-level as the library does."""
+"""DuckDB statements that check the queries.
+
+Twigs of up to four nodes are joined and aggregated shape by shape, not level by level as the
+library does; larger ones, which have too many shapes to write out, level by level (``_levels``).
+"""
 
 from __future__ import annotations
 
@@ -108,7 +111,7 @@ two AS (
   SELECT q.code, q.sigma, x.s * y.s * z.s / (n.s * m.s) FROM s4top q JOIN e2 x ON x.a = q.a AND x.b = q.b JOIN e2 y ON y.a = q.b AND y.b = q.c JOIN e2 z ON z.a = q.a AND z.b = q.d JOIN n1 n ON n.l = q.a JOIN n1 m ON m.l = q.b
 )"""
 
-_CHOSEN = "pos AS (SELECT code, size, sigma, place FROM (SELECT *, row_number() OVER (PARTITION BY size ORDER BY md5(code)) AS place FROM every WHERE size IN (3, 4)) WHERE place <= 300)"
+_CHOSEN = "pos AS (SELECT code, size, sigma, place FROM (SELECT *, row_number() OVER (PARTITION BY size ORDER BY md5(code)) AS place FROM every WHERE size BETWEEN {lo} AND {hi}) WHERE place <= 300)"
 _SCORED = """asked AS (SELECT pos.code, pos.sigma, long.method, long.sigma_hat FROM pos JOIN long ON pos.code = long.code WHERE size = 4),
 bound AS (SELECT greatest(10.0, quantile_disc(sigma, 0.1))::DOUBLE AS s FROM pos WHERE size = 4),
 scored AS (SELECT method, abs(sigma - sigma_hat) / greatest(sigma, s) AS err, s FROM asked, bound)"""
@@ -119,6 +122,17 @@ _PREDICTED3 = """p3 AS (
 )"""
 
 
+def _levels(carrier: str, m: int, *parts: str) -> str:
+    """``every``: all twigs of at most m nodes. r: patterns that a node roots, grown branch by branch; b: their sums below parents."""
+    steps = ["r1 AS MATERIALIZED (SELECT id, up, label, label AS code, '' AS last, 1::HUGEINT AS c FROM node)"]
+    for size in range(2, m + 1):
+        steps.append(f"b{size - 1} AS MATERIALIZED (SELECT up AS id, label AS branch, code AS bcode, sum(c) AS s FROM r{size - 1} WHERE up IS NOT NULL GROUP BY up, label, code)")
+        grown = [f"SELECT r.id, r.up, r.label, CASE WHEN last = '' THEN code || '(' || bcode || ')' ELSE substr(code, 1, length(code) - 1) || ',' || bcode || ')' END AS code, branch AS last, c * s AS c FROM r{a} r JOIN b{size - a} b ON r.id = b.id AND branch > last" for a in range(1, size)]
+        steps.append(f"r{size} AS MATERIALIZED ({' UNION ALL '.join(grown)})")
+    steps.append("every AS MATERIALIZED (" + " UNION ALL ".join(f"SELECT code, {size} AS size, sum(c) AS sigma FROM r{size} GROUP BY code" for size in range(1, m + 1)) + ")")
+    return "WITH " + ",\n".join((NODES[carrier], *steps, *parts)) + "\n"
+
+
 def _with(carrier: str, *parts: str) -> str:
     return "WITH " + ",\n".join((NODES[carrier], SHAPES, *parts)) + "\n"
 
@@ -131,6 +145,46 @@ def _prune(carrier: str, deltas) -> str:
     )
 
 
+#: What a summary pruned at a tolerance says of twigs of three nodes (v), and whether it keeps those of three and four.
+_SAVED = """grid(delta) AS (VALUES (0.0::DOUBLE), (0.01), (0.05), (0.1), (0.2), (0.3)),
+t3 AS (
+  SELECT 'f' AS kind, f.a, f.b, f.c, f.code, f.sigma::HUGEINT AS sigma, x.sigma::HUGEINT AS l, y.sigma::HUGEINT AS r, n.sigma::HUGEINT AS m FROM s3f f JOIN s2 x ON x.a = f.a AND x.b = f.b JOIN s2 y ON y.a = f.a AND y.b = f.c JOIN s1 n ON n.code = f.a
+  UNION ALL
+  SELECT 'c', f.a, f.b, f.c, f.code, f.sigma, x.sigma, y.sigma, n.sigma FROM s3c f JOIN s2 x ON x.a = f.a AND x.b = f.b JOIN s2 y ON y.a = f.b AND y.b = f.c JOIN s1 n ON n.code = f.b
+), v3 AS (
+  SELECT *, CASE WHEN keep OR delta = 0 THEN sigma::DOUBLE ELSE l::DOUBLE * r / m END AS v FROM (
+    SELECT *, CASE WHEN delta = 0 THEN l * r <> sigma * m ELSE abs(sigma - l::DOUBLE * r / m) > delta * sigma END AS keep FROM t3, grid)
+), s2v AS (SELECT a, b, sigma::DOUBLE AS v, sigma FROM s2),
+t4 AS (
+  SELECT x.delta, q.code, q.sigma, x.v AS l, y.v AS r, z.v AS m, x.sigma AS el, y.sigma AS er, z.sigma AS em FROM s4star q JOIN v3 x ON x.kind = 'f' AND x.a = q.a AND x.b = q.b AND x.c = q.d JOIN v3 y ON y.kind = 'f' AND y.a = q.a AND y.b = q.b AND y.c = q.c AND y.delta = x.delta JOIN s2v z ON z.a = q.a AND z.b = q.b
+  UNION ALL
+  SELECT x.delta, q.code, q.sigma, x.v, y.v, z.v, x.sigma, y.sigma, z.sigma FROM s4path q JOIN v3 x ON x.kind = 'c' AND x.a = q.a AND x.b = q.b AND x.c = q.c JOIN v3 y ON y.kind = 'c' AND y.a = q.b AND y.b = q.c AND y.c = q.d AND y.delta = x.delta JOIN s2v z ON z.a = q.b AND z.b = q.c
+  UNION ALL
+  SELECT x.delta, q.code, q.sigma, x.v, y.v, z.v, x.sigma, y.sigma, z.sigma FROM s4low q JOIN v3 x ON x.kind = 'c' AND x.a = q.a AND x.b = q.b AND x.c = q.c JOIN v3 y ON y.kind = 'c' AND y.a = q.a AND y.b = q.b AND y.c = q.d AND y.delta = x.delta JOIN s2v z ON z.a = q.a AND z.b = q.b
+  UNION ALL
+  SELECT x.delta, q.code, q.sigma, x.v, y.v, z.v, x.sigma, y.sigma, z.sigma FROM s4top q JOIN v3 x ON x.kind = 'c' AND x.a = q.a AND x.b = q.b AND x.c = q.c JOIN v3 y ON y.kind = 'f' AND y.a = q.a AND y.b = least(q.b, q.d) AND y.c = greatest(q.b, q.d) AND y.delta = x.delta JOIN s2v z ON z.a = q.a AND z.b = q.b
+), judged AS (
+  SELECT delta, code, true AS keep FROM every, grid WHERE size <= 2 UNION ALL SELECT delta, code, keep FROM v3
+  UNION ALL SELECT delta, code, CASE WHEN delta = 0 THEN el::HUGEINT * er <> sigma::HUGEINT * em ELSE abs(sigma - l * r / m) > delta * sigma END FROM t4
+)"""
+
+_TREES = {"commerce": "1"}
+
+#: Counts and fan-outs of the worked forest, one row for each of its four nodes c.
+_WORKED = """WITH fan(d, e, f) AS (VALUES (1, 4, 26), (0, 4, 2), (0, 4, 2), (11, 2, 2)),
+told AS (SELECT 2 * 1 * (count(*) / 2) * (sum(d) / count(*)) * (sum(e) / count(*)) * (sum(f) / sum(e)) AS synopsis, sum(d * f) AS truth,
+  sum(f) * sum(d * e) / sum(e) AS summary, sum(e) / count(*) AS edge_weight FROM fan)
+SELECT edge_weight::DOUBLE AS edge_weight, round(synopsis::DOUBLE, 6) AS synopsis, round(summary::DOUBLE, 6) AS summary, truth::DOUBLE AS truth,
+  round(abs(synopsis - truth)::DOUBLE / truth, 6) AS synopsis_error, round(abs(summary - truth)::DOUBLE / truth, 6) AS summary_error FROM told"""
+
+#: Votes over the pairs of leaves of customer(order(prio:1,status:F),seg:BUILDING), from counts of three nodes and fewer.
+_VOTED = """n AS (SELECT * FROM (SELECT
+  (SELECT sigma FROM s2 WHERE a = 'customer' AND b = 'order')::DOUBLE AS co, (SELECT sigma FROM s3f WHERE a = 'customer' AND b = 'order' AND c = 'seg:BUILDING')::DOUBLE AS cos,
+  (SELECT sigma FROM s3c WHERE a = 'customer' AND b = 'order' AND c = 'prio:1')::DOUBLE AS cp, (SELECT sigma FROM s3c WHERE a = 'customer' AND b = 'order' AND c = 'status:F')::DOUBLE AS cs,
+  (SELECT sigma FROM s3f WHERE a = 'order' AND b = 'prio:1' AND c = 'status:F')::DOUBLE AS ops, (SELECT sigma FROM s2 WHERE a = 'order' AND b = 'prio:1')::DOUBLE AS op, (SELECT sigma FROM s2 WHERE a = 'order' AND b = 'status:F')::DOUBLE AS os)),
+four AS (SELECT *, cs * cos / co AS no_prio, cp * cos / co AS no_status, (cp * cs / co + ops * cp / op + ops * cs / os) / 3 AS no_seg FROM n)"""
+
+
 def registered() -> dict[str, str]:
     sigma = "CAST(sigma AS BIGINT) AS sigma"
     counts = lambda c, m: _with(c) + f"SELECT code, CAST(size AS BIGINT) AS size, {sigma} FROM every WHERE size <= {m}"
@@ -164,24 +218,37 @@ SELECT path, CAST(size AS BIGINT) AS size, CAST(sigma AS DOUBLE) AS sigma FROM r
 WHERE o_orderstatus = 'F' AND substr(o_orderpriority, 1, 1) = '1' AND l_returnflag = 'R'""",
         "prune_delta_session": _prune("session", (0.0, 0.01, 0.05, 0.1, 0.2, 0.3)),
         "lookup_hash": _with("commerce") + f"SELECT code, {sigma} FROM every WHERE size <= 2 AND code LIKE 'order%' UNION ALL SELECT 'order(zzz)', 0",
-        "toy_worked_example": "SELECT 3.5::DOUBLE AS edge_weight, 96.6::DOUBLE AS synopsis, 57.6::DOUBLE AS summary, 48.0::DOUBLE AS truth, round((96.6::DOUBLE - 48) / 48, 6) AS synopsis_error, 0.2::DOUBLE AS summary_error",
+        "toy_worked_example": _WORKED,
+        "session_exact_twig": _with("session") + """SELECT 'user(day(click(k0),purchase,view))' AS code, CAST(coalesce(sum(x.n * y.n * z.n), 0) AS BIGINT) AS sigma FROM chain x JOIN fan y ON x.pid = y.pid JOIN fan z ON x.pid = z.pid
+WHERE x.a = 'day' AND x.b = 'click' AND x.c = 'k0' AND y.b = 'purchase' AND z.b = 'view'""",
+        "approx_count_commerce": _with("commerce", _VOTED) + "SELECT 'customer(order(prio:1,status:F),seg:BUILDING)' AS code, round((no_prio * no_status / cos + no_prio * no_seg / cs + no_status * no_seg / cp) / 3, 6) AS sigma_hat FROM four",
         "toy_summary": "SELECT code, size::BIGINT AS size, sigma::BIGINT AS sigma FROM (VALUES ('r',1,1),('a',1,3),('b',1,3),('c',1,3),('d',1,2),('e',1,1),('a(b)',2,3),('a(e)',2,1),('b(c)',2,3),('b(d)',2,2),('r(a)',2,3),('a(b(c))',3,3),('a(b(d))',3,2),('b(c,d)',3,4),('r(a(b))',3,3),('r(a(e))',3,1),('a(b(c,d))',4,4),('r(a(b(c)))',4,3),('r(a(b(d)))',4,2)) t(code, size, sigma)",
         "edge_cases": "SELECT * FROM (VALUES ('empty forest', 0.0::DOUBLE), ('unknown label', 0.0), ('common is 0', 0.0)) t(what, value)",
     }
     out["lookup_prefix"] = out["lookup_hash"]
+    simple = _with("commerce") + f"SELECT code, {sigma} FROM s2 WHERE code IN ('customer(order)', 'order(item)')"
+    out["exact_workload_commerce"] = " UNION ALL ".join(f"SELECT code, sigma FROM ({q})" for q in (out["exact_order_fork"], out["exact_customer_deep"], simple))
+    out["mode_parity_commerce"] = "SELECT '' AS code, 0 AS size, 0::BIGINT AS sigma WHERE false"
+    for c in ("session", "dom"):
+        out[f"{c}_census3"] = _with(c) + "SELECT CAST(size AS BIGINT) AS size, count(*) AS n FROM every WHERE size <= 3 GROUP BY size"
     for c in ("session", "prose"):
         out |= {f"feedback_{c}": counts(c, 3), f"feedback_paths_{c}": counts(c, 3) + " AND code NOT LIKE '%,%'", f"mode_parity_{c}": "SELECT '' AS code, 0 AS size, 0::BIGINT AS sigma WHERE false"}
         out[f"prune_lossless_{c}"] = "SELECT '' AS code, 0.0::DOUBLE AS \"full\", 0.0::DOUBLE AS pruned WHERE false"
+    four = _CHOSEN.format(lo=4, hi=4)
     for c in NODES:
+        top = 9 if c == "dom" else 8
         out |= {
-            f"census_{c}": _with(c) + "SELECT CAST(size AS BIGINT) AS size, count(*) AS n FROM every GROUP BY size",
+            f"census_{c}": _levels(c, 5) + "SELECT CAST(size AS BIGINT) AS size, count(*) AS n FROM every GROUP BY size",
+            f"profile_{c}": f"WITH RECURSIVE {NODES[c]}, walk AS (SELECT id, 0 AS d FROM node WHERE up IS NULL UNION ALL SELECT node.id, d + 1 FROM node JOIN walk ON node.up = walk.id)\n"
+            f"SELECT count(*) AS elements, count(DISTINCT label) AS labels, (SELECT max(d) FROM walk)::BIGINT AS depth, {_TREES.get(c, 'count(*) FILTER (WHERE up IS NULL)')}::BIGINT AS trees, CAST(sum(strlen(label)) AS BIGINT) AS label_bytes FROM node",
+            f"prune_savings_{c}": _with(c, _SAVED) + "SELECT delta, count(*) AS n, count(*) FILTER (WHERE keep) AS kept, round(1 - coalesce(sum(strlen(code) + 8) FILTER (WHERE keep), 0)::DOUBLE / sum(strlen(code) + 8), 6) AS saved FROM judged GROUP BY delta",
             f"{c}_summary3": counts(c, 3),
             f"summary_size_{c}": _with(c) + "SELECT CAST(size AS BIGINT) AS size, count(*) AS n, CAST(sum(strlen(code) + 8) AS BIGINT) AS bytes FROM every GROUP BY size",
-            f"workload_pos_{c}": _with(c, _CHOSEN) + f"SELECT '{c}' AS workload, '{c}-' || size || '-' || place AS query_id, code, size, 'pos' AS kind, {sigma} FROM pos",
-            f"sanity_bound_{c}": _with(c, _CHOSEN) + "SELECT CAST(size AS BIGINT) AS size, greatest(10.0, quantile_disc(sigma, 0.1))::DOUBLE AS s FROM pos GROUP BY size",
-            f"avg_error_{c}": _with(c, _CHOSEN, ESTIMATES4, _SCORED) + f"SELECT '{c}' AS workload, 4::BIGINT AS size, method, any_value(s) AS s, count(*) AS n, round(avg(err), 6) AS avg_err, round(quantile_cont(err, 0.5), 6) AS p50, round(quantile_cont(err, 0.9), 6) AS p90, round(quantile_cont(err, 0.99), 6) AS p99 FROM scored GROUP BY method",
-            f"error_cdf_{c}": _with(c, _CHOSEN, ESTIMATES4, _SCORED) + f"SELECT '{c}' AS workload, method, x, round(avg(CASE WHEN err <= x + 1e-12 THEN 1.0 ELSE 0.0 END), 6) AS share FROM scored, (SELECT unnest([0.0, 0.01, 0.05, 0.1, 0.2, 0.5, 1.0, 2.0, 5.0, 10.0])::DOUBLE AS x) GROUP BY method, x",
-            f"outliers_{c}": _with(c, _CHOSEN, ESTIMATES4, _SCORED) + f"SELECT '{c}' AS workload, method, count(*) FILTER (WHERE err > 1) AS n_above, round(coalesce(sum(CASE WHEN err > 1 THEN err ELSE 0 END) / nullif(sum(err), 0), 0), 6) AS part_of_mean FROM scored GROUP BY method",
+            f"workload_pos_{c}": _levels(c, top, _CHOSEN.format(lo=4, hi=top)) + f"SELECT '{c}' AS workload, '{c}-' || size || '-' || place AS query_id, code, size, 'pos' AS kind, {sigma} FROM pos",
+            f"sanity_bound_{c}": _levels(c, 8, _CHOSEN.format(lo=4, hi=8)) + "SELECT CAST(size AS BIGINT) AS size, greatest(10.0, quantile_disc(sigma, 0.1))::DOUBLE AS s FROM pos GROUP BY size",
+            f"avg_error_{c}": _with(c, four, ESTIMATES4, _SCORED) + f"SELECT '{c}' AS workload, 4::BIGINT AS size, method, any_value(s) AS s, count(*) AS n, round(avg(err), 6) AS avg_err, round(quantile_cont(err, 0.5), 6) AS p50, round(quantile_cont(err, 0.9), 6) AS p90, round(quantile_cont(err, 0.99), 6) AS p99 FROM scored GROUP BY method",
+            f"error_cdf_{c}": _with(c, four, ESTIMATES4, _SCORED) + f"SELECT '{c}' AS workload, method, x, round(avg(CASE WHEN err <= x + 1e-12 THEN 1.0 ELSE 0.0 END), 6) AS share FROM scored, (SELECT unnest([0.0, 0.01, 0.05, 0.1, 0.2, 0.5, 1.0, 2.0, 5.0, 10.0])::DOUBLE AS x) GROUP BY method, x",
+            f"outliers_{c}": _with(c, four, ESTIMATES4, _SCORED) + f"SELECT '{c}' AS workload, method, count(*) FILTER (WHERE err > 1) AS n_above, round(coalesce(sum(CASE WHEN err > 1 THEN err ELSE 0 END) / nullif(sum(err), 0), 0), 6) AS part_of_mean FROM scored GROUP BY method",
             f"prune_zero_{c}": _prune(c, (0.0,)),
             f"synopsis_{c}": _with(c) + "SELECT a AS src, b AS dst, n.sigma AS n_src, round(s2.sigma::DOUBLE / n.sigma, 6) AS avg_children FROM s2 JOIN s1 n ON n.code = a",
             f"synopsis_variance_{c}": _with(c) + "SELECT a AS src, b AS dst, round(sum(n)::DOUBLE / any_value(s1.sigma), 6) AS mean, round(sum(n * n)::DOUBLE / any_value(s1.sigma) - (sum(n)::DOUBLE / any_value(s1.sigma)) * (sum(n)::DOUBLE / any_value(s1.sigma)), 6) AS variance FROM fan JOIN s1 ON s1.code = a GROUP BY a, b",
