@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 from functools import partial
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from twigstat.functions import sql, storage
 from twigstat.functions.decompose import Estimator
 from twigstat.functions.twig import Twig, parse
 from twigstat.operators import estimate, exact, feedback, metrics, mine, paths, prune, synopsis, workload
@@ -455,6 +457,58 @@ def lookups(spark, sf_dir, prefix):
     return (store.lookup_prefix if prefix else store.lookup)(asked, summary)
 
 
+def summary_roundtrip(spark, sf_dir):
+    """One level of a summary that was written by size and read back."""
+    folder = f"{storage.shared_dir(spark)}/roundtrip-{uuid.uuid4().hex}"
+    store.save(mined(spark, sf_dir, "session", 3), folder)
+    return store.load(spark, folder, 2).select("code", F.col("size").cast("long").alias("size"), "sigma")
+
+
+def text_sinks(spark, sf_dir):
+    """The nations written as CSV, JSON and lines of text, and read back."""
+    folder = f"{storage.shared_dir(spark)}/sinks-{uuid.uuid4().hex}"
+    rows = trees.read(spark, sf_dir, "nation", "n_nationkey", "n_name").select(F.col("n_nationkey").cast("long").alias("n_nationkey"), "n_name")
+    schema = "n_nationkey long, n_name string"
+    rows.write.option("header", True).csv(f"{folder}/csv")
+    rows.write.json(f"{folder}/json")
+    rows.select(F.concat_ws("\t", "n_nationkey", "n_name")).write.text(f"{folder}/text")
+    parts = F.split("value", "\t")
+    back = {
+        "csv": spark.read.schema(schema).option("header", True).csv(f"{folder}/csv"), "json": spark.read.schema(schema).json(f"{folder}/json"),
+        "text": spark.read.text(f"{folder}/text").select(F.get(parts, F.lit(0)).cast("long").alias("n_nationkey"), F.get(parts, F.lit(1)).alias("n_name")),
+    }
+    out = None
+    for kind, part in back.items():
+        part = part.select(F.lit(kind).alias("kind"), "*")
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+def node_views(spark, sf_dir):
+    """Labels with their summary counts and their nodes, through views of both."""
+    forest(spark, sf_dir, "session").createOrReplaceTempView("node")
+    mined(spark, sf_dir, "session", 1).createOrReplaceTempView("summary")
+    return spark.sql("SELECT label, any_value(sigma) AS sigma, sum(weight) AS nodes FROM node JOIN summary ON code = label GROUP BY label")
+
+
+TEXTS = "VALUES ('b(a,c)'), ('b(c,a)'), ('r(z(y),x)') AS t(text)"
+
+
+def _sql(query):
+    def run(spark, sf_dir):
+        sql.register(spark)
+        return spark.sql(query)
+
+    return run
+
+
+def summed_maps(spark, sf_dir):
+    """Event types counted by user as maps, and the maps added up by the last digit of the user."""
+    counts = trees.read(spark, sf_dir, "events", "user_id", "event_type").groupBy("user_id", "event_type").agg(F.count("*").alias("n"))
+    maps = counts.groupBy("user_id").agg(F.map_from_entries(F.collect_list(F.struct("event_type", "n"))).alias("counts"))
+    return sql.pattern_sum(maps.withColumn("digit", F.col("user_id") % 10), "digit", "counts")
+
+
 DEEP = "nation(customer(order(item(flag:A),status:O),seg:BUILDING),supplier)"
 SESSION_TWIG = "user(day(click(k0),purchase,view))"
 FORK = "order(item(flag:R),prio:1,status:F)"
@@ -477,6 +531,14 @@ def registered() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "planner_order_commerce": partial(plan_order, code=DEEP),
         "planner_match_commerce": partial(plan_matches, code=FORK),
         "path_table_estimate_commerce": partial(path_table_estimates, carrier="commerce", m=3, max_rows=40, size=4),
+        "sink_summary_roundtrip": summary_roundtrip,
+        "sink_csv_json": text_sinks,
+        "view_node_sql": node_views,
+        "udf_twig_code": _sql(f"SELECT text, twig_code(text) AS code, twig_size(text) AS size FROM {TEXTS}"),
+        "udf_twig_size": _sql(f"SELECT text, twig_size(text) AS size FROM {TEXTS}"),
+        "udaf_pattern_sum": summed_maps,
+        "udtf_twig_subtwigs": _sql("SELECT * FROM twig_subtwigs('a(b(c),d)', 2)"),
+        "udtf_twig_pieces": _sql("SELECT * FROM twig_pieces('a(b(c),d)', 3)"),
         "session_exact_twig": partial(exact_twig, carrier="session", code=SESSION_TWIG),
         "dom_census3": partial(census, carrier="dom", m=3),
         "session_census3": partial(census, carrier="session", m=3),

@@ -185,6 +185,11 @@ _VOTED = """n AS (SELECT * FROM (SELECT
 four AS (SELECT *, cs * cos / co AS no_prio, cp * cos / co AS no_status, (cp * cs / co + ops * cp / op + ops * cs / os) / 3 AS no_seg FROM n)"""
 
 
+def session_days() -> str:
+    """Twigs of at most three nodes of the day trees of the sessions."""
+    return _with("session") + "SELECT code, CAST(size AS BIGINT) AS size, CAST(sigma AS BIGINT) AS sigma FROM every WHERE size <= 3 AND code NOT LIKE 'user%'"
+
+
 def registered() -> dict[str, str]:
     sigma = "CAST(sigma AS BIGINT) AS sigma"
     counts = lambda c, m: _with(c) + f"SELECT code, CAST(size AS BIGINT) AS size, {sigma} FROM every WHERE size <= {m}"
@@ -219,6 +224,13 @@ WHERE o_orderstatus = 'F' AND substr(o_orderpriority, 1, 1) = '1' AND l_returnfl
         "prune_delta_session": _prune("session", (0.0, 0.01, 0.05, 0.1, 0.2, 0.3)),
         "lookup_hash": _with("commerce") + f"SELECT code, {sigma} FROM every WHERE size <= 2 AND code LIKE 'order%' UNION ALL SELECT 'order(zzz)', 0",
         "toy_worked_example": _WORKED,
+        "sink_summary_roundtrip": counts("session", 3) + " AND size = 2",
+        "sink_csv_json": "SELECT kind, n_nationkey::BIGINT AS n_nationkey, n_name FROM nation, (VALUES ('csv'), ('json'), ('text')) k(kind)",
+        "view_node_sql": _with("session") + f"SELECT code AS label, {sigma}, {sigma.replace('AS sigma', 'AS nodes')} FROM s1",
+        "udf_twig_code": "SELECT * FROM (VALUES ('b(a,c)', 'b(a,c)', 3::BIGINT), ('b(c,a)', 'b(a,c)', 3), ('r(z(y),x)', 'r(x,z(y))', 4)) t(text, code, size)",
+        "udaf_pattern_sum": "SELECT (user_id % 10)::BIGINT AS key, event_type AS code, count(*) AS n FROM events GROUP BY 1, 2",
+        "udtf_twig_subtwigs": "SELECT * FROM (VALUES ('a(b)'), ('a(d)'), ('b(c)')) t(code)",
+        "udtf_twig_pieces": "SELECT * FROM (VALUES (0, 'a(b(c))', ''), (1, 'a(b,d)', 'a(b)')) t(place, piece, overlap)",
         "session_exact_twig": _with("session") + """SELECT 'user(day(click(k0),purchase,view))' AS code, CAST(coalesce(sum(x.n * y.n * z.n), 0) AS BIGINT) AS sigma FROM chain x JOIN fan y ON x.pid = y.pid JOIN fan z ON x.pid = z.pid
 WHERE x.a = 'day' AND x.b = 'click' AND x.c = 'k0' AND y.b = 'purchase' AND z.b = 'view'""",
         "approx_count_commerce": _with("commerce", _VOTED) + "SELECT 'customer(order(prio:1,status:F),seg:BUILDING)' AS code, round((no_prio * no_status / cos + no_prio * no_seg / cs + no_status * no_seg / cp) / 3, 6) AS sigma_hat FROM four",
@@ -226,6 +238,7 @@ WHERE x.a = 'day' AND x.b = 'click' AND x.c = 'k0' AND y.b = 'purchase' AND z.b
         "edge_cases": "SELECT * FROM (VALUES ('empty forest', 0.0::DOUBLE), ('unknown label', 0.0), ('common is 0', 0.0)) t(what, value)",
     }
     out["lookup_prefix"] = out["lookup_hash"]
+    out["udf_twig_size"] = out["udf_twig_code"].replace("SELECT *", "SELECT text, size")
     simple = _with("commerce") + f"SELECT code, {sigma} FROM s2 WHERE code IN ('customer(order)', 'order(item)')"
     out["exact_workload_commerce"] = " UNION ALL ".join(f"SELECT code, sigma FROM ({q})" for q in (out["exact_order_fork"], out["exact_customer_deep"], simple))
     out["mode_parity_commerce"] = "SELECT '' AS code, 0 AS size, 0::BIGINT AS sigma WHERE false"

@@ -1,8 +1,8 @@
 """Keeping counts up to date from a stream of events.
 
 Counts are additive over disjoint trees. A (user, day) tree closes when the watermark passes the
-end of its day; then its twigs are mined once and added to the summary. Events that come later
-than the watermark allows are dropped by the engine, since a closed tree cannot grow.
+end of its day; then its twigs are mined once and added to the summary. Events of a closed tree are
+dropped, since it cannot grow; ``split_late`` keeps them apart.
 """
 
 from __future__ import annotations
@@ -14,6 +14,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from twigstat.functions.storage import shared_dir
 from twigstat.operators import feedback
 from twigstat.operators.mine import SUMMARY, mine_rows
 
@@ -74,11 +75,14 @@ def closed_day_twigs(events: DataFrame, m: int) -> DataFrame:
             found, _ = mine_rows(_day_tree([(t, k, n) for (t, k), n in sorted(counts.items())]), m)
             yield pd.DataFrame([(c, s, n) for (c, s), n in found.items()], columns=["code", "size", "sigma"])
             return
+        end = int((pd.Timestamp(key[1]) + pd.Timedelta(days=1)).timestamp() * 1000)
+        if end <= state.getCurrentWatermarkMs():  # late rows of a closed tree
+            return
         for part in parts:
             for (t, k), n in part.groupby(["event_type", "k"]).size().items():
                 counts[t, int(k)] = counts.get((t, int(k)), 0) + int(n)
         state.update(("\n".join(f"{t}\t{k}" for t, k in counts), ",".join(map(str, counts.values()))))
-        state.setTimeoutTimestamp(int((pd.Timestamp(key[1]) + pd.Timedelta(days=1)).timestamp() * 1000))
+        state.setTimeoutTimestamp(end)
 
     rows = events.withWatermark("ts", WATERMARK).select("user_id", F.to_date("ts").alias("day"), "ts", "event_type", F.floor(F.get_json_object("props", "$.k").cast("int") / 20).cast("int").alias("k"))
     return rows.groupBy("user_id", "day").applyInPandasWithState(update, SUMMARY, "kinds string, counts string", "append", "EventTimeTimeout")
@@ -99,8 +103,40 @@ def merged(spark: SparkSession, folder: str) -> DataFrame:
     return feedback.merge(found.select("code", "size", "sigma").limit(0), found.select("code", "size", "sigma"))
 
 
-def batch_rows(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:
-    """All rows that a stream yields over the files there are now, as a table."""
-    query = stream.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start()
+def split_late(folder: str) -> Callable[[DataFrame, int], None]:
+    """A foreachBatch sink that parts each batch (with ``ts``) into ``fresh`` and ``late`` rows below ``folder``.
+
+    Late are rows older than the greatest time of all earlier batches less the watermark: those that
+    the engine would drop, since their trees are closed. A batch that is run again replaces its rows.
+    """
+
+    def sink(batch: DataFrame, number: int) -> None:
+        spark = batch.sparkSession
+        batch.agg(F.max("ts").alias("top"), F.count("*").alias("n")).write.mode("overwrite").parquet(f"{folder}/marks/batch={number}")
+        marks = spark.read.schema("top timestamp, n long, batch long").parquet(f"{folder}/marks")
+        top = marks.where(F.col("batch") < number).agg(F.max("top").alias("top"))
+        dated = batch.crossJoin(F.broadcast(top)).withColumn("is_late", F.coalesce(F.col("ts") < F.expr(f"top - interval {WATERMARK}"), F.lit(False))).drop("top")
+        for name, late in (("fresh", False), ("late", True)):
+            dated.where(F.col("is_late") == late).drop("is_late").write.mode("overwrite").parquet(f"{folder}/{name}/batch={number}")
+
+    return sink
+
+
+def run_to_end(stream: DataFrame, sink: Callable[[DataFrame, int], None], folder: str, mode: str = "append") -> None:
+    """Run a stream over the files there are now; its checkpoint lies below ``folder``."""
+    query = stream.writeStream.foreachBatch(sink).outputMode(mode).option("checkpointLocation", f"{folder}/checkpoint").trigger(availableNow=True).start()
     query.awaitTermination()
-    return stream.sparkSession.table(name)
+
+
+def batch_rows(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:
+    """All rows that a stream yields over the files there are now, as a table in the shared folder: each batch of an
+    append stream, the last one of a complete stream."""
+    spark = stream.sparkSession
+    folder = f"{shared_dir(spark)}/{name}"
+    schema = stream.schema
+
+    def sink(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{folder}/rows/batch={number if mode == 'append' else 0}")
+
+    run_to_end(stream, sink, folder, mode)
+    return spark.read.schema(schema).parquet(f"{folder}/rows").select(schema.names)
