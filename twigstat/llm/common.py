@@ -140,16 +140,21 @@ def lowest(rows: DataFrame, group: str, most: int) -> DataFrame:
     return once.withColumn("_rank", F.row_number().over(order)).where(F.col("_rank") <= most).drop("_rank", "_hash")
 
 
+def give_back() -> None:
+    """Return freed memory to the system: workers live on between stages and would keep it."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim:
+        trim(0)
+
+
 def tidy(run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
-    """``run`` for mapInArrow that gives freed memory back when its partition ends: workers live on
-    between stages and would keep it."""
+    """``run`` for mapInArrow that gives freed memory back when its partition ends."""
 
     def wrapped(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        pa.set_memory_pool(pa.system_memory_pool())
         yield from run(batches)
-        pa.default_memory_pool().release_unused()
-        trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
-        if trim:
-            trim(0)
+        give_back()
 
     return wrapped
 

@@ -2,16 +2,17 @@
 
 Text is cut at the vocabulary's special strings and by its word pattern. Each block of texts
 (``BLOCK_BYTES`` or one longer text) becomes a list of its distinct words and, for every word of its
-texts, that word's place in the list. The lists of all blocks make the table of distinct words:
-each is encoded once, and the ids go back to the blocks by a join on the word. There the places
-become ids. Decoding joins the distinct ids of a run of rows with the table of pieces, whose size
-is the vocabulary's, and puts the pieces in the order of the ids.
-
-Scale: what is shuffled is a block's list (some 5 to 15 % of its words), the ids on their way back
-and the packed places, under one and a half times the Parquet input; no text is. The most frequent
-word has one row a block. Blocks are made in two branches of the plan, so the rows must come in the
-same order when they are read again, as those of a table do; a block that doesn't find all its
-words raises an error. Special strings never mix with ordinary words: the pattern cuts them.
+texts, that word's place in the list. The lists of all blocks make the table of distinct words. It is
+dealt out by a hash of the word, so that each word is encoded once, in the task that has its part of
+the table; the ids join the blocks again by block and place, and there the places become ids.
+Decoding joins the distinct ids of a run of rows with the table of pieces, whose size is the
+vocabulary's, and puts the pieces in the order of the ids.
+
+Scale: what is shuffled is a block's list (some 5 to 15 % of its words), its ids on their way back
+and the places, all packed (a row for each block and part of the table); no text is. The most
+frequent word goes once for each block. A task holds its part of the table, a block, or a run of
+rows. Blocks are made in two branches of the plan, so the rows must come in the same order when
+they are read again, as those of a table do; a block that doesn't find all its words raises an error.
 """
 
 from __future__ import annotations
@@ -20,7 +21,10 @@ import hashlib
 import json
 import re
 import unicodedata
+import zlib
 from collections.abc import Iterator
+from functools import cached_property
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -31,7 +35,9 @@ from pyspark.sql import types as T
 from twigstat.llm import common
 
 #: Bytes of text in a block, and ids that are decoded at a time.
-BLOCK_BYTES, RUN_IDS = 32 << 20, 1 << 20
+BLOCK_BYTES, RUN_IDS = 8 << 20, 1 << 19
+#: Fewest and most parts of the table of distinct words; between them, the session's shuffle partitions.
+MIN_PARTS, MAX_PARTS = 16, 4096
 #: From this code point on two Unicode versions may class a character differently: the tokenizer itself cuts such texts.
 _SETTLED = 0x240
 _LETTER, _NUMBER, _SPACE, _OTHER = range(4)
@@ -88,19 +94,31 @@ def word_starts(raw: np.ndarray, bounds: np.ndarray) -> np.ndarray:
 
 
 class Codec:
-    """One vocabulary: cuts text into words, merges words, and has the pieces of ids."""
+    """One vocabulary: cuts text into words, merges words, and has the pieces of ids.
 
-    def __init__(self, path: str):
-        from tokenizers import Tokenizer
+    What a task doesn't use is not kept: workers live on and share an executor's memory.
+    """
 
-        self._tokenizer = Tokenizer.from_file(path)
-        self._letters = byte_letters()
-        self.special = {t.content: i for i, t in self._tokenizer.get_added_tokens_decoder().items()}
+    def __init__(self, path: str):
+        self._path = path
+        with open(path, "rb") as file:
+            self.special = {t["content"]: t["id"] for t in json.load(file)["added_tokens"]}
         found = "|".join(re.escape(s) for s in sorted(self.special, key=len, reverse=True))
         self._cut = re.compile(f"({found})") if found else None
-        byte_of = {c: b for b, c in enumerate(self._letters)}
-        self.pieces = {i: piece.encode() if piece in self.special else bytes(byte_of[c] for c in piece) for piece, i in self._tokenizer.get_vocab(with_added_tokens=True).items()}
-        self._merge = self._merger()
+
+    @cached_property
+    def _tokenizer(self):
+        from tokenizers import Tokenizer
+
+        return Tokenizer.from_file(self._path)
+
+    def pieces(self) -> dict[int, bytes]:
+        """The bytes of every id."""
+        byte_of = {c: b for b, c in enumerate(byte_letters())}
+        with open(self._path, "rb") as file:
+            vocabulary = json.load(file)["model"]["vocab"]
+        every = {i: bytes(byte_of[c] for c in piece) for piece, i in vocabulary.items() if piece not in self.special}
+        return every | {i: piece.encode() for piece, i in self.special.items()}
 
     def split(self, text: str) -> list[str]:
         """The words and special strings of a text, in order."""
@@ -129,20 +147,23 @@ class Codec:
         each = [self.words(raw[a:b], np.array([0, b - a])) for a, b in zip(bounds, bounds[1:], strict=False)]
         return pa.concat_arrays([w for w, _ in each]), np.concatenate([n for _, n in each])
 
-    def _merger(self):
+    @cached_property
+    def _merge(self):
         """A function from a word to its ids.
 
         Where every merge makes a higher id than the merge before it, merging by rank is merging
         by id, for which the vocabulary's bytes are enough; else the tokenizer merges itself.
         """
-        model = json.loads(self._tokenizer.to_str())["model"]
+        with open(self._path, "rb") as file:
+            model = json.load(file)["model"]
         made = [model["vocab"]["".join(m if isinstance(m, list) else m.split(" "))] for m in model["merges"]]
         if made == sorted({*made}) and not model.get("ignore_merges"):
             import tiktoken
 
-            ranks = {self.pieces[i]: i for i in model["vocab"].values() if i not in self.special.values()}
+            own = {*self.special.values()}
+            ranks = {piece: i for i, piece in self.pieces().items() if i not in own}
             return tiktoken.Encoding("words", pat_str=r"(?s).+", mergeable_ranks=ranks, special_tokens={}).encode_ordinary
-        own, letters = self._tokenizer.model, self._letters
+        own, letters = self._tokenizer.model, byte_letters()
         return lambda word: [t.id for t in own.tokenize("".join([letters[b] for b in word.encode()]))]
 
     def merge(self, word: str) -> list[int]:
@@ -219,22 +240,29 @@ def _blocks(batches: Iterator[pa.RecordBatch], own: Codec) -> Iterator[_Block]:
 
 
 _KEY = "k1 long, k2 long"
-#: Words that are sent on at a time.
-_SENT = 20_000
 
 
-def _block_words(docs: DataFrame, path: str) -> DataFrame:
-    """(k1, k2, place, word): the distinct words of every block."""
+def _block_words(docs: DataFrame, path: str, parts: int) -> DataFrame:
+    """(part, k1, k2, places, words, sizes, n): the distinct words of every block that fall into each
+    part of the table, and how far each one's place is from the one before."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for block in _blocks(batches, codec(path)):
             a, b, words = block.close()
-            for lo in range(0, len(words), _SENT):
-                part = words.slice(lo, _SENT)
-                n = len(part)
-                yield pa.RecordBatch.from_arrays([pa.array(np.full(n, a)), pa.array(np.full(n, b)), pa.array(np.arange(lo, lo + n, dtype=np.int32)), part], names=["k1", "k2", "place", "word"])
-
-    return docs.mapInArrow(common.tidy(run), f"{_KEY}, place int, word string")
+            if not len(words):
+                continue
+            part = np.fromiter((zlib.crc32(w.encode()) % parts for w in words.to_pylist()), np.int64, len(words))
+            order = np.argsort(part, kind="stable")
+            dealt = words.take(pa.array(order))
+            ends, data = np.frombuffer(dealt.buffers()[1], np.int32)[: len(words) + 1], dealt.buffers()[2]
+            found, first = np.unique(part[order], return_index=True)
+            rows = []
+            for p, lo, hi in zip(found.tolist(), first, [*first[1:], len(words)], strict=True):
+                steps = np.diff(order[lo:hi], prepend=0)
+                rows.append((p, a, b, packed(steps), pa.compress(data[ends[lo] : ends[hi]], codec="zstd", asbytes=True), packed(np.diff(ends[lo : hi + 1])), hi - lo))
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), (pa.int32(), pa.int64(), pa.int64(), pa.binary(), pa.binary(), pa.binary(), pa.int32()), strict=True)], names=["part", "k1", "k2", "places", "words", "sizes", "n"])
+
+    return docs.mapInArrow(common.tidy(run), f"part int, {_KEY}, places binary, words binary, sizes binary, n int")
 
 
 def _block_places(docs: DataFrame, path: str, schema: T.StructType) -> DataFrame:
@@ -255,38 +283,87 @@ def _block_places(docs: DataFrame, path: str, schema: T.StructType) -> DataFrame
     return docs.mapInArrow(common.tidy(run), T.StructType([*key, T.StructField("rows", T.ArrayType(schema))]))
 
 
-def encode_words(words: DataFrame, path: str) -> DataFrame:
-    """(word, ids) of every distinct word."""
+def _word_ids(words: DataFrame, path: str) -> DataFrame:
+    """(k1, k2, places, n, counts, ids, distinct): the ids of the words of each block and part, and which
+    ids these are. A task has all rows of its parts of the table, so it encodes every word once."""
 
-    @F.arrow_udf("array<int>")
-    def merged(column: pa.Array) -> pa.Array:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = codec(path)
-        return pa.array([own.merge(w) for w in column.to_pylist()], pa.list_(pa.int32()))
-
-    # every column is used, so that this and the join that takes the ids back read one shuffle
-    distinct = words.groupBy("word").agg(*(F.count(c).alias(c) for c in words.columns if c != "word"))
-    return distinct.where(" + ".join(c for c in words.columns if c != "word") + " > 0").select("word", merged("word").alias("ids"))
-
-
-def _with_ids(left: pa.Table, right: pa.Table, names: list[str]) -> pa.Table:
-    """The rows of a block with their ids; ``left``: its parts, ``right``: ids by place."""
+        table: dict[str, list[int]] = {}
+        for batch in batches:
+            counts, ids, distinct = [], [], []
+            for blob, lengths, n in zip(batch.column("words"), batch.column("sizes"), batch.column("n").to_pylist(), strict=True):
+                ends = np.concatenate([[0], np.cumsum(unpacked(lengths.as_py(), n))])
+                data = pa.decompress(blob.as_buffer(), int(ends[-1]), codec="zstd")
+                met = pa.LargeStringArray.from_buffers(n, pa.py_buffer(ends.astype(np.int64)), data).to_pylist()
+                lists = [table[w] if w in table else table.setdefault(w, own.merge(w)) for w in met]
+                counts.append(packed(np.array([*map(len, lists)], np.uint32)))
+                flat = np.array([*chain.from_iterable(lists)], np.uint32)
+                ids.append(packed(flat))
+                distinct.append(np.unique(flat).astype(np.int32))
+            yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in ("k1", "k2", "places", "n")), pa.array(counts, pa.binary()), pa.array(ids, pa.binary()), pa.array(distinct, pa.list_(pa.int32()))], names=["k1", "k2", "places", "n", "counts", "ids", "distinct"])
+
+    return words.mapInArrow(common.tidy(run), f"{_KEY}, places binary, n int, counts binary, ids binary, distinct array<int>")
+
+
+def _with_pieces(words: DataFrame, path: str) -> DataFrame:
+    """``words`` with a row for each of their distinct ids after them: (k1, k2, id, piece), all else null."""
+    ids = F.explode(F.concat(F.array(F.lit(None).cast("int")), "distinct")).alias("id")
+    rows = words.select(*words.columns, ids)
+    own = [F.when(F.col("id").isNull(), F.col(c)).alias(c) for c in ("places", "n", "counts", "ids")]
+    return rows.select("k1", "k2", *own, "id").join(F.broadcast(piece_table(words.sparkSession, path)), "id", "left").select("k1", "k2", "places", "n", "counts", "ids", "id", "piece")
+
+
+def _with_ids(left: pa.Table, right: pa.Table, names: list[str], decoded: bool) -> Iterator[pa.RecordBatch]:
+    """The rows of a block with their ids, and with the text that these make if ``decoded``; ``left``: its
+    parts, ``right``: ids by place, and the pieces of the block's ids."""
     n = left.column("n")[0].as_py() if len(left) else 0
-    place, first = np.unique(right.column("place").to_numpy(), return_index=True)
-    if len(place) != n:
+    if decoded:
+        known, first = np.unique(right.column("id").drop_null().to_numpy(), return_index=True)
+        pieces = right.filter(pa.compute.is_valid(right.column("id"))).column("piece").combine_chunks().take(pa.array(first))
+        right = right.filter(pa.compute.is_null(right.column("id")))
+    many, begin, flat, at = np.full(n, -1), np.zeros(n, np.int64), [np.zeros(0, np.int64)], 0
+    for steps, size, counts, ids in zip(right.column("places"), right.column("n").to_pylist(), right.column("counts"), right.column("ids"), strict=True):
+        place, own = np.cumsum(unpacked(steps.as_py(), size)), unpacked(counts.as_py(), size)
+        if place[-1] >= n:
+            break
+        many[place], begin[place] = own, at + np.cumsum(own) - own
+        flat.append(unpacked(ids.as_py(), int(own.sum())))
+        at += int(own.sum())
+    if (many < 0).any() or len(flat) <= len(right):
         raise ValueError("a block was cut otherwise when its rows were read again; write them to a table first")
-    lists = right.column("ids").combine_chunks().take(pa.array(first))
-    flat, ends = lists.flatten().to_numpy(), lists.offsets.to_numpy().astype(np.int64)
-    begin, many = ends[:-1] - ends[0], np.diff(ends)
-    out = []
+    every = np.concatenate(flat)
     for blob, counts, rows in zip(left.column("places"), left.column("counts"), left.column("rows"), strict=True):
         counts = counts.values.to_numpy()
         places = unpacked(blob.as_py(), int(counts.sum()))
         sizes = many[places]
         before = np.concatenate([[0], np.cumsum(sizes)])
-        ids = flat[np.repeat(begin[places] - before[:-1], sizes) + np.arange(before[-1])]
-        to = before[np.concatenate([[0], np.cumsum(counts)])].astype(np.int32)
-        out.append(pa.Table.from_arrays([*rows.values.flatten(), pa.ListArray.from_arrays(pa.array(to), pa.array(ids.astype(np.int32)))], names=[*names, "ids"]))
-    return pa.concat_tables(out)
+        ids = every[np.repeat(begin[places] - before[:-1], sizes) + np.arange(before[-1])]
+        to = before[np.concatenate([[0], np.cumsum(counts)])]
+        columns = [*rows.values.flatten(), pa.ListArray.from_arrays(pa.array(to, pa.int32()), pa.array(ids, pa.int32()))]
+        yield pa.RecordBatch.from_arrays([*columns, _texts(ids, to, known, pieces)] if decoded else columns, names=[*names, "ids", *(["text"] if decoded else [])])
+
+
+def _encoded(docs: DataFrame, path: str, keep: tuple[str, ...], decoded: bool) -> DataFrame:
+    """The columns ``keep`` and ``ids`` of every row, and ``text`` as decoded from the ids if asked.
+
+    Both at once need one Python worker for a task, whose memory executors can spare.
+    """
+    rows = docs.select(*keep, common.text_or_empty().alias("text"))
+    schema = T.StructType(rows.schema.fields[:-1])
+    parts = min(max(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), MIN_PARTS), MAX_PARTS)
+    back = _word_ids(_block_words(rows, path, parts).repartition("part"), path)
+    back = _with_pieces(back, path) if decoded else back.drop("distinct")
+    names = [*keep]
+    out = T.StructType([*schema.fields, T.StructField("ids", T.ArrayType(T.IntegerType())), *([T.StructField("text", T.StringType())] if decoded else [])])
+
+    def joined(left: pa.Table, right: pa.Table) -> pa.Table:
+        try:
+            return pa.Table.from_batches(_with_ids(left, right, names, decoded))
+        finally:
+            common.give_back()
+
+    return _block_places(rows, path, schema).groupBy("k1", "k2").cogroup(back.groupBy("k1", "k2")).applyInArrow(joined, out)
 
 
 def encode(docs: DataFrame, path: str | None = None, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
@@ -296,23 +373,19 @@ def encode(docs: DataFrame, path: str | None = None, keep: tuple[str, ...] = ("d
     A null text is empty and has no ids; rows that repeat are each encoded; an empty table gives
     none. Other columns are ignored, one named ``ids`` too.
     """
-    path = path or default_path()
-    rows = docs.select(*keep, common.text_or_empty().alias("text"))
-    schema = T.StructType(rows.schema.fields[:-1])
-    named = _block_words(rows, path).repartition("word")
-    back = named.join(encode_words(named, path), "word").select("k1", "k2", "place", "ids")
-    parts = _block_places(rows, path, schema)
-    names = [*keep]
-    to_ids = lambda left, right: _with_ids(left, right, names)
-    return parts.groupBy("k1", "k2").cogroup(back.groupBy("k1", "k2")).applyInArrow(to_ids, T.StructType([*schema.fields, T.StructField("ids", T.ArrayType(T.IntegerType()))]))
+    return _encoded(docs, path or default_path(), keep, decoded=False)
 
 
 def piece_table(spark: SparkSession, path: str) -> DataFrame:
     """(id, piece) of the vocabulary; its size bounds the table."""
-    pieces = codec(path).pieces
+    pieces = codec(path).pieces()
     return spark.createDataFrame(pa.table({"id": pa.array(pieces, pa.int32()), "piece": pa.array(pieces.values(), pa.binary())}))
 
 
+#: What a run adds to its rows: how many rows and ids it has, and the id of a row that stands for one.
+_RUN = [T.StructField(name, T.IntegerType()) for name in ("_rows", "_ids", "_id")]
+
+
 def _spread(batch: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
     """Runs of rows: first the rows, then one row for each of their distinct ids (column ``id``)."""
     lists = batch.column("ids").fill_null([])
@@ -326,22 +399,23 @@ def _spread(batch: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([*columns, *counted, pa.concat_arrays([pa.nulls(n, pa.int32()), pa.array(ids, pa.int32())])], names=[*batch.schema.names, "_rows", "_ids", "_id"])
 
 
+def _texts(ids: np.ndarray, ends: np.ndarray, known: np.ndarray, pieces: pa.Array) -> pa.Array:
+    """The texts that stretches of ids make: their pieces in a row. ``known`` is sorted; an id without a piece makes none."""
+    found = pieces.fill_null(b"").cast(pa.large_binary()).take(pa.array(np.searchsorted(known, ids)))
+    cuts = np.frombuffer(found.buffers()[1], np.int64)[ends] if len(ids) else np.zeros(len(ends), np.int64)
+    texts = pa.LargeBinaryArray.from_buffers(pa.large_binary(), len(ends) - 1, [None, pa.py_buffer(cuts), found.buffers()[2] or pa.py_buffer(b"")])
+    try:
+        return texts.cast(pa.string())
+    except pa.ArrowInvalid:  # ids that end within a character
+        return pa.array([t.decode("utf-8", "replace") for t in texts.to_pylist()], pa.string())
+
+
 def _sewn(run: pa.Table, n: int, names: list[str]) -> pa.RecordBatch:
-    """The rows of a run with the text that the pieces of their ids make; unknown ids have no piece."""
+    """The rows of a run with the text of their ids."""
     rows, pieces = run.slice(0, n), run.slice(n)
     lists = rows.column("ids").combine_chunks().fill_null([])
-    ids, ends = lists.flatten().to_numpy(), lists.offsets.to_numpy().astype(np.int64)
-    known = pieces.column("_id").to_numpy()
-    found = pieces.column("piece").combine_chunks().fill_null(b"").cast(pa.large_binary())
-    all_pieces = found.take(pa.array(np.searchsorted(known, ids)))
-    data = all_pieces.buffers()[2] or pa.py_buffer(b"")
-    at = np.frombuffer(all_pieces.buffers()[1], np.int64)[: len(ids) + 1] if len(ids) else np.zeros(1, np.int64)
-    cuts = at[ends - ends[0]].astype(np.int64)
-    texts = pa.LargeBinaryArray.from_buffers(pa.large_binary(), n, [None, pa.py_buffer(cuts), data])
-    try:
-        texts = texts.cast(pa.string())
-    except pa.ArrowInvalid:  # ids that end within a character
-        texts = pa.array([t.decode("utf-8", "replace") for t in texts.to_pylist()], pa.string())
+    ends = lists.offsets.to_numpy().astype(np.int64)
+    texts = _texts(lists.flatten().to_numpy(), ends - ends[0], pieces.column("_id").to_numpy(), pieces.column("piece").combine_chunks())
     return pa.RecordBatch.from_arrays([*(rows.column(c).combine_chunks() for c in names), texts], names=[*names, "text"])
 
 
@@ -351,15 +425,15 @@ def decode(encoded: DataFrame, path: str | None = None) -> DataFrame:
 
     The join with the pieces keeps the order of the rows, which is checked as they are put together.
     """
-    path = path or default_path()
     encoded = encoded.drop("text")
-    names = encoded.columns
-    extra = T.StructType.fromDDL("_rows int, _ids int, _id int")
 
     def spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             yield from _spread(batch)
 
+    fields, names = encoded.schema.fields, encoded.columns
+    runs = encoded.mapInArrow(common.tidy(spread), T.StructType([*fields, *_RUN]))
+
     def sew(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: pa.Table | None = None
         for batch in batches:
@@ -373,9 +447,8 @@ def decode(encoded: DataFrame, path: str | None = None) -> DataFrame:
         if held is not None and held.num_rows:
             raise ValueError("a run is not whole")
 
-    runs = encoded.mapInArrow(common.tidy(spread), T.StructType([*encoded.schema.fields, *extra]))
-    met = runs.join(F.broadcast(piece_table(encoded.sparkSession, path).withColumnRenamed("id", "_id")), "_id", "left").select(*runs.columns, "piece")
-    return met.mapInArrow(common.tidy(sew), T.StructType([*encoded.schema.fields, T.StructField("text", T.StringType())]))
+    met = runs.join(F.broadcast(piece_table(runs.sparkSession, path or default_path()).withColumnRenamed("id", "_id")), "_id", "left").select(*runs.columns, "piece")
+    return met.mapInArrow(common.tidy(sew), T.StructType([*fields, T.StructField("text", T.StringType())]))
 
 
 def tokenized(docs: DataFrame, path: str | None = None) -> DataFrame:
@@ -387,13 +460,13 @@ def tokenized(docs: DataFrame, path: str | None = None) -> DataFrame:
     """
     kept = [c for c in docs.columns if c not in ("text", "ids", "n_tokens", "round_trip")]
     digest = F.sha2(common.text_or_empty(), 256)
-    both = decode(encode(docs.select(*kept, "text", digest.alias("_sha256")), path, (*kept, "_sha256")), path)
+    both = _encoded(docs.select(*kept, "text", digest.alias("_sha256")), path or default_path(), (*kept, "_sha256"), decoded=True)
     return both.select(*kept, "ids", F.size("ids").cast("long").alias("n_tokens"), (F.sha2("text", 256) == F.col("_sha256")).alias("round_trip"))
 
 
 def round_trip(docs: DataFrame, path: str | None = None) -> DataFrame:
     """doc_id, n_tokens and digests of the ids and of the text decoded from them."""
-    both = decode(encode(docs, path), path)
+    both = _encoded(docs, path or default_path(), ("doc_id",), decoded=True)
     joined = F.array_join(F.col("ids").cast("array<string>"), ",")
     return both.select("doc_id", F.size("ids").cast("long").alias("n_tokens"), F.sha2(joined, 256).alias("ids_sha256"), F.sha2("text", 256).alias("decoded_sha256"))
 
