@@ -300,7 +300,7 @@ def test_the_pipeline_against_brute_force(spark, small, library):
     got = {r.doc_id: r for r in corpus_pipeline.run(spark, small).collect()}
     profiles = language.fit(table)
     rows = [(r.doc_id, r.text) for r in table.collect()]
-    rows = [(i, t) for i, t in rows if (p := profiles.predict([t or ""]))[0][0] != "und" and p[1][0] >= language.REJECT_BELOW]
+    rows = [(i, t) for i, t in rows if (p := profiles.predict([t or ""]))[0][0] != "und" and (p[1][0] >= language.REJECT_BELOW or sum(map(str.isalpha, t)) < language.TELLING_LETTERS)]
     heads = components(rows)
     rows = [(i, t) for i, t in rows if heads[i] == i]
     items = [r.text.lower().split() for r in common.table(spark, small, "benchmark").collect()]

@@ -123,14 +123,18 @@ MAX_GROUPS = 10_000
 def thinned(rows: DataFrame, group: str, key: list[str], most: int) -> DataFrame:
     """``rows`` with the hash of ``key`` as ``_hash``, less those whose hash is too high to be among the
     ``most`` lowest of their group: some ``4 * most`` distinct keys of each group are left, of however many.
+
+    Distinct keys are counted by a sketch, so that rows which repeat push no others out; its error is a
+    few percent, far within the factor of four.
     """
-    counts = rows.groupBy(group).count().limit(MAX_GROUPS + 1).collect()
+    rows = rows.withColumn("_hash", F.xxhash64(*key))
+    counts = rows.groupBy(group).agg(F.approx_count_distinct("_hash")).limit(MAX_GROUPS + 1).collect()
     if len(counts) > MAX_GROUPS:
         raise ValueError(f"over {MAX_GROUPS} values of {group}")
     top = (1 << 63) - 1
     limits = [(r[0], top if r[1] <= 4 * most + 100 else int((4 * most + 100) / r[1] * (1 << 64)) - (1 << 63)) for r in counts]
     cut = rows.sparkSession.createDataFrame(limits, f"{group} {dict(rows.dtypes)[group]}, _limit long")
-    return rows.withColumn("_hash", F.xxhash64(*key)).join(F.broadcast(cut), group).where("_hash <= _limit").drop("_limit")
+    return rows.join(F.broadcast(cut), group).where("_hash <= _limit").drop("_limit")
 
 
 def lowest(rows: DataFrame, group: str, most: int) -> DataFrame:

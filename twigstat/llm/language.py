@@ -28,8 +28,8 @@ DIMENSIONS = 1024
 SYMBOLS = 128
 #: Bound of the training sample, texts of each language.
 PER_LANGUAGE = 500
-#: A cosine below this is no language that was learned.
-REJECT_BELOW = 0.1
+#: A cosine below this is no language that was learned, if the text has letters enough to tell.
+REJECT_BELOW, TELLING_LETTERS = 0.1, 20
 UNDETERMINED = "und"
 _CHUNK_CHARS = 250_000
 
@@ -154,8 +154,10 @@ def predict(docs: DataFrame, profiles: Profiles) -> DataFrame:
 
 
 def accepted(docs: DataFrame, profiles: Profiles, below: float = REJECT_BELOW) -> DataFrame:
-    """The rows in a learned language: neither ``und`` nor with a cosine under ``below``. All columns stay."""
+    """The rows in a learned language: not ``und``, and with a cosine of ``below`` or more or too few letters
+    to tell. All columns stay."""
     place = docs.columns.index("text")
+    learned = lambda text, lang, score: lang != UNDETERMINED and (score >= below or sum(map(str.isalpha, text)) < TELLING_LETTERS)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -164,7 +166,7 @@ def accepted(docs: DataFrame, profiles: Profiles, below: float = REJECT_BELOW) -
                 keep = []
                 for part in _chunks([t or "" for t in rows.column(place).to_pylist()]):
                     langs, scores = profiles.predict(part)
-                    keep += [lang != UNDETERMINED and score >= below for lang, score in zip(langs, scores, strict=True)]
+                    keep += [learned(*x) for x in zip(part, langs, scores, strict=True)]
                 yield rows.filter(pa.array(keep, pa.bool_()))
 
     return docs.mapInArrow(common.tidy(run), docs.schema)
