@@ -13,7 +13,7 @@ from twigstat import registry
 from twigstat.functions import sql
 from twigstat.functions.decompose import Estimator
 from twigstat.functions.twig import Twig, parse
-from twigstat.operators import exact, feedback, mine, paths, prune, synopsis
+from twigstat.operators import exact, feedback, mine, paths, prune, synopsis, workload
 from twigstat.plans import experiments, planner
 from twigstat.sources import html, trees
 
@@ -100,6 +100,13 @@ def test_mining_by_joins_stops_at_the_byte_limit(forest):
     assert mine.build_summary(forest, 4, "relational", max_bytes=limit).agg({"size": "max"}).first()[0] == 2
 
 
+def test_negatives_looked_up_and_counted_agree(spark, forest, counts):
+    frame = spark.createDataFrame([(c, len(parse(c)), s) for c, s in counts.items()], mine.SUMMARY)
+    asked = workload.positive(frame, "w", range(4, 7), 40)
+    found = workload.negative(forest, asked, "w", summary=frame).collect()
+    assert found == workload.negative(forest, asked, "w").collect() and len(found) > 5 and not any(r.code in counts for r in found)
+
+
 def naive_merges(labels, sizes, links, steps):
     """Least-cost merges, every cost worked out anew."""
     n = len(labels)

@@ -42,11 +42,16 @@ def mutated(code: str, labels: list[tuple[str, int]], n_replace: int = 1, seed:
     return twig.code if twig.code != parse(code).code else None
 
 
-def negative(nodes: DataFrame, queries: DataFrame, name: str, n_replace: int = 1) -> DataFrame:
-    """Mutations of ``queries`` that occur nowhere."""
+def negative(nodes: DataFrame, queries: DataFrame, name: str, n_replace: int = 1, summary: DataFrame | None = None) -> DataFrame:
+    """Mutations of ``queries`` that occur nowhere: they are counted in ``nodes``, or looked up in a ``summary``
+    that has every occurring twig of their sizes. (Queries are a bounded sample.)"""
     spark = nodes.sparkSession
     labels = sorted((r.label, r.n) for r in nodes.groupBy("label").agg(F.sum("weight").alias("n")).collect())
     drawn = {mutated(r.code, labels, n_replace) for r in queries.select("code").collect()} - {None}
-    counted = exact.count_many(nodes, [parse(c) for c in sorted(drawn)]) if drawn else spark.createDataFrame([], "code string, sigma long")
-    none = [r.code for r in counted.where("sigma = 0").collect()]
+    if summary is not None:
+        asked = spark.createDataFrame([(c,) for c in sorted(drawn)], "code string")
+        none = [r.code for r in asked.join(summary.select("code"), "code", "left_anti").collect()]
+    else:
+        counted = exact.count_many(nodes, [parse(c) for c in sorted(drawn)]) if drawn else spark.createDataFrame([], "code string, sigma long")
+        none = [r.code for r in counted.where("sigma = 0").collect()]
     return spark.createDataFrame([(name, f"{name}-neg-{i}", c, len(parse(c)), "neg", 0) for i, c in enumerate(sorted(none))], SCHEMA)

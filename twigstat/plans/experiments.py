@@ -277,7 +277,7 @@ def budget(spark, sf_dir, carrier, low, high, largest):
 
 def negatives(spark, sf_dir, carrier, lo, hi):
     summary = mined(spark, sf_dir, carrier, hi)
-    return workload.negative(forest(spark, sf_dir, carrier), positives(summary, carrier, lo, hi), carrier)
+    return workload.negative(forest(spark, sf_dir, carrier), positives(summary, carrier, lo, hi), carrier, summary=summary)
 
 
 def zero_answers(spark, sf_dir, carrier, k, lo, hi):
