@@ -152,12 +152,18 @@ def give_back() -> None:
         trim(0)
 
 
+#: What modules keep between the batches of a partition: tables by name, emptied when it ends.
+kept_in_task: list[dict] = []
+
+
 def tidy(run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
-    """``run`` for mapInArrow that gives freed memory back when its partition ends."""
+    """``run`` for mapInArrow that drops its modules' tables and gives freed memory back when its partition ends."""
 
     def wrapped(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         pa.set_memory_pool(pa.system_memory_pool())
         yield from run(batches)
+        for table in kept_in_task:
+            table.clear()
         give_back()
 
     return wrapped
@@ -187,6 +193,7 @@ def steps(offsets: np.ndarray, limit: int = STEP_BYTES) -> Iterator[tuple[int, i
 
 
 _powers: dict[str, np.ndarray] = {}
+kept_in_task.append(_powers)
 
 
 def _power_tables(n: int) -> tuple[np.ndarray, np.ndarray]:

@@ -22,9 +22,9 @@ import json
 import re
 import unicodedata
 import zlib
+from array import array
 from collections.abc import Iterator
 from functools import cached_property
-from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -36,6 +36,8 @@ from twigstat.llm import common
 
 #: Bytes of text in a block, and ids that are decoded at a time.
 BLOCK_BYTES, RUN_IDS = 8 << 20, 1 << 19
+#: Bytes of text that are cut at a time, and words that are dealt out at a time.
+STEP_BYTES, DEALT_WORDS = 1 << 19, 1 << 14
 #: Fewest and most parts of the table of distinct words; between them, the session's shuffle partitions.
 MIN_PARTS, MAX_PARTS = 16, 4096
 #: From this code point on two Unicode versions may class a character differently: the tokenizer itself cuts such texts.
@@ -171,6 +173,7 @@ class Codec:
 
 
 _codecs: dict[str, Codec] = {}
+common.kept_in_task.append(_codecs)
 
 
 def codec(path: str) -> Codec:
@@ -193,30 +196,35 @@ def unpacked(blob: bytes, n: int) -> np.ndarray:
 
 
 class _Block:
-    """Texts on their way into a block: the distinct words so far, and each part's places."""
+    """Texts on their way into a block: each part's distinct words and places. Words stay in Arrow buffers, which
+    take a fifth of the memory of a dictionary of strings; no text is kept."""
 
     def __init__(self):
-        self.table: dict[str, int] = {}
+        self.words: list[pa.Array] = []
         self.parts: list[tuple[np.ndarray, np.ndarray, pa.RecordBatch]] = []
         self.size = 0
 
     def add(self, words: pa.Array, counts: np.ndarray, rows: pa.RecordBatch, size: int) -> None:
         coded = words.dictionary_encode()
-        table = self.table
-        own = np.array([table.setdefault(w, len(table)) for w in coded.dictionary.to_pylist()], np.int64)
-        self.parts.append((own[coded.indices.to_numpy()].astype(np.uint32), counts, rows))
+        self.words.append(coded.dictionary)
+        self.parts.append((coded.indices.to_numpy().astype(np.uint32), counts, rows))
         self.size += size
 
     def close(self) -> tuple[int, int, pa.Array]:
         """The block's key and its words, the frequent ones first; the places follow that order."""
-        many = np.zeros(len(self.table), np.int64)
-        for places, _, _ in self.parts:
-            many += np.bincount(places, minlength=len(many))
+        ends = np.cumsum([0, *map(len, self.words)])
+        coded = pa.concat_arrays(self.words).dictionary_encode()
+        self.words = []
+        own = coded.indices.to_numpy()
+        many = np.zeros(len(coded.dictionary), np.int64)
+        for (places, _, _), lo, hi in zip(self.parts, ends, ends[1:], strict=False):
+            many += np.bincount(own[lo:hi], np.bincount(places, minlength=hi - lo), len(many)).astype(np.int64)
         order = np.argsort(-many, kind="stable")
         rank = np.empty(len(many), np.uint32)
         rank[order] = np.arange(len(many), dtype=np.uint32)
-        self.parts = [(rank[places], counts, rows) for places, counts, rows in self.parts]
-        words = pa.array(self.table, pa.string()).take(pa.array(order))
+        for i, (places, counts, rows) in enumerate(self.parts):
+            self.parts[i] = (rank[own[ends[i] : ends[i + 1]]][places], counts, rows)
+        words = coded.dictionary.cast(pa.string()).take(pa.array(order))
         digest = hashlib.blake2b(digest_size=16)
         for buffer in words.buffers()[1:]:
             digest.update(buffer or b"")
@@ -229,9 +237,10 @@ def _blocks(batches: Iterator[pa.RecordBatch], own: Codec) -> Iterator[_Block]:
     block = _Block()
     for batch in batches:
         offsets, raw = common.string_buffers(batch.column(batch.num_columns - 1))
-        for lo, hi in common.steps(offsets):
+        kept = batch.select(range(batch.num_columns - 1))
+        for lo, hi in common.steps(offsets, STEP_BYTES):
             words, counts = own.words(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo])
-            block.add(words, counts, batch.slice(lo, hi - lo), int(offsets[hi] - offsets[lo]))
+            block.add(words, counts, kept.slice(lo, hi - lo), int(offsets[hi] - offsets[lo]))
             if block.size >= BLOCK_BYTES:
                 yield block
                 block = _Block()
@@ -251,7 +260,7 @@ def _block_words(docs: DataFrame, path: str, parts: int) -> DataFrame:
             a, b, words = block.close()
             if not len(words):
                 continue
-            part = np.fromiter((zlib.crc32(w.encode()) % parts for w in words.to_pylist()), np.int64, len(words))
+            part = np.fromiter((zlib.crc32(w.encode()) % parts for i in range(0, len(words), DEALT_WORDS) for w in words.slice(i, DEALT_WORDS).to_pylist()), np.int64, len(words))
             order = np.argsort(part, kind="stable")
             dealt = words.take(pa.array(order))
             ends, data = np.frombuffer(dealt.buffers()[1], np.int32)[: len(words) + 1], dealt.buffers()[2]
@@ -272,7 +281,7 @@ def _block_places(docs: DataFrame, path: str, schema: T.StructType) -> DataFrame
         for block in _blocks(batches, codec(path)):
             a, b, words = block.close()
             for places, counts, rows in block.parts:
-                kept = pa.StructArray.from_arrays([rows.column(i) for i in range(rows.num_columns - 1)], names=rows.schema.names[:-1])
+                kept = pa.StructArray.from_arrays(rows.columns, names=rows.schema.names)
                 one = lambda values: pa.ListArray.from_arrays(pa.array([0, len(values)], pa.int32()), values)
                 yield pa.RecordBatch.from_arrays(
                     [pa.array([a]), pa.array([b]), pa.array([len(words)], pa.int32()), pa.array([packed(places)], pa.binary()), one(pa.array(counts, pa.int32())), one(kept)],
@@ -289,16 +298,16 @@ def _word_ids(words: DataFrame, path: str) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = codec(path)
-        table: dict[str, list[int]] = {}
+        table: dict[str, bytes] = {}
         for batch in batches:
             counts, ids, distinct = [], [], []
             for blob, lengths, n in zip(batch.column("words"), batch.column("sizes"), batch.column("n").to_pylist(), strict=True):
                 ends = np.concatenate([[0], np.cumsum(unpacked(lengths.as_py(), n))])
                 data = pa.decompress(blob.as_buffer(), int(ends[-1]), codec="zstd")
                 met = pa.LargeStringArray.from_buffers(n, pa.py_buffer(ends.astype(np.int64)), data).to_pylist()
-                lists = [table[w] if w in table else table.setdefault(w, own.merge(w)) for w in met]
-                counts.append(packed(np.array([*map(len, lists)], np.uint32)))
-                flat = np.array([*chain.from_iterable(lists)], np.uint32)
+                lists = [table[w] if w in table else table.setdefault(w, array("I", own.merge(w)).tobytes()) for w in met]
+                counts.append(packed(np.fromiter(map(len, lists), np.uint32, n) // 4))
+                flat = np.frombuffer(b"".join(lists), np.uint32)
                 ids.append(packed(flat))
                 distinct.append(np.unique(flat).astype(np.int32))
             yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in ("k1", "k2", "places", "n")), pa.array(counts, pa.binary()), pa.array(ids, pa.binary()), pa.array(distinct, pa.list_(pa.int32()))], names=["k1", "k2", "places", "n", "counts", "ids", "distinct"])
