@@ -3,6 +3,9 @@
 A pattern rooted at a node grows by one branch whose label follows its last branch's, so each
 pattern is made exactly once, and only from branches that exist below the node. Counts of
 branches below a node are summed before they are joined, so matches are never enumerated.
+
+A row with ``per`` above 1 stands for that many nodes of one label which differ in the children of one
+label at most; its counts and those of its children are sums over them, and each further branch divides by ``per``.
 """
 
 from __future__ import annotations
@@ -21,8 +24,12 @@ def _escaped(label: str) -> Column:
 
 
 def _seed(nodes: DataFrame, wide: bool = False) -> DataFrame:
-    one = F.lit(1).cast("decimal(38,0)" if wide else "long")
-    return nodes.select("node_id", "parent_id", "mult", "weight", _escaped("label").alias("code"), "label", F.lit("").alias("last"), one.alias("c"))
+    one = F.col("per") if "per" in nodes.columns else F.lit(1)
+    return nodes.select("node_id", "parent_id", "mult", "weight", *_per(nodes), _escaped("label").alias("code"), "label", F.lit("").alias("last"), one.cast("decimal(38,0)" if wide else "long").alias("c"))
+
+
+def _per(nodes: DataFrame) -> list[str]:
+    return ["per"] if "per" in nodes.columns else []
 
 
 def _times(count: Column, copies: str, wide: bool) -> Column:
@@ -37,7 +44,10 @@ def _lift(rooted: DataFrame, wide: bool = False) -> DataFrame:
 
 def _extend(rooted: DataFrame, below: DataFrame, wide: bool = False) -> DataFrame:
     grown = F.when(F.col("last") == "", F.concat("code", F.lit("("), "branch_code", F.lit(")"))).otherwise(F.concat(F.expr("substring(code, 1, length(code) - 1)"), F.lit(","), "branch_code", F.lit(")")))
-    return rooted.join(below, "node_id").where("branch > last").select("node_id", "parent_id", "mult", "weight", grown.alias("code"), "label", F.col("branch").alias("last"), _times(F.col("c"), "s", wide).alias("c"))
+    found = _times(F.col("c"), "s", wide).alias("c")
+    shared = _per(rooted)
+    out = rooted.join(below, "node_id").where("branch > last").select("node_id", "parent_id", "mult", "weight", *shared, grown.alias("code"), "label", F.col("branch").alias("last"), found)
+    return out.withColumn("c", F.expr("c div per").cast(out.schema["c"].dataType)) if shared else out
 
 
 def _count(rooted: DataFrame, size: int, wide: bool = False) -> DataFrame:
@@ -54,7 +64,7 @@ def relational_summary(nodes: DataFrame, m: int, max_bytes: int | None = None, w
     work, out = Tables(nodes.sparkSession, "mine"), Tables(nodes.sparkSession, "summary")
     counts, used = None, 0
     try:
-        rooted, lifted = [_seed(work.add(nodes.select("node_id", "parent_id", "mult", "weight", "label"), "nodes"), wide)], []
+        rooted, lifted = [_seed(work.add(nodes.select("node_id", "parent_id", "mult", "weight", "label", *_per(nodes)), "nodes"), wide)], []
         for size in range(1, m + 1):
             if size > 1:
                 lifted.append(work.add(_lift(rooted[-1], wide), f"below{size - 1}"))
@@ -79,9 +89,9 @@ Counts = dict[tuple[str, int], int]
 Below = dict[int, dict[str, Counts]]
 
 
-def mine_rows(nodes: list[tuple[int, int | None, str, int, int]], m: int, given: Below | None = None) -> tuple[Counts, dict[int, Counts]]:
+def mine_rows(nodes: list[tuple], m: int, given: Below | None = None) -> tuple[Counts, dict[int, Counts]]:
     """Counts of the (code, size) patterns of at most m nodes in trees given as (node_id, parent_id, label, mult,
-    weight) rows, and those that each root without a parent row roots.
+    weight) rows, with ``per`` in a sixth place or 1, and those that each root without a parent row roots.
 
     ``given``: by node, what is already known of children that are not among the rows: label ->
     (code, size) -> count of branches.
@@ -100,20 +110,21 @@ def mine_rows(nodes: list[tuple[int, int | None, str, int, int]], m: int, given:
         stack += below.get(i, ())
     rooted: dict[int, Counts] = {}
     for i in reversed(order):
-        _, _, label, _, weight = row[i]
+        _, _, label, _, weight, *more = row[i]
+        per = more[0] if more else 1
         name = label.replace("\\", "\\\\").replace("(", "\\(").replace(")", "\\)").replace(",", "\\,")
         branches: dict[str, Counts] = {k: dict(v) for k, v in given.get(i, {}).items()} if given else {}
         for c in below.get(i, ()):
             mine = branches.setdefault(row[c][2], {})
             for key, n in rooted.pop(c).items():
                 mine[key] = mine.get(key, 0) + n * row[c][3]
-        found = {("", 1): 1}
+        found = {("", 1): per}
         for branch in sorted(branches):
             for (code, size), n in [*found.items()]:
                 for (sub, k), s in branches[branch].items():
                     if size + k <= m:
                         key = (f"{code},{sub}" if code else sub, size + k)
-                        found[key] = found.get(key, 0) + n * s
+                        found[key] = found.get(key, 0) + n * s // per
         rooted[i] = {(f"{name}({code})" if code else name, size): n for (code, size), n in found.items()}
         for key, n in rooted[i].items():
             out[key] = out.get(key, 0) + n * weight
@@ -123,8 +134,8 @@ def mine_rows(nodes: list[tuple[int, int | None, str, int, int]], m: int, given:
 _ROWS = ("node_id", "parent_id", "label", "mult", "weight")
 
 
-def _rows(t: pa.Table) -> list[tuple[int, int | None, str, int, int]]:
-    return [*zip(*(t.column(c).to_pylist() for c in _ROWS), strict=True)]
+def _rows(t: pa.Table) -> list[tuple]:
+    return [*zip(*(t.column(c).to_pylist() for c in (*_ROWS, *(["per"] if "per" in t.column_names else []))), strict=True)]
 
 
 def _summary_table(found: Counts) -> pa.Table:
