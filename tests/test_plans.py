@@ -26,6 +26,13 @@ def test_against_duckdb(spark, small, name):
     assert _shown(registry.QUERIES[name](spark, small).toPandas()) == _shown(db.execute(registry.ORACLES[name]).df())
 
 
+def test_edge_cases_read_the_events(spark, small):
+    found = registry.QUERIES["edge_cases"](spark, small)
+    db = duckdb.connect()
+    db.execute(f"CREATE VIEW events AS SELECT * FROM '{small}/events.parquet'")
+    assert "events.parquet" in " ".join(found.inputFiles()) and _shown(found.toPandas()) == _shown(db.execute(registry.ORACLES["edge_cases"]).df())
+
+
 def test_commerce_scan_reads_only_its_columns(spark, small):
     plan = trees.commerce_forest(spark, small)._jdf.queryExecution().toString()
     assert "l_extendedprice" not in plan.split("== Physical Plan ==")[1]
