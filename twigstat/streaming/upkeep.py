@@ -79,8 +79,9 @@ def closed_day_twigs(events: DataFrame, m: int) -> DataFrame:
         if end <= state.getCurrentWatermarkMs():  # late rows of a closed tree
             return
         for part in parts:
-            for (t, k), n in part.groupby(["event_type", "k"]).size().items():
-                counts[t, int(k)] = counts.get((t, int(k)), 0) + int(n)
+            for t, k in zip(part["event_type"].to_list(), part["k"].to_list(), strict=True):
+                if t is not None and k is not None and k == k:  # a null k comes as a NaN
+                    counts[t, int(k)] = counts.get((t, int(k)), 0) + 1
         state.update(("\n".join(f"{t}\t{k}" for t, k in counts), ",".join(map(str, counts.values()))))
         state.setTimeoutTimestamp(end)
 
