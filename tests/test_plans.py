@@ -72,3 +72,18 @@ def test_late_rows_and_repeats_are_dropped(spark, tmp_path):
         os.utime(next((tmp_path / f"b{i}").glob("*.parquet")), (1_700_000_000 + i, 1_700_000_000 + i))
     stream = upkeep.events_stream(spark, str(tmp_path / "b*"))
     assert sorted(r.event_id for r in upkeep.batch_rows(upkeep.deduplicated(stream), "late").collect()) == [1, 2, 4]
+
+
+def test_closed_days_are_mined_by_groups_of_users(spark, tmp_path):
+    rows = [(u, t, f'{{"k": {10 * (u % 9)}}}') for u in range(700) for t in ("view", "a\nb")[: 1 + u % 2]]
+    rows += [(None, "view", '{"k": 1}'), (None, "view", '{"k": 2}'), (-5, None, "{}"), (2**53 + 1, "view", "{}"), (2**53, "view", '{"k": 1}')]
+    events = spark.createDataFrame([(i, *r) for i, r in enumerate(rows)], "event_id long, user_id long, event_type string, props string").withColumn("ts", F.expr("timestamp_ntz '2024-01-01 08:00:00'"))
+    late = events.limit(3)
+    last = events.limit(1).withColumn("ts", F.expr("timestamp_ntz '2024-02-01 08:00:00'"))
+    for i, part in enumerate((events, last, late)):
+        part.withColumn("value", F.lit(1.0)).select(*(f.name for f in upkeep.EVENTS)).coalesce(1).write.parquet(str(tmp_path / f"b{i}"))
+        os.utime(next((tmp_path / f"b{i}").glob("*.parquet")), (1_700_000_000 + i, 1_700_000_000 + i))
+    got = upkeep.batch_rows(upkeep.closed_day_twigs(upkeep.events_stream(spark, str(tmp_path / "b*")), 2), f"grouped-{tmp_path.name}")
+    found = {r.code: (r.sigma, r.n) for r in got.groupBy("code").agg(F.sum("sigma").alias("sigma"), F.count("*").alias("n")).collect()}
+    assert found["day"][0] == 704 and 0 < found["day"][1] <= upkeep.USER_GROUPS
+    assert {c: s for c, (s, _) in found.items() if not c.startswith("k")} == {"day": 704, "view": 703, "a\nb": 350, "day(view)": 703, "day(a\nb)": 350} | {f"{t}(k{k})": s for t in ("view", "a\nb") for k in range(5) if (s := sum(t == r[1] and int(r[2][6:-1]) // 20 == k for r in rows if "k" in r[2]))}

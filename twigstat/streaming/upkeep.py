@@ -7,7 +7,9 @@ dropped, since it cannot grow; ``split_late`` keeps them apart.
 
 from __future__ import annotations
 
-from collections.abc import Callable, Iterator
+import json
+from collections import Counter
+from collections.abc import Callable, Iterable, Iterator
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
@@ -53,40 +55,58 @@ def click_then_purchase(events: DataFrame) -> DataFrame:
     return clicks.join(buys, F.expr("cu = bu and bt > ct and bt <= ct + interval 1 hour")).select("click", "purchase")
 
 
-def _day_tree(types: list[tuple[str, int, int]]) -> list[tuple[int, int | None, str, int, int]]:
-    """day > event type > k0 to k4 of one user's day, from (event_type, k class, copies)."""
-    rows: list[tuple[int, int | None, str, int, int]] = [(0, None, "day", 1, 1)]
-    for i, (kind, k, n) in enumerate(types):
-        rows += [(2 * i + 1, 0, kind, n, n), (2 * i + 2, 2 * i + 1, f"k{k}", 1, n)]
+def _day_trees(trees: Iterable[tuple[tuple[tuple[str, int], ...], int]]) -> list[tuple[int, int | None, str, int, int]]:
+    """Day trees, each day > event type > k0 to k4, from the copies of each event type and k class (parted by a tab) and the
+    number of trees that are alike."""
+    rows: list[tuple[int, int | None, str, int, int]] = []
+    for kinds, alike in trees:
+        day = len(rows)
+        rows.append((day, None, "day", 1, alike))
+        for kind, n in kinds:
+            name, k = kind.rsplit("\t", 1)
+            rows += [(len(rows), day, name, n, n * alike), (len(rows) + 1, len(rows), f"k{k}", 1, n * alike)]
     return rows
 
 
+#: Groups into which the users of a day are dealt; part of the state's key, so it must not change between runs of a stream.
+USER_GROUPS = 256
+#: Different day trees that are mined at once.
+TREES = 1000
+
+
 def closed_day_twigs(events: DataFrame, m: int) -> DataFrame:
-    """(code, size, sigma) of every closed (user, day) tree, kept as state until its day is over."""
+    """(code, size, sigma) of all closed (user, day) trees, kept as state until their day is over.
+
+    A call of Python costs far more than a tree of a few rows, so one call keeps and mines the trees of a group of
+    users: sigma is summed over the trees of a group and a day, which close together.
+    """
 
     def update(key: tuple, parts: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
-        counts: dict[tuple[str, int], int] = {}
-        if state.exists:
-            for kind, n in zip(state.get[0].split("\n"), state.get[1].split(","), strict=True):
-                name, k = kind.rsplit("\t", 1)
-                counts[name, int(k)] = int(n)
         if state.hasTimedOut:
+            closed = [*Counter(tuple(sorted(kinds.items())) for _, kinds in json.loads(state.get[0])).items()]
             state.remove()
-            found, _ = mine_rows(_day_tree([(t, k, n) for (t, k), n in sorted(counts.items())]), m)
+            found: dict[tuple[str, int], int] = {}
+            for lo in range(0, len(closed), TREES):
+                for code, n in mine_rows(_day_trees(closed[lo : lo + TREES]), m)[0].items():
+                    found[code] = found.get(code, 0) + n
             yield pd.DataFrame([(c, s, n) for (c, s), n in found.items()], columns=["code", "size", "sigma"])
             return
         end = int((pd.Timestamp(key[1]) + pd.Timedelta(days=1)).timestamp() * 1000)
-        if end <= state.getCurrentWatermarkMs():  # late rows of a closed tree
+        if end <= state.getCurrentWatermarkMs():  # late rows of closed trees
             return
+        trees: dict[str | None, dict[str, int]] = dict(json.loads(state.get[0])) if state.exists else {}
         for part in parts:
-            for t, k in zip(part["event_type"].to_list(), part["k"].to_list(), strict=True):
-                if t is not None and k is not None and k == k:  # a null k comes as a NaN
-                    counts[t, int(k)] = counts.get((t, int(k)), 0) + 1
-        state.update(("\n".join(f"{t}\t{k}" for t, k in counts), ",".join(map(str, counts.values()))))
+            for user, kind in zip(part["user"].to_list(), part["kind"].to_list(), strict=True):
+                kinds = trees.setdefault(user, {})
+                if kind is not None:
+                    kinds[kind] = kinds.get(kind, 0) + 1
+        state.update((json.dumps([*trees.items()]),))
         state.setTimeoutTimestamp(end)
 
-    rows = events.withWatermark("ts", WATERMARK).select("user_id", F.to_date("ts").alias("day"), "ts", "event_type", F.floor(F.get_json_object("props", "$.k").cast("int") / 20).cast("int").alias("k"))
-    return rows.groupBy("user_id", "day").applyInPandasWithState(update, SUMMARY, "kinds string, counts string", "append", "EventTimeTimeout")
+    k = F.floor(F.get_json_object("props", "$.k").cast("int") / 20).cast("int").cast("string")
+    # ids as text: a null among them would make floats of the others
+    rows = events.withWatermark("ts", WATERMARK).select(F.pmod(F.xxhash64("user_id"), F.lit(USER_GROUPS)).alias("users"), F.to_date("ts").alias("day"), "ts", F.col("user_id").cast("string").alias("user"), F.concat("event_type", F.lit("\t"), k).alias("kind"))
+    return rows.where("day is not null").groupBy("users", "day").applyInPandasWithState(update, SUMMARY, "trees string", "append", "EventTimeTimeout")
 
 
 def merge_into(folder: str) -> Callable[[DataFrame, int], None]:
