@@ -8,6 +8,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from twigstat import registry
+from twigstat.functions import storage
 from twigstat.operators import estimate, mine
 from twigstat.sources import trees
 from twigstat.streaming import upkeep
@@ -87,3 +88,12 @@ def test_closed_days_are_mined_by_groups_of_users(spark, tmp_path):
     found = {r.code: (r.sigma, r.n) for r in got.groupBy("code").agg(F.sum("sigma").alias("sigma"), F.count("*").alias("n")).collect()}
     assert found["day"][0] == 704 and 0 < found["day"][1] <= upkeep.USER_GROUPS
     assert {c: s for c, (s, _) in found.items() if not c.startswith("k")} == {"day": 704, "view": 703, "a\nb": 350, "day(view)": 703, "day(a\nb)": 350} | {f"{t}(k{k})": s for t in ("view", "a\nb") for k in range(5) if (s := sum(t == r[1] and int(r[2][6:-1]) // 20 == k for r in rows if "k" in r[2]))}
+
+
+def test_events_of_several_files_are_one_batch_of_the_stream(spark, small, tmp_path):
+    spark.read.parquet(f"{small}/events.parquet").repartition(3).write.parquet(str(tmp_path / "events.parquet"))
+    for name in ("stream_summary_merge", "stream_watermark_late"):
+        one, several = (sorted(map(tuple, registry.QUERIES[name](spark, d).collect())) for d in (small, str(tmp_path)))
+        assert one == several
+    folder = max(glob.glob(f"{storage.shared_dir(spark).removeprefix('file:')}/slices-*"), key=os.path.getmtime)
+    assert len(glob.glob(f"{folder}/*.parquet")) > 2

@@ -25,13 +25,17 @@ def _rows(stream, mode="complete"):
 
 
 def _sliced(spark, sf_dir):
-    """The events as a stream of two files: all of them, then late copies of the first hundred and one event long after."""
+    """The events as a stream of two batches: all of them, then late copies of the first hundred and one event long after."""
     folder = f"{storage.shared_dir(spark)}/slices-{uuid.uuid4().hex}"
     events = spark.read.parquet(f"{sf_dir}/events.parquet").select([f.name for f in upkeep.EVENTS])
     last = events.orderBy(F.desc("ts"), F.desc("event_id")).limit(1).withColumn("ts", (F.col("ts") + F.expr("interval 10 days")).cast("timestamp_ntz")).withColumn("user_id", F.lit(-1).cast("long"))
-    for part in (events, events.orderBy("ts", "event_id").limit(100).withColumn("event_id", F.col("event_id") + 10**9), last):
-        part.select([F.col(f.name).cast(f.dataType) for f in upkeep.EVENTS]).coalesce(1).write.mode("append").parquet(folder)
-    return upkeep.events_stream(spark, folder)
+    late = events.orderBy("ts", "event_id").limit(100).withColumn("event_id", F.col("event_id") + 10**9)
+    cast = lambda part: part.select([F.col(f.name).cast(f.dataType) for f in upkeep.EVENTS])
+    cast(events).write.parquet(folder)
+    # a batch takes the oldest files first, as many as the events have
+    files = len(spark.read.schema(upkeep.EVENTS).parquet(folder).inputFiles())
+    cast(late).unionAll(cast(last)).coalesce(1).write.mode("append").parquet(folder)
+    return upkeep.events_stream(spark, folder, files)
 
 
 def late_rows(spark, sf_dir):
