@@ -178,11 +178,16 @@ def _compare_block(table: pa.Table, percent: int) -> pa.Table:
     hashes, ends = lists.flatten().to_numpy(), lists.offsets.to_numpy()
     ends = ends - ends[0]
     n = np.diff(ends)
-    _, ids = np.unique(hashes, return_inverse=True)
-    row = np.repeat(np.arange(len(n)), n)
     overlap = np.zeros((len(n), len(n)), np.float32)
-    order = np.argsort(ids, kind="stable")
-    ids, row = ids[order], row[order]
+    order = np.argsort(hashes, kind="stable")
+    # the ids are numbers of equal hashes in ascending order; a block of long texts has millions, so copies go at once
+    row = np.repeat(np.arange(len(n), dtype=np.int32), n)[order]
+    ids = hashes[order]
+    del order
+    fresh = ids[1:] != ids[:-1]
+    ids = np.zeros(len(ids), np.int32)
+    np.cumsum(fresh, dtype=np.int32, out=ids[1:])
+    del fresh
     width = 4096
     for at in range(0, int(ids[-1]) + 1 if len(ids) else 0, width):
         lo, hi = np.searchsorted(ids, [at, at + width])
@@ -210,6 +215,18 @@ def _compare_block(table: pa.Table, percent: int) -> pa.Table:
     return pa.table({"a": pa.array(a, pa.int64()), "b": pa.array(b, pa.int64())})
 
 
+#: Bytes of a block after which its worker gives freed memory back.
+LARGE_BLOCK = 1 << 20
+
+
+def _links_of_block(table: pa.Table, percent: int) -> pa.Table:
+    """``_compare_block``; what a large block took is not kept by the worker, which lives on in the next stages."""
+    found = _compare_block(table, percent)
+    if table.nbytes >= LARGE_BLOCK:
+        common.give_back()
+    return found
+
+
 def _rest(open_rows: DataFrame, comps: DataFrame, full: DataFrame, percent: int) -> DataFrame:
     """Links between the components that still meet in a bucket; ``open_rows``: (key, node)."""
     first = open_rows.groupBy("key").agg(F.min("node").alias("b"))
@@ -219,7 +236,7 @@ def _rest(open_rows: DataFrame, comps: DataFrame, full: DataFrame, percent: int)
     placed = placed.join(comps, "node", "left").withColumn("comp", F.coalesce("comp", "node")).join(full, "node")
     spread = placed.select("*", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other"))
     spread = spread.select("cluster", F.least("block", "other").alias("b1"), F.greatest("block", "other").alias("b2"), "node", "comp", (F.col("block") > F.col("other")).cast("int").alias("side"), "hashes")
-    return spread.groupBy("cluster", "b1", "b2").applyInArrow(lambda t: _compare_block(t, percent), "a long, b long")
+    return spread.groupBy("cluster", "b1", "b2").applyInArrow(lambda t: _links_of_block(t, percent), "a long, b long")
 
 
 def _grouped(docs: DataFrame, k: int, percent: int, nameless: bool) -> DataFrame:
